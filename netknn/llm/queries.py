@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from netknn.llm import bpe, packing, simhash
+from netknn.llm import bpe, packing, simhash, substring_dedup
 from netknn.plans.session import table
 
 TOKENIZER = "byte_bpe_50k.json"
@@ -26,6 +26,34 @@ def op4_bpe_encode_decode(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.digest_documents(table(spark, sf_dir, "documents"), tokenizer_path())
 
 
+def op5_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    marked = substring_dedup.mark_repeats(table(spark, sf_dir, "documents"), span=20)
+    return marked.select("doc_id", "n_words", "n_removed", F.sha2("kept_text", 256).alias("kept_sha256"))
+
+
+#: Windows as joined strings; a word goes if a repeated window starts at most 19 words before it.
+OP5_SQL = r"""
+WITH w AS (
+  SELECT doc_id, regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') AS words FROM documents
+), pos AS (
+  SELECT doc_id, words, unnest(range(1, len(words) - 18)) AS p FROM w WHERE len(words) >= 20
+), win AS (
+  SELECT doc_id, p, md5(array_to_string(words[p:p + 19], ' ')) AS h FROM pos
+), rep AS (
+  SELECT doc_id, p FROM (SELECT doc_id, p, row_number() OVER (PARTITION BY h ORDER BY doc_id, p) AS k FROM win) WHERE k > 1
+), gone AS (
+  SELECT DISTINCT doc_id, p + o AS p FROM rep, (SELECT unnest(range(0, 20)) AS o)
+), word AS (
+  SELECT doc_id, unnest(words) AS word, unnest(range(1, len(words) + 1)) AS p FROM w
+), kept AS (
+  SELECT doc_id, count(*) AS n, string_agg(word, ' ' ORDER BY p) AS t FROM word ANTI JOIN gone USING (doc_id, p) GROUP BY doc_id
+)
+SELECT w.doc_id, CAST(len(words) AS BIGINT) AS n_words, CAST(len(words) - coalesce(n, 0) AS BIGINT) AS n_removed,
+  sha256(coalesce(t, '')) AS kept_sha256
+FROM w LEFT JOIN kept ON w.doc_id = kept.doc_id
+"""
+
+
 def op9_pack_concat_cut(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_documents(table(spark, sf_dir, "documents"), tokenizer_path(), window=1024, end_id=0)
 
@@ -33,7 +61,8 @@ def op9_pack_concat_cut(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES = {
     "op1_simhash_near_dedup": op1_simhash_near_dedup,
     "op4_bpe_encode_decode": op4_bpe_encode_decode,
+    "op5_substring_dedup": op5_substring_dedup,
     "op9_pack_concat_cut": op9_pack_concat_cut,
 }
 
-ORACLES: dict[str, str] = {}
+ORACLES: dict[str, str] = {"op5_substring_dedup": OP5_SQL}
