@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from netknn.llm import bpe, packing, simhash, substring_dedup
+from netknn.llm import bpe, chat_format, embedding_dedup, packing, simhash, substring_dedup, url_filter, vector_search
 from netknn.plans.session import table
 
 TOKENIZER = "byte_bpe_50k.json"
@@ -22,6 +22,49 @@ def op1_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash.near_duplicates(table(spark, sf_dir, "documents"), radius=3, shingle=3, seed=42)
 
 
+def op2_embedding_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return embedding_dedup.link_vectors(table(spark, sf_dir, "embeddings"), cosine=0.93)
+
+
+OP2_SQL = """
+WITH RECURSIVE v AS (
+  SELECT vec_id, label, CAST(embedding AS DOUBLE[]) AS e FROM embeddings
+  WHERE label IS NOT NULL AND embedding IS NOT NULL AND len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0
+    AND len(list_filter(embedding, lambda x: x != 0)) > 0
+), link AS (
+  SELECT a.vec_id AS a, b.vec_id AS b FROM v a JOIN v b ON a.label = b.label AND a.vec_id <> b.vec_id AND len(a.e) = len(b.e)
+  WHERE list_cosine_similarity(a.e, b.e) >= 0.93
+), reach AS (
+  SELECT DISTINCT a AS node, a AS seen FROM link UNION SELECT reach.node, link.b FROM reach JOIN link ON link.a = reach.seen
+), least AS (SELECT node, min(seen) AS c FROM reach GROUP BY node), n AS (SELECT a, count(*) AS n FROM link GROUP BY a)
+SELECT vec_id, CAST(coalesce(n, 0) AS BIGINT) AS n_links, coalesce(c, vec_id) AS component_id, vec_id = coalesce(c, vec_id) AS kept
+FROM embeddings LEFT JOIN least ON node = vec_id LEFT JOIN n ON a = vec_id
+"""
+
+
+def op3_chat_perspectives(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return chat_format.rotate(table(spark, sf_dir, "conversations"))
+
+
+OP3_SQL = """
+WITH t AS (
+  SELECT conv_id, turn, coalesce(role, 'unknown') AS speaker, replace(coalesce(text, ''), '<|im_', '<| im_') AS text FROM conversations
+), s AS (SELECT DISTINCT conv_id, speaker AS perspective FROM t WHERE speaker <> 'system'), r AS (
+  SELECT t.*, perspective, CASE WHEN speaker = 'system' THEN 'system' WHEN speaker = perspective THEN 'assistant' ELSE 'user' END AS role
+  FROM t JOIN s ON t.conv_id IS NOT DISTINCT FROM s.conv_id
+), h AS (
+  SELECT *, '<|im_start|>' || role || CASE WHEN role = 'user' THEN ' name=' || speaker ELSE '' END || chr(10) AS head FROM r
+), g AS (SELECT *, head || text || '<|im_end|>' || chr(10) AS segment FROM h), p AS (
+  SELECT *, row_number() OVER w AS position, CAST(sum(length(segment)) OVER w AS BIGINT) AS char_end FROM g
+  WINDOW w AS (PARTITION BY conv_id, perspective ORDER BY turn NULLS FIRST, speaker, text ROWS UNBOUNDED PRECEDING)
+)
+SELECT conv_id, perspective, position, turn, speaker, role, segment, char_end - length(segment) AS char_start, char_end,
+  CASE WHEN role = 'assistant' THEN char_end - length(segment) + length(head) ELSE char_end END AS train_start,
+  CASE WHEN role = 'assistant' THEN char_end - 1 ELSE char_end END AS train_end
+FROM p
+"""
+
+
 def op4_bpe_encode_decode(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.digest_documents(table(spark, sf_dir, "documents"), tokenizer_path())
 
@@ -54,15 +97,56 @@ FROM w LEFT JOIN kept ON w.doc_id = kept.doc_id
 """
 
 
+URL_RULES = [
+    url_filter.Rule("allow", "com", "/"),
+    url_filter.Rule("block", "example.com", "/en/"),
+    url_filter.Rule("allow", "www.example.com", "/en/"),
+    url_filter.Rule("block", "net", "/es/"),
+    url_filter.Rule("block", "net", "/fr/"),
+]
+
+
+def op6_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return url_filter.judge_urls(table(spark, sf_dir, "pages"), URL_RULES, default="allow")
+
+
+OP6_SQL = r"""
+WITH rules(verdict, h, p) AS (
+  VALUES ('allow', 'com', '/'), ('block', 'example.com', '/en/'), ('allow', 'www.example.com', '/en/'), ('block', 'net', '/es/'), ('block', 'net', '/fr/')
+), u AS (
+  SELECT page_id, translate(regexp_extract(coalesce(url, ''), '^.*?://([^/?#]*)([^?#]*)', 1, 's'), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') AS host,
+    regexp_extract(coalesce(url, ''), '^.*?://([^/?#]*)([^?#]*)', 2, 's') AS path
+  FROM pages
+), f AS (
+  SELECT page_id, h || p AS rule, verdict, row_number() OVER (PARTITION BY page_id ORDER BY length(h || p) DESC) AS k
+  FROM u JOIN rules ON (host = h OR host LIKE '%.' || h) AND starts_with(path, p)
+)
+SELECT u.page_id, host, path, rule, coalesce(verdict, 'allow') AS verdict FROM u LEFT JOIN f ON u.page_id = f.page_id AND k = 1
+"""
+
+
+def op7_graph_nearest(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return vector_search.search(table(spark, sf_dir, "embeddings"), every=20, k=20)
+
+
 def op9_pack_concat_cut(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_documents(table(spark, sf_dir, "documents"), tokenizer_path(), window=1024, end_id=0)
 
 
 QUERIES = {
     "op1_simhash_near_dedup": op1_simhash_near_dedup,
+    "op2_embedding_near_dedup": op2_embedding_near_dedup,
+    "op3_chat_perspectives": op3_chat_perspectives,
     "op4_bpe_encode_decode": op4_bpe_encode_decode,
     "op5_substring_dedup": op5_substring_dedup,
+    "op6_url_filter": op6_url_filter,
+    "op7_graph_nearest": op7_graph_nearest,
     "op9_pack_concat_cut": op9_pack_concat_cut,
 }
 
-ORACLES: dict[str, str] = {"op5_substring_dedup": OP5_SQL}
+ORACLES = {
+    "op2_embedding_near_dedup": OP2_SQL,
+    "op3_chat_perspectives": OP3_SQL,
+    "op5_substring_dedup": OP5_SQL,
+    "op6_url_filter": OP6_SQL,
+}
