@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from netknn.llm import bpe, chat_format, embedding_dedup, packing, simhash, substring_dedup, url_filter, vector_search
+from netknn.llm import bpe, chat_format, embedding_dedup, language_id, packing, simhash, substring_dedup, toxicity, url_filter, vector_search
 from netknn.plans.session import table
 
 TOKENIZER = "byte_bpe_50k.json"
@@ -129,10 +129,18 @@ def op7_graph_nearest(spark: SparkSession, sf_dir: str) -> DataFrame:
     return vector_search.search(table(spark, sf_dir, "embeddings"), every=20, k=20)
 
 
+def op8_toxicity_grammar(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity.judge(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"), threshold=0.3)
+
+
 def op9_pack_concat_cut(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_documents(table(spark, sf_dir, "documents"), tokenizer_path(), window=1024, end_id=0)
 
 
+def op10_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return language_id.identify(table(spark, sf_dir, "documents"))
+
+
 QUERIES = {
     "op1_simhash_near_dedup": op1_simhash_near_dedup,
     "op2_embedding_near_dedup": op2_embedding_near_dedup,
@@ -141,7 +149,9 @@ QUERIES = {
     "op5_substring_dedup": op5_substring_dedup,
     "op6_url_filter": op6_url_filter,
     "op7_graph_nearest": op7_graph_nearest,
+    "op8_toxicity_grammar": op8_toxicity_grammar,
     "op9_pack_concat_cut": op9_pack_concat_cut,
+    "op10_language_id": op10_language_id,
 }
 
 ORACLES = {
