@@ -1,6 +1,111 @@
-"""Registered queries of the road-network engine and the DuckDB SQL that must give the same rows."""
+"""Registered queries of the road-network engine and the DuckDB SQL that must give the same rows.
+
+Fixtures and indexes that several queries share are built once in a session and kept for it.
+"""
 
 from __future__ import annotations
 
-QUERIES: dict = {}
-ORACLES: dict = {}
+from collections.abc import Callable
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from netknn import oracles as o
+from netknn.operators import anchors as an
+from netknn.operators import beacons as bc
+from netknn.operators import knn as kn
+from netknn.operators import network as nw
+from netknn.schema import AnchorGraph, BeaconIndex, Network
+from netknn.sources import fixtures as fx
+
+SPACING, STRIDE, CAP, K = 12, 3, 10, 5
+
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
+ORACLES: dict[str, str] = {}
+_KEPT: dict[tuple, object] = {}
+
+
+def query(sql: str | None = None):
+    """Register a function (lab) -> DataFrame under its name, with its SQL."""
+
+    def add(build):
+        QUERIES[build.__name__] = lambda spark, sf_dir: build(Lab(spark, sf_dir))
+        if sql:
+            ORACLES[build.__name__] = sql
+        return build
+
+    return add
+
+
+class Lab:
+    """The fixtures of one folder in one session."""
+
+    def __init__(self, spark: SparkSession, sf_dir: str):
+        self.spark, self.sf_dir = spark, sf_dir
+
+    def kept(self, name: str, *args, make):
+        """What ``make`` gives, made once for each name, arguments, folder and Spark application."""
+        key = (self.spark.sparkContext.applicationId, self.sf_dir, name, *args)
+        if key not in _KEPT:
+            _KEPT[key] = make()
+        return _KEPT[key]
+
+    def network(self, kind: str = "streets") -> Network:
+        makers = {
+            "streets": lambda: fx.lattice(self.spark, self.sf_dir),
+            "stubs": lambda: fx.lattice(self.spark, self.sf_dir, stubs=True),
+            "full": lambda: fx.lattice(self.spark, self.sf_dir, full=True),
+            "line": lambda: fx.line(self.spark, self.sf_dir),
+            "ring": lambda: fx.ring(self.spark, self.sf_dir),
+            "forest": lambda: fx.forest(self.spark, self.sf_dir),
+            "trade": lambda: fx.trade(self.spark, self.sf_dir),
+        }
+        return self.kept("network", kind, make=makers[kind])
+
+    def graph(self, kind: str = "streets", spacing: int = SPACING) -> AnchorGraph:
+        first = self.kept("graph", kind, make=lambda: an.deploy(self.network(kind), SPACING))
+        return first if spacing == SPACING else self.kept("graph", kind, spacing, make=lambda: an.respace(first, spacing))
+
+    def pois(self, kind: str = "streets", sparse: bool = False) -> DataFrame:
+        return self.kept("pois", kind, sparse, make=lambda: fx.pois(self.spark, self.sf_dir, self.network(kind), sparse=sparse))
+
+    def queries(self, kind: str = "streets", k: int = K) -> DataFrame:
+        base = self.kept("queries", kind, make=lambda: fx.queries(self.spark, self.sf_dir, self.network(kind), K))
+        return base.withColumn("k", F.lit(k))
+
+    def index(self, kind: str = "streets", *, spacing: int = SPACING, stride: int = STRIDE, cap: int | None = CAP, propagation: str = "capped", strategy: str | None = None, sparse: bool = False) -> BeaconIndex:
+        return self.kept(
+            "index", kind, spacing, stride, cap, propagation, strategy, sparse,
+            make=lambda: bc.build_uniform(self.graph(kind, spacing), self.pois(kind, sparse), stride=stride, cap=cap, propagation=propagation, strategy=strategy),
+        )
+
+
+# ---- network preparation -------------------------------------------------------------------------------------------
+
+
+@query(f"WITH {o.STREETS} z AS (SELECT 1) SELECT CAST(node_id AS BIGINT) AS node_id, CAST(x AS DOUBLE) AS x, CAST(y AS DOUBLE) AS y FROM nodes")
+def net_nodes(lab):
+    return lab.network().nodes
+
+
+@query(f"WITH {o.STREETS} z AS (SELECT 1) SELECT CAST(edge_id AS BIGINT) AS edge_id, CAST(u AS BIGINT) AS u, CAST(v AS BIGINT) AS v, CAST(w AS BIGINT) AS w FROM edges")
+def net_edges(lab):
+    return lab.network().edges
+
+
+# ---- kNN through the uniform index ----------------------------------------------------------------------------------
+
+
+@query(o.lattice_knn(1))
+def knn_uniform_k1(lab):
+    return kn.knn(lab.index(), lab.queries(k=1))
+
+
+@query(o.lattice_knn(5))
+def knn_uniform_k5(lab):
+    return kn.knn(lab.index(), lab.queries(k=5))
+
+
+@query(o.lattice_knn(10))
+def knn_uniform_k10(lab):
+    return kn.knn(lab.index(), lab.queries(k=10))
