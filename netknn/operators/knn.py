@@ -184,3 +184,18 @@ def within(index: BeaconIndex, queries: DataFrame, distance: int, *, radius: str
     placed, balls = query_balls(index, queries.withColumn("k", F.lit(1)), radius=radius)
     least = candidates(index, placed, balls).groupBy("place", "poi_id").agg(F.min("dist").alias("dist")).where(F.col("dist") <= distance)
     return placed.select("query_id", "place").join(least, "place").select("query_id", "poi_id", "dist")
+
+
+def knn_category(index: BeaconIndex, categories: DataFrame, queries: DataFrame, *, radius: str = "zone") -> DataFrame:
+    """k nearest POIs of each query's own category: ``queries`` has ``category``, ``categories(poi_id, category)``.
+
+    The lists of an uncapped index are ranked by category, so one index serves all of them.
+    """
+    if index.cap is not None:
+        raise ValueError("a cap over all categories may hide POIs of one; build without it")
+    placed, balls = query_balls(index, queries, radius=radius)
+    wanted = queries.select("query_id", "category")
+    least = candidates(index, placed, balls).groupBy("place", "poi_id").agg(F.min("dist").alias("dist")).join(categories.select("poi_id", F.col("category").alias("of")), "poi_id")
+    found = placed.select("query_id", "k", "place").join(wanted, "query_id").join(least, "place").where("category = of")
+    rank = F.row_number().over(Window.partitionBy("query_id").orderBy("dist", "poi_id"))
+    return found.withColumn("rank", rank).where("rank <= k").select("query_id", "rank", "poi_id", "dist")
