@@ -178,8 +178,8 @@ def anchor_max_gap(lab):
     return an.max_gap(lab.graph())
 
 
-@query(f"""WITH {o.LINE} q AS (SELECT c_custkey AS query_id, n.at + (c_custkey * 17) % n.w AS at FROM customer JOIN n ON n.u = (c_custkey * 104729 + 7) % (SELECT e FROM len))
-SELECT query_id, CAST(least(at % 12, least(at // 12 * 12 + 12, l) - at) AS BIGINT) AS dist FROM q, len""")
+@query(f"""WITH {o.LINE} q AS (SELECT c_custkey AS query_id, n.loc + (c_custkey * 17) % n.w AS loc FROM customer JOIN n ON n.u = (c_custkey * 104729 + 7) % (SELECT e FROM len))
+SELECT query_id, CAST(least(loc % 12, least(loc // 12 * 12 + 12, l) - loc) AS BIGINT) AS dist FROM q, len""")
 def anchor_nearest(lab):
     return an.nearest_anchor(lab.queries("line"), lab.graph("line"), "query_id").select("query_id", "dist")
 
@@ -212,36 +212,36 @@ def _line_places(lab, tuples):
 _LINE = f"WITH {o.LINE} {o.LINE_POIS} {o.LINE_ANCHORS} {o.LINE_LABELS}"
 
 
-@query(f"{_LINE} z AS (SELECT 1) SELECT CAST(at AS BIGINT) AS place, poi_id, dist FROM lab WHERE j > 0 AND j % 3 = 0")
+@query(f"{_LINE} z AS (SELECT 1) SELECT CAST(loc AS BIGINT) AS place, poi_id, dist FROM lab WHERE j > 0 AND j % 3 = 0")
 def beacon_line_full(lab):
     return _line_places(lab, lab.index("line", cap=None, propagation="full").tuples.select("anchor_id", "poi_id", "dist"))
 
 
-@query(f"""{_LINE} r AS (SELECT *, row_number() OVER (PARTITION BY at ORDER BY dist, poi_id) AS rank FROM lab WHERE j > 0 AND j % 3 = 0)
-SELECT CAST(at AS BIGINT) AS place, CAST(rank AS INTEGER) AS rank, poi_id, dist FROM r WHERE rank <= 5""")
+@query(f"""{_LINE} r AS (SELECT *, row_number() OVER (PARTITION BY loc ORDER BY dist, poi_id) AS rank FROM lab WHERE j > 0 AND j % 3 = 0)
+SELECT CAST(loc AS BIGINT) AS place, CAST(rank AS INTEGER) AS rank, poi_id, dist FROM r WHERE rank <= 5""")
 def beacon_line_collated(lab):
     return _line_places(lab, lab.index("line", cap=5, propagation="full").tuples)
 
 
-@query(f"""{_LINE} k AS (SELECT *, row_number() OVER (PARTITION BY at ORDER BY dist, poi_id) AS nth FROM lab)
-SELECT CAST(at AS BIGINT) AS place, poi_id, dist FROM k WHERE nth <= 5 AND j > 0 AND j % 3 = 0""")
+@query(f"""{_LINE} k AS (SELECT *, row_number() OVER (PARTITION BY loc ORDER BY dist, poi_id) AS nth FROM lab)
+SELECT CAST(loc AS BIGINT) AS place, poi_id, dist FROM k WHERE nth <= 25 AND j > 0 AND j % 3 = 0""")
 def beacon_line_capped(lab):
-    return _line_places(lab, lab.index("line", cap=5, propagation="capped").tuples.select("anchor_id", "poi_id", "dist"))
+    return _line_places(lab, lab.index("line", cap=25, propagation="capped").tuples.select("anchor_id", "poi_id", "dist"))
 
 
-@query(f"""{_LINE} z AS (SELECT 1) SELECT CAST(at AS BIGINT) AS place, count(*) AS entries, CAST(min(dist) AS BIGINT) AS nearest FROM lab WHERE j > 0 AND j % 3 = 0 GROUP BY at""")
+@query(f"""{_LINE} z AS (SELECT 1) SELECT CAST(loc AS BIGINT) AS place, count(*) AS entries, CAST(min(dist) AS BIGINT) AS nearest FROM lab WHERE j > 0 AND j % 3 = 0 GROUP BY loc""")
 def beacon_line_nested(lab):
     lists = bc.nested(lab.index("line", cap=None, propagation="full").tuples)
     return _line_places(lab, lists.select("anchor_id", F.size("entries").cast("long").alias("entries"), F.col("entries")[0]["dist"].alias("nearest")))
 
 
 @query("""WITH e AS (SELECT row_number() OVER (ORDER BY least(n_nationkey, (n_nationkey + 1) % 25), greatest(n_nationkey, (n_nationkey + 1) % 25)) - 1 AS id, n_nationkey AS i,
-    3 + n_regionkey AS w, sum(3 + n_regionkey) OVER (ORDER BY n_nationkey) - 3 - n_regionkey AS at FROM nation),
-p AS (SELECT s_suppkey AS poi_id, (CASE WHEN i = 24 THEN at + w - (s_suppkey * 31) % w ELSE at + (s_suppkey * 31) % w END) % 125 AS at FROM supplier JOIN e ON e.id = (s_suppkey * 7919 + 13) % 25),
-a AS (SELECT unnest(range(0, 125, 12)) AS at),
-d AS (SELECT a.at, poi_id, (a.at - p.at + 125) % 125 AS fwd FROM a, p),
-l AS (SELECT at, poi_id, least(fwd, 125 - fwd) AS dist, row_number() OVER (PARTITION BY poi_id, fwd < 63 ORDER BY least(fwd, 125 - fwd)) AS j FROM d WHERE fwd > 0)
-SELECT CAST(CASE WHEN at = 0 THEN 0 ELSE least(at, at) END AS BIGINT) AS place, poi_id, CAST(dist AS BIGINT) AS dist FROM l WHERE j % 3 = 0""")
+    3 + n_regionkey AS w, sum(3 + n_regionkey) OVER (ORDER BY n_nationkey) - 3 - n_regionkey AS loc FROM nation),
+p AS (SELECT s_suppkey AS poi_id, (CASE WHEN i = 24 THEN loc + w - (s_suppkey * 31) % w ELSE loc + (s_suppkey * 31) % w END) % 125 AS loc FROM supplier JOIN e ON e.id = (s_suppkey * 7919 + 13) % 25),
+a AS (SELECT unnest(range(0, 125, 12)) AS loc),
+d AS (SELECT a.loc, poi_id, (a.loc - p.loc + 125) % 125 AS fwd FROM a, p),
+l AS (SELECT loc, poi_id, least(fwd, 125 - fwd) AS dist, row_number() OVER (PARTITION BY poi_id, fwd < 63 ORDER BY least(fwd, 125 - fwd)) AS j FROM d WHERE fwd > 0)
+SELECT CAST(CASE WHEN loc = 0 THEN 0 ELSE least(loc, loc) END AS BIGINT) AS place, poi_id, CAST(dist AS BIGINT) AS dist FROM l WHERE j % 3 = 0""")
 def beacon_ring(lab):
     g = lab.graph("ring")
     at = g.anchors.select("anchor_id", F.coalesce("seg_pos", F.lit(0)).cast("long").alias("place"))
@@ -382,20 +382,20 @@ def knn_category(lab):
 
 
 @query("""WITH e AS (SELECT row_number() OVER (ORDER BY least(n_nationkey, (n_nationkey + 1) % 25), greatest(n_nationkey, (n_nationkey + 1) % 25)) - 1 AS id, n_nationkey AS i,
-    3 + n_regionkey AS w, sum(3 + n_regionkey) OVER (ORDER BY n_nationkey) - 3 - n_regionkey AS at FROM nation),
-p AS (SELECT s_suppkey AS poi_id, (CASE WHEN i = 24 THEN at + w - (s_suppkey * 31) % w ELSE at + (s_suppkey * 31) % w END) % 125 AS at FROM supplier JOIN e ON e.id = (s_suppkey * 7919 + 13) % 25),
-q AS (SELECT c_custkey AS query_id, (CASE WHEN i = 24 THEN at + w - (c_custkey * 17) % w ELSE at + (c_custkey * 17) % w END) % 125 AS at FROM customer JOIN e ON e.id = (c_custkey * 104729 + 7) % 25),
-d AS (SELECT query_id, poi_id, CAST(least((q.at - p.at + 125) % 125, (p.at - q.at + 125) % 125) AS BIGINT) AS dist FROM q, p)
+    3 + n_regionkey AS w, sum(3 + n_regionkey) OVER (ORDER BY n_nationkey) - 3 - n_regionkey AS loc FROM nation),
+p AS (SELECT s_suppkey AS poi_id, (CASE WHEN i = 24 THEN loc + w - (s_suppkey * 31) % w ELSE loc + (s_suppkey * 31) % w END) % 125 AS loc FROM supplier JOIN e ON e.id = (s_suppkey * 7919 + 13) % 25),
+q AS (SELECT c_custkey AS query_id, (CASE WHEN i = 24 THEN loc + w - (c_custkey * 17) % w ELSE loc + (c_custkey * 17) % w END) % 125 AS loc FROM customer JOIN e ON e.id = (c_custkey * 104729 + 7) % 25),
+d AS (SELECT query_id, poi_id, CAST(least((q.loc - p.loc + 125) % 125, (p.loc - q.loc + 125) % 125) AS BIGINT) AS dist FROM q, p)
 SELECT query_id, CAST(rank AS INTEGER) AS rank, poi_id, dist FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY dist, poi_id) AS rank FROM d) WHERE rank <= 5""")
 def knn_ring(lab):
     return kn.knn(lab.index("ring"), lab.queries("ring"))
 
 
 @query("""WITH t AS (SELECT conv_id, turn, 1 + length(text) % 7 AS w, lead(turn) OVER (PARTITION BY conv_id ORDER BY turn) AS nxt FROM conversations),
-e AS (SELECT row_number() OVER (ORDER BY conv_id, turn) - 1 AS id, conv_id, w, sum(w) OVER (PARTITION BY conv_id ORDER BY turn) - w AS at FROM t WHERE nxt IS NOT NULL),
-p AS (SELECT s_suppkey AS poi_id, conv_id, at + (s_suppkey * 31) % w AS at FROM supplier JOIN e ON e.id = (s_suppkey * 7919 + 13) % (SELECT count(*) FROM e)),
-q AS (SELECT c_custkey AS query_id, conv_id, at + (c_custkey * 17) % w AS at FROM customer JOIN e ON e.id = (c_custkey * 104729 + 7) % (SELECT count(*) FROM e)),
-d AS (SELECT query_id, poi_id, CAST(abs(q.at - p.at) AS BIGINT) AS dist FROM q JOIN p ON q.conv_id = p.conv_id)
+e AS (SELECT row_number() OVER (ORDER BY conv_id, turn) - 1 AS id, conv_id, w, sum(w) OVER (PARTITION BY conv_id ORDER BY turn) - w AS loc FROM t WHERE nxt IS NOT NULL),
+p AS (SELECT s_suppkey AS poi_id, conv_id, loc + (s_suppkey * 31) % w AS loc FROM supplier JOIN e ON e.id = (s_suppkey * 7919 + 13) % (SELECT count(*) FROM e)),
+q AS (SELECT c_custkey AS query_id, conv_id, loc + (c_custkey * 17) % w AS loc FROM customer JOIN e ON e.id = (c_custkey * 104729 + 7) % (SELECT count(*) FROM e)),
+d AS (SELECT query_id, poi_id, CAST(abs(q.loc - p.loc) AS BIGINT) AS dist FROM q JOIN p ON q.conv_id = p.conv_id)
 SELECT query_id, CAST(rank AS INTEGER) AS rank, poi_id, dist FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY dist, poi_id) AS rank FROM d) WHERE rank <= 5""")
 def knn_forest(lab):
     """POIs in other components can't be reached and give no rows."""

@@ -124,7 +124,7 @@ class Regions:
             d, n = heappop(heap)
             if n in done:
                 continue
-            if d >= best.kth():
+            if d > best.kth():
                 break
             done.add(n)
             for poi, more in self.offers.get(n, ()):

@@ -125,7 +125,7 @@ def expand_query(g: Compact, seeds: list[tuple[int, int]], direct: list[tuple[in
     """k best (dist, poi) and the number of nodes settled.
 
     ``offers[node]`` are (poi, distance from the node).  The search ends beyond ``radius`` or once the frontier
-    is at least the k-th bound less ``slack``; with ``on_reach`` offers count when a node is first reached.
+    is beyond the k-th bound less ``slack`` (an equal distance may still bring a smaller id); with ``on_reach`` offers count when a node is first reached.
     """
     best = Best(k)
     for poi, d in direct:
@@ -141,7 +141,7 @@ def expand_query(g: Compact, seeds: list[tuple[int, int]], direct: list[tuple[in
         d, n = heappop(heap)
         if n in done:
             continue
-        if d > radius or d >= best.kth() - slack:
+        if d > radius or d > best.kth() - slack:
             break
         done.add(n)
         for poi, more in offers.get(n, ()):

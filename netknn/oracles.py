@@ -78,15 +78,15 @@ seg AS (
 """
 # The line: positions of nodes along it, points by the placement rule.
 LINE = """
-n AS (SELECT s_suppkey AS u, 1 + s_nationkey % 5 AS w, sum(1 + s_nationkey % 5) OVER (ORDER BY s_suppkey) - (1 + s_nationkey % 5) AS at FROM supplier),
+n AS (SELECT s_suppkey AS u, 1 + s_nationkey % 5 AS w, sum(1 + s_nationkey % 5) OVER (ORDER BY s_suppkey) - (1 + s_nationkey % 5) AS loc FROM supplier),
 len AS (SELECT CAST(sum(w) AS BIGINT) AS l, count(*) AS e FROM n),
 """
-LINE_POIS = "p AS (SELECT s_suppkey AS poi_id, CAST(n.at + (s_suppkey * 31) % n.w AS BIGINT) AS at FROM supplier JOIN n ON n.u = (s_suppkey * 7919 + 13) % (SELECT e FROM len)),"
-LINE_ANCHORS = "a AS (SELECT unnest(range(0, l, 12)) AS at FROM len UNION ALL SELECT l FROM len),"
+LINE_POIS = "p AS (SELECT s_suppkey AS poi_id, CAST(n.loc + (s_suppkey * 31) % n.w AS BIGINT) AS loc FROM supplier JOIN n ON n.u = (s_suppkey * 7919 + 13) % (SELECT e FROM len)),"
+LINE_ANCHORS = "a AS (SELECT unnest(range(0, l, 12)) AS loc FROM len UNION ALL SELECT l FROM len),"
 LINE_LABELS = """
 lab AS (
-  SELECT a.at, poi_id, CAST(abs(a.at - p.at) AS BIGINT) AS dist, row_number() OVER (PARTITION BY poi_id, a.at > p.at ORDER BY abs(a.at - p.at)) AS j FROM a, p WHERE a.at <> p.at
-  UNION ALL SELECT a.at, poi_id, 0, 0 FROM a, p WHERE a.at = p.at
+  SELECT a.loc, poi_id, CAST(abs(a.loc - p.loc) AS BIGINT) AS dist, row_number() OVER (PARTITION BY poi_id, a.loc > p.loc ORDER BY abs(a.loc - p.loc)) AS j FROM a, p WHERE a.loc <> p.loc
+  UNION ALL SELECT a.loc, poi_id, 0, 0 FROM a, p WHERE a.loc = p.loc
 ),
 """
 HOMES = "homes(home, fx, fy, f) AS (VALUES (0, 0.25, 0.25, 0.03), (1, 0.75, 0.30, 0.05), (2, 0.30, 0.75, 0.04), (3, 0.80, 0.80, 0.08)),"
