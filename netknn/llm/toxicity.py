@@ -241,14 +241,22 @@ def _logistic(x: np.ndarray, y: np.ndarray, importance: np.ndarray) -> np.ndarra
     return w
 
 
-def fit(labelled: DataFrame, *, text_col: str = "text", label_col: str = "toxic", sample: int = SAMPLE) -> Model | None:
-    """A model from rows of (text, label 0 or 1); None unless both labels occur."""
-    rows = labelled.where(F.col(label_col).isin(0, 1)).select(F.coalesce(F.col(text_col), F.lit("")).alias("text"), F.col(label_col).cast("int").alias("y"))
-    counts = {r["y"]: r["count"] for r in rows.groupBy("y").count().collect()}
+def fit(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic", sample: int = SAMPLE) -> Model | None:
+    """A model from labelled documents that aren't held out; None unless both labels occur.
+
+    The sample is chosen among ids alone; only its texts are fetched, by a broadcast of its ids, at most ``2 * sample``.
+    An id's labels must agree, else the largest counts.
+    """
+    known = labels.where(F.col(label_col).isin(0, 1) & ~held_out(F.col(id_col))).groupBy(F.col(id_col).alias("id")).agg(F.max(label_col).cast("int").alias("y"))
+    present = docs.select(F.col(id_col).alias("id")).join(known, "id")
+    counts = {r["y"]: r["count"] for r in present.groupBy("y").count().collect()}
     if len(counts) < 2:
         return None
-    by_hash = Window.partitionBy("y").orderBy(F.xxhash64("text"), "text")
-    taken = rows.withColumn("k", F.row_number().over(by_hash)).where(F.col("k") <= sample).select("text", "y").collect()
+    by_hash = Window.partitionBy("y").orderBy(F.xxhash64("id"), "id")
+    ids = present.distinct().withColumn("k", F.row_number().over(by_hash)).where(F.col("k") <= sample).select("id", "y")
+    chosen = F.broadcast(docs.sparkSession.createDataFrame(ids.collect(), ids.schema))
+    source = docs.select(F.col(id_col).alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
+    taken = source.join(chosen, "id").select("text", "y").collect()
     taken.sort(key=lambda r: (r["y"], r["text"]))
     # The lexicon and the weights see different rows, else chance words look certain.
     halves = ([r for k, r in enumerate(taken) if k % 3], [r for k, r in enumerate(taken) if not k % 3])
@@ -262,13 +270,6 @@ def fit(labelled: DataFrame, *, text_col: str = "text", label_col: str = "toxic"
     return Model(lexicon, _logistic(x, y, importance))
 
 
-def training_rows(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id", label_col: str = "toxic") -> DataFrame:
-    """(text, toxic) of labelled documents that aren't held out.  An id's labels must agree, else the largest counts."""
-    known = labels.where(F.col(label_col).isNotNull() & ~held_out(F.col(id_col))).groupBy(F.col(id_col).alias("labelled_id")).agg(F.max(label_col).alias("label"))
-    source = docs.select(F.col(id_col).alias("own_id"), F.col("text"))
-    return source.join(known, source["own_id"] == known["labelled_id"]).select("text", F.col("label").alias("toxic"))
-
-
 def held_out(doc_id):
     return F.coalesce(F.pmod(F.crc32(doc_id.cast("string").cast("binary")), F.lit(4)) == 2, F.lit(False))
 
@@ -290,14 +291,14 @@ def score_documents(docs: DataFrame, model: Model | None, *, id_col: str = "doc_
 
 def judge(docs: DataFrame, labels: DataFrame, *, threshold: float = THRESHOLD, id_col: str = "doc_id") -> DataFrame:
     """(doc_id, held_out, score, predicted) for each row of ``docs``, learned from its own labelled rows."""
-    model = fit(training_rows(docs, labels, id_col=id_col))
+    model = fit(docs, labels, id_col=id_col)
     scored = score_documents(docs, model, id_col=id_col)
     return scored.select(id_col, held_out(F.col(id_col)).alias("held_out"), "score", (F.col("score") >= threshold).cast("int").alias("predicted"))
 
 
 def reject_toxic(docs: DataFrame, labels: DataFrame, *, threshold: float = THRESHOLD, id_col: str = "doc_id") -> DataFrame:
     """The rows of ``docs`` that score below the threshold; columns as they were.  Scoring runs beside the row, without a join."""
-    model = fit(training_rows(docs, labels, id_col=id_col))
+    model = fit(docs, labels, id_col=id_col)
     parts = (model.grammar.lexicon, model.weights) if model else None
     shared = docs.sparkSession.sparkContext.broadcast(parts)
 
