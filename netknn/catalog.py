@@ -721,7 +721,7 @@ def analysis_equal_storage(lab):
 
 
 @query(f"""WITH {_CASES}, v AS (SELECT *, 1 / h ** 2 AS hot, (beta / h) ** 2 AS cold FROM c, (SELECT unnest([0.0, 0.5, 0.9, 1.0]) AS p))
-SELECT alpha, beta, CAST(p AS DOUBLE) AS p, round(p * hot + (1 - p) * cold, 6) AS rel_cost, round(greatest(CASE WHEN cold > hot THEN (cold - 1) / (cold - hot) ELSE 0 END, 0), 6) AS break_even FROM v""")
+SELECT alpha, beta, CAST(p AS DOUBLE) AS p, round(p * hot + (1 - p) * cold, 7) AS rel_cost, round(greatest(CASE WHEN cold > hot THEN (cold - 1) / (cold - hot) ELSE 0 END, 0), 7) AS break_even FROM v""")
 def analysis_mixed(lab):
     return al.mixed_cost(_cases(lab, "p", [0.0, 0.5, 0.9, 1.0]))
 

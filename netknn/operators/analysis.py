@@ -26,7 +26,7 @@ def speed_up_bound(alpha: Column, beta: Column) -> Column:
 def analysis_grid(spark: SparkSession, alphas: int, betas: int) -> DataFrame:
     """(alpha, beta, h, speedup, bound) for whole alphas and betas from 1."""
     a = spark.range(1, alphas + 1).select(F.col("id").cast("double").alias("alpha"))
-    grid = a.select("alpha", F.explode(F.sequence(F.lit(1), F.lit(betas))).cast("double").alias("beta"))
+    grid = a.select("alpha", F.explode(F.sequence(F.lit(1), F.lit(betas))).alias("b")).select("alpha", F.col("b").cast("double").alias("beta"))
     x, y = F.col("alpha"), F.col("beta")
     return grid.select("alpha", "beta", F.round(stride_ratio(x, y), 6).alias("h"), F.round(speed_up(x, y), 6).alias("speedup"), F.round(speed_up_bound(x, y), 6).alias("bound"))
 
@@ -51,4 +51,4 @@ def mixed_cost(df: DataFrame) -> DataFrame:
     hot, cold = 1 / h**2, (F.col("beta") / h) ** 2
     cost = F.col("p") * hot + (1 - F.col("p")) * cold
     even = F.when(cold > hot, (cold - 1) / (cold - hot)).otherwise(F.lit(0.0))
-    return df.select("alpha", "beta", "p", F.round(cost, 6).alias("rel_cost"), F.round(F.greatest(even, F.lit(0.0)), 6).alias("break_even"))
+    return df.select("alpha", "beta", "p", F.round(cost, 7).alias("rel_cost"), F.round(F.greatest(even, F.lit(0.0)), 7).alias("break_even"))

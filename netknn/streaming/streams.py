@@ -25,7 +25,11 @@ def read_stream(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
     """A given table as a stream of its files."""
     path = f"{sf_dir.rstrip('/')}/{table}.parquet"
     schema = spark.read.parquet(path).schema
-    return spark.readStream.schema(schema).option("pathGlobFilter", "*.parquet").parquet(path if _is_folder(spark, path) else f"{sf_dir.rstrip('/')}/{table}*.parquet")
+    files = path if _is_folder(spark, path) else f"{sf_dir.rstrip('/')}/{table}*.parquet"
+    stream = spark.readStream.schema(schema).option("pathGlobFilter", "*.parquet").parquet(files)
+    # Watermarks want timestamps with a zone.
+    zoned = {f.name: F.col(f.name).cast("timestamp") for f in schema if f.dataType.typeName() == "timestamp_ntz"}
+    return stream.withColumns(zoned) if zoned else stream
 
 
 def _is_folder(spark: SparkSession, path: str) -> bool:
