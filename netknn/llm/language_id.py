@@ -145,12 +145,18 @@ def document_frequencies(rows: DataFrame, text_col: str = "text") -> tuple[np.nd
     return total[:SIZE], int(total[SIZE])
 
 
-def fit(rows: DataFrame, *, text_col: str = "text", lang_col: str = "lang") -> Model:
-    """A model from all rows with text and language."""
-    known = rows.where(F.col(lang_col).isNotNull() & F.col(text_col).isNotNull()).select(F.col(text_col).alias("text"), F.col(lang_col).alias("lang"))
-    per_language = Window.partitionBy("lang").orderBy("h", "text")
-    ranked = known.withColumn("h", F.xxhash64("text")).withColumn("k", F.row_number().over(per_language)).where(F.col("k") <= PER_LANGUAGE)
-    sample = [(features(r["text"]), r["lang"]) for r in ranked.orderBy("h", "text", "lang").limit(SAMPLE).select("text", "lang").toLocalIterator()]
+def fit(rows: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang") -> Model:
+    """A model from all rows with text and language.
+
+    The sample is chosen among ids alone; only its texts are fetched, by a broadcast of its ids, at most ``SAMPLE``.
+    """
+    known = rows.where(F.col(lang_col).isNotNull() & F.col(text_col).isNotNull()).select(F.col(id_col).alias("id"), F.col(text_col).alias("text"), F.col(lang_col).alias("lang"))
+    per_language = Window.partitionBy("lang").orderBy("h", "id")
+    ranked = known.select("id", "lang").distinct().withColumn("h", F.xxhash64("id")).withColumn("k", F.row_number().over(per_language)).where(F.col("k") <= PER_LANGUAGE)
+    ids = ranked.orderBy("h", "id", "lang").limit(SAMPLE).select("id", "lang")
+    chosen = F.broadcast(rows.sparkSession.createDataFrame(ids.collect(), ids.schema))
+    taken = known.join(chosen, ["id", "lang"]).select("id", "text", "lang")
+    sample = [(features(r["text"]), r["lang"]) for r in sorted(taken.toLocalIterator(), key=lambda r: (r["id"], r["text"], r["lang"]))]
     sample = [(f, lang) for f, lang in sample if f is not None]
     languages = sorted({lang for _, lang in sample})
     if not languages:
@@ -188,14 +194,14 @@ def predictor(docs: DataFrame, model: Model):
 
 def identify(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang") -> DataFrame:
     """(doc_id, held_out, lang_pred, score) for each row, learned from the rows that aren't held out."""
-    model = fit(docs.where(~held_out(F.col(id_col))), text_col=text_col, lang_col=lang_col)
+    model = fit(docs.where(~held_out(F.col(id_col))), id_col=id_col, text_col=text_col, lang_col=lang_col)
     judged = docs.select(F.col(id_col), predictor(docs, model)(F.col(text_col)).alias("p"))
     return judged.select(id_col, held_out(F.col(id_col)).alias("held_out"), "p.lang_pred", "p.score")
 
 
 def keep_identified(docs: DataFrame, *, least: float = 0.4, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang") -> DataFrame:
     """The rows of ``docs`` whose language is found with at least the given score; columns as they were."""
-    model = fit(docs.where(~held_out(F.col(id_col))), text_col=text_col, lang_col=lang_col)
+    model = fit(docs.where(~held_out(F.col(id_col))), id_col=id_col, text_col=text_col, lang_col=lang_col)
     if not model.languages:
         return docs
     return docs.where(predictor(docs, model)(F.col(text_col))["score"] >= least)
