@@ -13,6 +13,7 @@ A label is a beacon exactly if its counter is 0 at a distance above 0.
 from __future__ import annotations
 
 from collections.abc import Iterable, Iterator
+from heapq import heapify, heappop, heappush
 
 import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
@@ -217,8 +218,6 @@ def _tiled(seeds: DataFrame, gaps: DataFrame, tiles: DataFrame, hot_stride: int,
                 old[poi, at] = m
             if m < best.get((poi, at), (1 << 62,)):
                 best[poi, at] = m
-        from heapq import heapify, heappop, heappush
-
         heap = [(m[0], poi, at, m[1], m[2]) for (poi, at), m in best.items() if old.get((poi, at)) != m]
         heapify(heap)
         while heap:
@@ -238,7 +237,7 @@ def _tiled(seeds: DataFrame, gaps: DataFrame, tiles: DataFrame, hot_stride: int,
         tile = (labels if len(labels) else inside)["tile"].iloc[0]
         return pd.DataFrame([(tile, poi, at, *m, old.get((poi, at)) != m) for (poi, at), m in best.items()], columns=["tile", "poi_id", "anchor_id", "dist", "c", "parent", "changed"])
 
-    inside = cut(arcs.where("tile = to_tile").select("tile", "src", "to", "len", limit.cast("int").alias("stop")))
+    inside = cut(arcs.where("tile = to_tile").select(F.col("tile").alias("tile"), "src", "to", "len", limit.cast("int").alias("stop")))
     across = cut(arcs.where("tile <> to_tile"))
     first = _first_labels(seeds, arcs, hot_stride, cold_stride, border).join(tiles, "anchor_id")
     known = first.select("tile", "poi_id", "anchor_id", "m.dist", "m.c", "m.parent", F.lit(True).alias("changed"))

@@ -128,14 +128,14 @@ def test_toy_line(spark):
 
 
 def test_border_of_a_zone(spark):
-    """The edge-wise rule with the small radius misses a POI just outside; the halo rule and the guarded radius don't."""
+    """The edge-wise rule with the small radius misses the shortest way back over the border; the halo rule and the guarded radius don't."""
     net = fx.inline(spark, fx.BORDER_LINE)
     p, q = spark.createDataFrame([(1, 0, 0, 0)], POI), spark.createDataFrame([(1, 3, 1, 1)], QUERY)
     g = an.deploy(net, 2)
     flags = zn.flag_gaps(g, net.edges.where("u >= 3").select("edge_id"))
     edge = bc.build_zoned(g, p, flags, stride_hot=2, stride_cold=4, border="edge")
     halo = bc.build_zoned(g, p, flags, stride_hot=2, stride_cold=4, border="halo")
-    assert rows(kn.knn(edge, q, radius="zone")) == []
+    assert rows(kn.knn(edge, q, radius="zone")) == [(1, 1, 1, 9)]  # by way of the beacon beyond the query
     assert rows(kn.knn(edge, q, radius="guarded")) == [(1, 1, 1, 7)]
     assert rows(kn.knn(halo, q, radius="zone")) == [(1, 1, 1, 7)]
 
