@@ -27,6 +27,8 @@ import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from netknn.llm.caches import claim
+
 SAMPLE = 3000  # rows of either label that are learned from
 STEMS = range(3, 9)  # lengths of stems
 REACH = 3  # words that a negation covers
@@ -120,7 +122,7 @@ class Grammar:
             try:
                 seen = known[chunk]
             except KeyError:
-                if len(known) >= 400_000:
+                if len(known) >= 300_000:
                     known.clear()
                 seen = known[chunk] = self.read(chunk)
             if seen is None:
@@ -159,6 +161,7 @@ class Model:
         return np.column_stack([np.ones(len(totals)), np.log1p(insults), insults > 0, np.log1p(totals)])
 
     def score(self, texts: Iterable[str | None]) -> np.ndarray:
+        claim("toxicity")
         totals = np.array([self.grammar.matches(t) for t in texts]).reshape(-1, FEATURES)
         return 1 / (1 + np.exp(-np.clip(self.inputs(totals) @ self.weights, -30, 30)))
 
@@ -209,21 +212,34 @@ def learn_lexicon(toxic: list[str], clean: list[str]) -> dict[str, float]:
             rows[f] -= gone
             if len(rows[f]) < least:
                 del rows[f]
-    chosen |= _often_beside(toxic, chosen, {f: w for f, w in weight.items() if f[-1] == "$" and a[f] >= max(8, len(toxic) / 100)})
+    often = max(8, len(toxic) / 100)
+    chosen |= _often_beside(toxic, chosen, {f: w for f, w in weight.items() if a[f] >= often and w >= math.log(40)}, often)
     return chosen
 
 
-def _often_beside(toxic: list[str], chosen: dict[str, float], words: dict[str, float]) -> dict[str, float]:
-    """Words that toxic rows with a chosen entry use as well, after many different words; copies of one text don't count twice."""
+def _often_beside(toxic: list[str], chosen: dict[str, float], candidates: dict[str, float], often: float) -> dict[str, float]:
+    """Words and stems that toxic rows with a chosen entry use as well, after many different words, so that copies of one text don't count.
+
+    A stem must stand for several words; the shortest that does makes the longer ones needless.
+    """
     known = Grammar(chosen)
-    before: dict[str, set[str]] = {f: set() for f in words if not known.stem_weight(f[:-1])}
+    before: dict[str, set[str]] = {f: set() for f in candidates}
+    family: dict[str, set[str]] = {f: set() for f in candidates}
     for text in toxic:
         last = ""
         for word in _CORE.findall(text.lower()):
-            if word + "$" in before:
-                before[word + "$"].add(last)
+            if not known.stem_weight(word):
+                for f in (word + "$", *(word[:size] for size in STEMS if size <= len(word))):
+                    if f in before:
+                        before[f].add(last)
+                        family[f].add(word)
             last = word
-    return {f: words[f] for f, seen in before.items() if len(seen) >= max(8, len(toxic) / 100)}
+    out: dict[str, float] = {}
+    for f in sorted(candidates, key=lambda f: (len(f), f)):
+        whole = f[-1] == "$"
+        if len(before[f]) >= often and (whole or len(family[f]) >= 5) and not any(f[:size] in out for size in STEMS if size < len(f)):
+            out[f] = candidates[f]
+    return out
 
 
 def _logistic(x: np.ndarray, y: np.ndarray, importance: np.ndarray) -> np.ndarray:
