@@ -52,8 +52,7 @@ def deploy(net: Network, spacing: int) -> AnchorGraph:
     """All anchors and gaps of a network."""
     if spacing < 1:
         raise ValueError("the spacing must be a whole number of at least 1")
-    ends = nw.stops(net)
-    segs, lying = nw.segments(net, ends)
+    ends, segs, lying = nw.segment_network(net)
     anchors = junction_anchors(ends, net).unionByName(spacer_anchors(segs, spacing))
     return AnchorGraph(net, spacing, cut(anchors), segs, lying, cut(gap_graph(segs, spacing)))
 

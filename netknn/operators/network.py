@@ -45,32 +45,36 @@ def components(net: Network) -> DataFrame:
     return net.nodes.select("node_id").join(linked, F.col("node_id") == F.col("node"), "left").select("node_id", F.coalesce("component", "node_id").alias("comp"))
 
 
-def stops(net: Network) -> DataFrame:
-    """(node_id): where segments end: nodes of degree other than 2, and the smallest node of each ring.
+def segment_network(net: Network) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """(ends, segments, edge_in_segment): where segments end, and how edges make them up.
 
-    A component of degree-2 nodes joined among themselves is a ring exactly if it has as many edges as nodes.
+    Segments end at nodes of degree other than 2.  Edges that no such node leads to form rings of degree-2 nodes;
+    a ring starts and ends at its smallest node.
     """
     d = cut(degrees(net))
-    two = d.where("degree = 2").select("node_id")
-    e = net.edges.select("u", "v")
-    inner = e.join(two.withColumnRenamed("node_id", "u"), "u", "left_semi").join(two.withColumnRenamed("node_id", "v"), "v", "left_semi")
-    named = link_components(inner.select(F.col("u").alias("a"), F.col("v").alias("b")))
-    named = cut(two.join(named, F.col("node_id") == F.col("node"), "left").select("node_id", F.coalesce("component", "node_id").alias("comp")))
-    nodes = named.groupBy("comp").agg(F.count("*").alias("nodes"))
-    edges = inner.join(named, F.col("u") == F.col("node_id")).groupBy(F.col("comp").alias("of")).agg(F.count("*").alias("edges"))
-    rings = nodes.join(edges, F.col("comp") == F.col("of")).where("nodes = edges").select(F.col("comp").alias("node_id"))
-    return cut(d.where("degree <> 2").select("node_id").unionAll(rings))
-
-
-def segments(net: Network, ends: DataFrame) -> tuple[DataFrame, DataFrame]:
-    """(segments, edge_in_segment) by pointer doubling over directed edges.
+    ends = d.where("degree <> 2").select("node_id")
+    segs, lying, rings = _segments(net.edges, ends)
+    if rings is None:
+        return ends, segs, lying
+    around = rings.join(net.edges, "edge_id")
+    linked = link_components(around.select(F.col("u").alias("a"), F.col("v").alias("b")))
+    # A ring of one loop has no link between two nodes.
+    loops = around.where("u = v").select(F.col("u").alias("node_id"))
+    starts = cut(linked.select(F.col("component").alias("node_id")).unionAll(loops).distinct())
+    ring_segs, ring_lying, _ = _segments(around.select("edge_id", "u", "v", "w"), starts)
+    return cut(ends.unionAll(starts)), segs.unionByName(ring_segs), lying.unionByName(ring_lying)
+
+
+def _segments(edges: DataFrame, ends: DataFrame) -> tuple[DataFrame, DataFrame, DataFrame | None]:
+    """(segments, edge_in_segment, edges of rings or None) by pointer doubling over directed edges.
 
     An arc's predecessor is the other edge at its tail, directed at it, unless the tail is one of ``ends``.
-    Every round replaces an arc's ancestor by the ancestor's own, so a chain of L edges takes log2 L rounds.
+    Every round replaces an arc's ancestor by the ancestor's own, so a chain of L edges takes log2 L rounds, each of
+    which brings some arc to its root; arcs left over once a round brings none lie on rings.
     Of a segment's two directions the one that starts at the smaller node (then smaller edge id) is kept, and its first edge
     names the segment.
     """
-    both = net.edges.select(
+    both = edges.select(
         F.explode(
             F.array(
                 F.struct((F.col("edge_id") * 2).alias("arc"), F.col("u").alias("tail"), F.col("v").alias("head"), "w"),
@@ -83,8 +87,16 @@ def segments(net: Network, ends: DataFrame) -> tuple[DataFrame, DataFrame]:
     other = (F.col("tail") == F.col("p_head")) & (F.shiftright("arc", 1) != F.shiftright("p_arc", 1))
     start = arcs.where("stop").select("arc", F.col("arc").alias("anc"), F.lit(0).cast("long").alias("pos"), F.lit(True).alias("root"))
     rest = arcs.where("not stop").join(before, other).select("arc", F.col("p_arc").alias("anc"), F.col("p_w").alias("pos"), F.lit(False).alias("root"))
-    now = cut(start.unionAll(rest))
-    while now.where("not root").take(1):
+    # A loop at a degree-2 node has no other edge: its arcs are left over as well.
+    alone = arcs.where("not stop").join(before, other, "left_anti").select("arc", F.col("arc").alias("anc"), F.lit(0).cast("long").alias("pos"), F.lit(False).alias("root"))
+    now = cut(start.unionAll(rest).unionAll(alone))
+    open_before, rings = None, None
+    while open_now := now.where("not root").count():
+        if open_now == open_before:
+            rings = cut(now.where("not root").select(F.shiftright("arc", 1).alias("edge_id")).distinct())
+            now = now.where("root")
+            break
+        open_before = open_now
         up = now.select(F.col("arc").alias("anc"), F.col("anc").alias("anc2"), F.col("pos").alias("pos2"), F.col("root").alias("root2"))
         moved = now.where("not root").join(up, "anc").select("arc", F.col("anc2").alias("anc"), (F.col("pos") + F.col("pos2")).alias("pos"), F.col("root2").alias("root"))
         now = cut(now.where("root").unionAll(moved))
@@ -99,7 +111,7 @@ def segments(net: Network, ends: DataFrame) -> tuple[DataFrame, DataFrame]:
         )
     )
     segs = lying.groupBy("seg_id").agg(F.first("a").alias("a"), F.max_by("head", "start_pos").alias("b"), F.sum("w").alias("length"))
-    return cut(segs), lying.drop("a", "head")
+    return cut(segs), lying.drop("a", "head"), rings
 
 
 def same_edge_distance(edge_a: Column, off_a: Column, edge_b: Column, off_b: Column) -> Column:
