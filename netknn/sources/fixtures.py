@@ -164,3 +164,15 @@ def null_clusters(spark: SparkSession, sf_dir: str) -> DataFrame:
     """F8: the first two coordinates of the embeddings."""
     e = table(spark, sf_dir, "embeddings")
     return e.select(F.col("vec_id").alias("event_id"), F.col("embedding")[0].cast("double").alias("x"), F.col("embedding")[1].cast("double").alias("y"))
+
+
+def generated_streets(spark: SparkSession, side: int, step: int = 27) -> Network:
+    """A street lattice without a table: junctions every ``step`` nodes, so that nearly all nodes have degree 2."""
+    grid = spark.range(side * side).select(F.col("id").alias("node_id"), F.floor(F.col("id") / side).alias("r"), (F.col("id") % side).alias("c"))
+    kept = grid.where(((F.col("r") % step == 0) | (F.col("c") % step == 0)))
+    wx, wy = 2 + (F.col("c") * 7919) % 7, 2 + (F.col("r") * 104729) % 7
+    east = kept.where((F.col("r") % step == 0) & (F.col("c") < side - 1)).select((2 * F.col("node_id")).alias("edge_id"), F.col("node_id").alias("u"), (F.col("node_id") + 1).alias("v"), wx.cast("long").alias("w"))
+    south = kept.where((F.col("c") % step == 0) & (F.col("r") < side - 1)).select((2 * F.col("node_id") + 1).alias("edge_id"), F.col("node_id").alias("u"), (F.col("node_id") + side).alias("v"), wy.cast("long").alias("w"))
+    # Consecutive numbers, so that points can be placed by the usual rule.
+    edges = number_rows(east.unionAll(south).withColumnRenamed("edge_id", "raw"), ["raw"], "edge_id").select("edge_id", "u", "v", "w")
+    return Network(kept.select("node_id", F.col("c").cast("double").alias("x"), F.col("r").cast("double").alias("y")), cut(edges))
