@@ -18,6 +18,7 @@ import re
 import struct
 import zlib
 from collections.abc import Iterable, Iterator
+from functools import cached_property
 from itertools import chain
 
 import ahocorasick
@@ -26,11 +27,13 @@ import pandas as pd
 import regex
 from pyspark.sql import DataFrame
 
+from netknn.llm.caches import claim, register
+
 # The split pattern of the byte-level pre-tokenizer that the vocabulary file names.
 SPLIT_PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 
 #: Entries that one worker keeps of words already encoded; the memory is emptied when full.
-CACHE_WORDS = 500_000
+CACHE_WORDS = 350_000
 
 
 def byte_alphabet() -> list[str]:
@@ -62,14 +65,19 @@ class Vocabulary:
                 self.parts[whole] = pair
                 self.rank_of[whole] = k
         self.merge_rank = rank
-        self.words = ahocorasick.Automaton()
-        for token, i in self.ids.items():
-            if token not in self.added:
-                self.words.add_word(token, (i, len(token)))
-        self.words.make_automaton()
         self._compatible: dict[tuple[int, int], bool] = {}
         self._build_offsets()
 
+    @cached_property
+    def words(self) -> ahocorasick.Automaton:
+        """All tokens, for the matches of a word."""
+        made = ahocorasick.Automaton()
+        for token, i in self.ids.items():
+            if token not in self.added:
+                made.add_word(token, (i, len(token)))
+        made.make_automaton()
+        return made
+
     def _build_offsets(self) -> None:
         back = {c: b for b, c in enumerate(self.alphabet)}
         size = max([*self.ids.values(), *self.added.values()], default=-1) + 1
@@ -95,7 +103,7 @@ class Vocabulary:
         known = self._compatible.get(key)
         if known is not None:
             return known
-        if len(self._compatible) > 2_000_000:
+        if len(self._compatible) > CACHE_WORDS:
             self._compatible.clear()
         top = len(self.merge_rank)
         rank_of, parts = self.rank_of, self.parts
@@ -285,10 +293,12 @@ class Encoder:
 
 
 _ENCODERS: dict[tuple[str, str], Encoder] = {}
+register("bpe", _ENCODERS.clear)
 
 
 def encoder(path: str, merge: str = "search") -> Encoder:
     """The worker's encoder for a vocabulary file, kept between tasks."""
+    claim("bpe")
     if (path, merge) not in _ENCODERS:
         _ENCODERS[path, merge] = Encoder(path, merge)
     return _ENCODERS[path, merge]

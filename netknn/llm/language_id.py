@@ -21,6 +21,8 @@ import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from netknn.llm.caches import claim
+
 ORDER = 3
 SIZE = 1 << 15
 SAMPLE, PER_LANGUAGE = 8000, 1500
@@ -45,6 +47,7 @@ def features(text: str | None) -> tuple[np.ndarray, np.ndarray] | None:
     """(feature numbers, how often) of a text; None without a letter."""
     if not text:
         return None
+    claim("language_id")
     points = _letters()[np.frombuffer(text.encode("utf-32-le", "surrogatepass"), dtype="<u4")]
     letter = points != 32
     if not letter.any():

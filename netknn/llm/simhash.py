@@ -28,7 +28,8 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from netknn.llm.components import components
+from netknn.llm.caches import claim
+from netknn.operators.components import components
 from netknn.plans.session import cut
 
 BITS = 64
@@ -36,6 +37,7 @@ BITS = 64
 
 def fingerprint(text: str | None, *, shingle: int = 3, seed: int = 42) -> int:
     """Unsigned 64-bit SimHash of a text; ASCII letters are lower-cased, words end at ASCII white space."""
+    claim("simhash")
     words = (text or "").encode("utf-8", "surrogatepass").lower().split()
     if not words:
         return 0

@@ -33,6 +33,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from netknn.llm.caches import claim, register
+
 BLOCK_ROWS = 4096  # documents of one block, about
 COMMON = 1000  # the segments of a minimiser seen so often are cut into windows
 _MIX = np.uint64(0x9E3779B97F4A7C15)
@@ -98,13 +100,14 @@ class SuffixAutomaton:
 
 class _Hashes(dict):
     def __missing__(self, word: bytes) -> int:
-        if len(self) >= 500_000:
+        if len(self) >= 350_000:
             self.clear()
         found = self[word] = xxhash.xxh64_intdigest(word, 7)
         return found
 
 
 _HASHES = _Hashes()
+register("substring_dedup", _HASHES.clear)
 
 
 def _word_hashes(words: list[bytes]) -> np.ndarray:
@@ -113,6 +116,7 @@ def _word_hashes(words: list[bytes]) -> np.ndarray:
 
 def minimisers(words: list[bytes], span: int, gram: int) -> tuple[np.ndarray, np.ndarray]:
     """Hash and place of each window's minimiser (the leftmost of equals)."""
+    claim("substring_dedup")
     h = _word_hashes(words)
     n = len(h) - gram + 1
     grams = np.zeros(n, dtype=np.uint64)
