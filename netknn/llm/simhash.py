@@ -29,6 +29,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from netknn.llm.caches import claim
+from netknn.llm.near_copies import copy_groups, text_key
 from netknn.operators.components import components
 from netknn.plans.session import cut
 
@@ -211,8 +212,17 @@ def near_duplicates(
     )
 
 
-def keep_one(docs: DataFrame, *, id_col: str = "doc_id", **options) -> DataFrame:
-    """The rows of ``docs`` whose id is the smallest of its near-duplicate group; columns as they were."""
-    groups = near_duplicates(docs, id_col=id_col, **options)
+def keep_one(docs: DataFrame, *, id_col: str = "doc_id", similarity: float | None = None, **options) -> DataFrame:
+    """The rows of ``docs`` whose id is the smallest of its near-duplicate group; columns as they were.
+
+    With ``similarity`` groups come from the exact Jaccard similarity of shingle sets (``near_copies``), else from fingerprints.
+    """
+    if similarity is None:
+        groups = near_duplicates(docs, id_col=id_col, **options)
+    else:
+        key = text_key(options.get("text_col", "text")).alias("key")
+        named = docs.select(id_col, key).join(copy_groups(docs, similarity=similarity, **options), "key")
+        least = named.groupBy("component").agg(F.min(id_col).alias("component_id"))
+        groups = named.join(least, "component")
     kept = groups.where(F.col(id_col) == F.col("component_id")).select(id_col).distinct()
     return docs.join(kept, id_col, "left_semi").select(*docs.columns)
