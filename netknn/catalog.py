@@ -462,12 +462,23 @@ def mix_assign(lab):
 
 
 def _choice(lab, ceiling: int, search: str = "grow"):
-    return lab.kept("choice", ceiling, search, make=lambda: mx.choose_k(lab.kept("sample", make=lambda: mx.checkins_sample(_checkins(lab)).cache()), ceiling, search=search, tol=1e-5, max_iter=40))
+    return lab.kept("choice", ceiling, search, make=lambda: mx.choose_k(_checkins(lab), ceiling, search=search, tol=1e-5, max_iter=40))
+
+
+def _sampled_choice(lab, ceiling: int):
+    points = lab.kept("sample", make=lambda: mx.checkins_sample(_checkins(lab)).cache())
+    return lab.kept("sampled_choice", ceiling, make=lambda: mx.choose_k(points, ceiling, tol=1e-5, max_iter=40))
 
 
 @query()
 def mix_chosen_k(lab):
     """Ceilings 5, 10 and 20 on the sampled check-ins."""
+    return ms.model_report(lab.spark, {c: _sampled_choice(lab, c) for c in (5, 10, 20)})
+
+
+@query()
+def mix_chosen_k_whole(lab):
+    """Ceilings 5, 10 and 20 on all check-ins."""
     return ms.model_report(lab.spark, {c: _choice(lab, c) for c in (5, 10, 20)})
 
 
@@ -485,7 +496,7 @@ def mix_null_model(lab):
 
 @query()
 def mix_families(lab):
-    models = mx.choose_family(lab.kept("sample", make=lambda: mx.checkins_sample(_checkins(lab)).cache()), 4, tol=1e-4, max_iter=30)
+    models = mx.choose_family(_checkins(lab), 4, tol=1e-4, max_iter=30)
     return lab.spark.createDataFrame([(f, m.k, m.loglik, mx.bic(m)) for f, m in models.items()], "family string, k int, loglik double, bic double")
 
 

@@ -244,8 +244,8 @@ def kmeans(points: DataFrame, k: int, seed: int = 42):
 
 
 def checkins_sample(points: DataFrame, n: int = 8523) -> DataFrame:
-    """The first ``n`` check-ins by event id, a repeatable stand-in for a sample."""
-    return points.orderBy("event_id").limit(n)
+    """``n`` check-ins from the whole table, those with the least hashes of their event ids: a repeatable sample."""
+    return points.orderBy(F.xxhash64("event_id"), "event_id").limit(n)
 
 
 def adjusted_rand(pairs: DataFrame, a: str, b: str) -> DataFrame:
