@@ -152,11 +152,12 @@ def fit(rows: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", lang
     """A model from all rows with text and language.
 
     The sample is chosen among ids alone; only its texts are fetched, by a broadcast of its ids, at most ``SAMPLE``.
+    Languages share the sample by rank, so a frequent one never takes the place of a rare one.
     """
     known = rows.where(F.col(lang_col).isNotNull() & F.col(text_col).isNotNull()).select(F.col(id_col).alias("id"), F.col(text_col).alias("text"), F.col(lang_col).alias("lang"))
     per_language = Window.partitionBy("lang").orderBy("h", "id")
     ranked = known.select("id", "lang").distinct().withColumn("h", F.xxhash64("id")).withColumn("k", F.row_number().over(per_language)).where(F.col("k") <= PER_LANGUAGE)
-    ids = ranked.orderBy("h", "id", "lang").limit(SAMPLE).select("id", "lang")
+    ids = ranked.orderBy("k", "lang").limit(SAMPLE).select("id", "lang")
     chosen = F.broadcast(rows.sparkSession.createDataFrame(ids.collect(), ids.schema))
     taken = known.join(chosen, ["id", "lang"]).select("id", "text", "lang")
     sample = [(features(r["text"]), r["lang"]) for r in sorted(taken.toLocalIterator(), key=lambda r: (r["id"], r["text"], r["lang"]))]
