@@ -25,7 +25,7 @@ from math import ceil, comb, log2
 import numpy as np
 import pandas as pd
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from netknn.llm.caches import claim
@@ -212,17 +212,24 @@ def near_duplicates(
     )
 
 
-def keep_one(docs: DataFrame, *, id_col: str = "doc_id", similarity: float | None = None, **options) -> DataFrame:
-    """The rows of ``docs`` whose id is the smallest of its near-duplicate group; columns as they were.
+def keep_one(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", similarity: float | None = None, **options) -> DataFrame:
+    """One row of each near-duplicate group of ``docs``, the one with the smallest id; columns as they were.
 
     With ``similarity`` groups come from the exact Jaccard similarity of shingle sets (``near_copies``), else from fingerprints.
+    A null id comes after all others, so such a row stays if its group has no other; of rows that
+    repeat an id in one group a single one stays, and rows of different groups stay though their ids are equal.
     """
+    marked = docs.select("*", text_key(text_col).alias("_key"))
     if similarity is None:
-        groups = near_duplicates(docs, id_col=id_col, **options)
+        texts = marked.groupBy("_key").agg(F.first(text_col).alias("text"))
+        groups = near_duplicates(texts, id_col="_key", **options).select("_key", F.col("component_id").alias("_group"))
     else:
-        key = text_key(options.get("text_col", "text")).alias("key")
-        named = docs.select(id_col, key).join(copy_groups(docs, similarity=similarity, **options), "key")
-        least = named.groupBy("component").agg(F.min(id_col).alias("component_id"))
-        groups = named.join(least, "component")
-    kept = groups.where(F.col(id_col) == F.col("component_id")).select(id_col).distinct()
-    return docs.join(kept, id_col, "left_semi").select(*docs.columns)
+        groups = copy_groups(docs, similarity=similarity, text_col=text_col, **options).toDF("_key", "_group")
+    ids = marked.groupBy(F.col(id_col).alias("_id"), "_key").agg(F.count("*").alias("_rows")).join(groups, "_key")
+    least = ids.groupBy("_group").agg(F.min(F.struct(F.col("_id").isNull().alias("last"), "_id", "_key", "_rows")).alias("s"))
+    kept = cut(least.select("s._id", F.col("s._key").alias("_kept"), "s._rows"))
+    held = marked.join(kept, F.col(id_col).eqNullSafe(F.col("_id")) & (F.col("_key") == F.col("_kept")))
+    # Only rows that repeat id and text have to meet.
+    alike = Window.partitionBy("_id", "_key").orderBy(F.to_json(F.struct(*docs.columns)))
+    single = held.where("_rows > 1").withColumn("_k", F.row_number().over(alike)).where("_k = 1")
+    return held.where("_rows = 1").select(*docs.columns).unionAll(single.select(*docs.columns))

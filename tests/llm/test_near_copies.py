@@ -70,3 +70,12 @@ def test_order_of_shingles_only_steers(spark, monkeypatch):
     monkeypatch.setattr(near_copies, "WANTED", 0)
     assert kept() == with_order
     assert near_copies.copy_groups(rows.limit(0)).count() == 0
+
+
+def test_null_and_repeated_ids(spark):
+    own = [" ".join(f"{c}{i}" for i in range(30)) for c in "abcd"]
+    rows = [(None, own[0], "en"), (None, own[1], "en"), (7, own[1], "en"), (8, own[2], "en"), (8, own[2], "en"), (8, own[2].upper(), "de"), (8, own[3], "en")]
+    docs = spark.createDataFrame(rows, SCHEMA)
+    for kept in (dict(corpus_pipeline.STAGES)["simhash_near_dedup"](spark, docs, ""), simhash.keep_one(docs)):
+        found = [(r["doc_id"], r["text"][0]) for r in kept.collect()]
+        assert sorted(found, key=str) == sorted([(None, "a"), (7, "b"), (8, "c"), (8, "d")], key=str)
