@@ -47,7 +47,7 @@ def main() -> None:
     pois, queries = lab.pois(), lab.queries()
     graph = timed("anchors", lambda: an.deploy(net, c.SPACING))
     index = timed("build_uniform_capped", lambda: bc.build_uniform(graph, pois, stride=c.STRIDE, cap=c.CAP, propagation="capped"))
-    timed("build_uniform_full", lambda: bc.build_uniform(graph, pois.where("poi_id < 100"), stride=c.STRIDE, cap=c.CAP, propagation="full"))
+    timed("build_uniform_full", lambda: bc.build_uniform(graph, pois, stride=c.STRIDE, cap=c.CAP, propagation="full"))
     timed("knn_ball_join", lambda: drain(kn.knn(index, queries)))
     timed("knn_early_stop", lambda: drain(kn.knn(index, queries, early_stop=True)))
     timed("knn_expansion", lambda: drain(bs.expansion_knn(graph, pois, queries)))
