@@ -32,6 +32,17 @@ def cut(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
+def bound_batches(spark: SparkSession, limit: int = 4 << 20) -> None:
+    """Let no Arrow batch exceed ``limit`` bytes, whatever the length of its texts.
+
+    A setting of running sessions that changes no result; a smaller limit that the caller has set stays.
+    """
+    name = "spark.sql.execution.arrow.maxBytesPerBatch"
+    held = (spark.conf.get(name) or "").lower().removesuffix("b")
+    if not held.isdigit() or int(held) > limit:
+        spark.conf.set(name, str(limit))
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     """A given table; the path is only ever opened by Spark's reader."""
     return spark.read.parquet(f"{sf_dir.rstrip('/')}/{name}.parquet")
