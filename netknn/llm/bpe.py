@@ -1,7 +1,7 @@
 """Byte-pair encoding with exact merges by backtracking over longest matches, and decoding by an offset table.
 
-A word's tokens are found left to right.  One Aho-Corasick pass lists every vocabulary entry
-that starts at each byte; the longest entry is tried first and kept if it may stand
+A word's tokens are found left to right.  An Aho-Corasick automaton gives the longest vocabulary entry
+at a byte; it is tried first, then the entries that it begins with, and one is kept if it may stand
 right of the token before it, which a memoised pair-compatibility table decides.  A
 position from which no entry fits is marked and the last token is taken back, so each position is
 entered a bounded number of times and the result is that of applying the merges in rank order.
@@ -17,7 +17,7 @@ import json
 import re
 import struct
 import zlib
-from collections.abc import Iterable, Iterator
+from collections.abc import Iterable, Iterator, Sequence
 from functools import cached_property
 from itertools import chain
 
@@ -28,6 +28,8 @@ import regex
 from pyspark.sql import DataFrame
 
 from netknn.llm.caches import claim, register
+from netknn.llm.carry import travelling
+from netknn.plans.session import bound_batches
 
 # The split pattern of the byte-level pre-tokenizer that the vocabulary file names.
 SPLIT_PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
@@ -66,15 +68,28 @@ class Vocabulary:
                 self.rank_of[whole] = k
         self.merge_rank = rank
         self._compatible: dict[tuple[int, int], bool] = {}
+        self.texts = {i: t for t, i in self.ids.items() if t not in self.added}
+        self.length = {i: len(t) for i, t in self.texts.items()}  # in bytes, each of which one character stands for
+        self._shorter: dict[int, int] = {}
         self._build_offsets()
 
+    def ids_follow_merges(self) -> bool:
+        """Whether ids order the merged tokens as the merges do, after all others."""
+        made = [i for i, _ in sorted(self.rank_of.items(), key=lambda x: x[1])]
+        single = [i for t, i in self.ids.items() if i not in self.rank_of and t not in self.added]
+        return made == sorted(made) and (not made or not single or max(single) < made[0])
+
+    def drop_tables(self) -> None:
+        """Free what only the search needs."""
+        self.merge_rank, self.rank_of, self.parts, self.texts, self.length = {}, {}, {}, {}, {}
+
     @cached_property
     def words(self) -> ahocorasick.Automaton:
         """All tokens, for the matches of a word."""
         made = ahocorasick.Automaton()
         for token, i in self.ids.items():
             if token not in self.added:
-                made.add_word(token, (i, len(token)))
+                made.add_word(token, i)
         made.make_automaton()
         return made
 
@@ -128,39 +143,54 @@ class Vocabulary:
         self._compatible[key] = result
         return result
 
+    def shorter(self, token: int) -> int:
+        """The longest entry that a token begins with, other than itself; -1: none."""
+        found = self._shorter.get(token)
+        if found is None:
+            text = self.texts[token]
+            found = next((self.ids[text[:n]] for n in range(len(text) - 1, 0, -1) if text[:n] in self.ids), -1)
+            self._shorter[token] = found
+        return found
+
     def encode_word(self, text: str) -> tuple[int, ...]:
         """Token ids of one pre-token."""
         word = "".join(map(self.alphabet.__getitem__, text.encode()))
-        longest = [i for _, (i, _) in self.words.iter_long(word)]
-        if all(map(self.compatible, longest, longest[1:])):
-            return tuple(longest)
-        n = len(word)
-        starts: list[list[tuple[int, int]]] = [[] for _ in range(n)]
-        for end, (i, size) in self.words.iter(word):
-            starts[end - size + 1].append((i, size))
+        known, compatible, matches = self._compatible, self.compatible, self.words.iter_long
+        tokens = [i for _, i in matches(word)]
+        for k, pair in enumerate(zip(tokens, tokens[1:])):
+            fits = known.get(pair)
+            if not (compatible(*pair) if fits is None else fits):
+                break
+        else:
+            return tuple(tokens)
+        # What fits so far stays until it is taken back; the search goes on at the first pair that doesn't.
+        n, size, shorter = len(word), self.length, self.shorter
+        i = tokens[k + 1]
+        del tokens[k + 1 :]
+        at = sum(size[t] for t in tokens)
         blocked = bytearray(n + 1)
-        tokens: list[int] = []
-        places: list[int] = []
-        at = 0
-        choice = len(starts[0]) - 1
         while at < n:
-            options = starts[at]
-            while choice >= 0:
-                i, size = options[choice]
-                if not blocked[at + size] and (not tokens or self.compatible(tokens[-1], i)):
-                    break
-                choice -= 1
-            if choice >= 0:
+            last = tokens[-1] if tokens else -1
+            while i >= 0:
+                if not blocked[at + size[i]]:
+                    if last < 0:
+                        break
+                    fits = known.get((last, i))
+                    if compatible(last, i) if fits is None else fits:
+                        break
+                i = shorter(i)
+            if i >= 0:
                 tokens.append(i)
-                places.append(choice)
-                at += size
-                choice = len(starts[at]) - 1 if at < n else -1
+                at += size[i]
+                if at < n:
+                    _, i = next(matches(word, at))
             else:
                 if not tokens:
                     raise ValueError("no token for a byte of the text")
                 blocked[at] = 1
-                at -= len(self.pieces[tokens.pop()])
-                choice = places.pop() - 1
+                i = tokens.pop()
+                at -= size[i]
+                i = shorter(i)
         return tuple(tokens)
 
     def decode(self, ids: np.ndarray) -> bytes:
@@ -173,13 +203,17 @@ class Vocabulary:
 
 
 def _odd_characters() -> re.Pattern:
-    """Characters that the two pattern libraries put in different classes; found by comparing them."""
-    every = "".join(chr(c) for c in range(0x110000) if not 0xD800 <= c < 0xE000)
-    pairs = [(r"\p{L}", r"[^\W\d_]"), (r"\p{N}", r"\d"), (r"\s", r"\s")]
-    odd: set[str] = set()
-    for a, b in pairs:
-        odd |= set(regex.findall(a, every)) ^ set(re.findall(b, every))
-    codes = sorted(map(ord, odd))
+    """Characters that the two pattern libraries put in different classes; found by comparing them, a block of code points at a time."""
+    pairs = [(regex.compile(a), re.compile(b)) for a, b in ((r"\p{L}", r"[^\W\d_]"), (r"\p{N}", r"\d"), (r"\s", r"\s"))]
+    codes: list[int] = []
+    for lo in range(0, 0x110000, 0x800):
+        if lo == 0xD800:  # surrogates
+            continue
+        block = "".join(map(chr, range(lo, lo + 0x800)))
+        odd: set[str] = set()
+        for a, b in pairs:
+            odd |= set(a.findall(block)) ^ set(b.findall(block))
+        codes += sorted(map(ord, odd))
     ranges, k = [], 0
     while k < len(codes):
         j = k
@@ -221,19 +255,22 @@ def _packed(ids) -> tuple[bytes, str]:
 class Encoder:
     """Texts to ids.
 
-    ``merge``: "search" finds a pre-token's ids by the backtracking search; "library" leaves words not
-    met before to tiktoken with the same vocabulary, for operators whose matter is not the encoding itself.
+    ``merge``: "search" finds a pre-token's ids by the backtracking search; "library" leaves whole texts
+    to tiktoken with the same vocabulary, for operators whose matter is not the encoding itself, and keeps nothing between
+    texts.  That library takes ids for merge ranks, so a vocabulary whose ids don't follow its merges is searched instead.
     """
 
     def __init__(self, path: str, merge: str = "search"):
         self.vocabulary = Vocabulary(path)
+        self.by_library = merge == "library" and self.vocabulary.ids_follow_merges()
         self._fast = re.compile(r"'s|'t|'re|'ve|'m|'ll|'d| ?[^\W\d_]+| ?\d+| ?(?:[^\s\w]|_)+|\s+(?!\S)|\s+")
         self._exact = regex.compile(SPLIT_PATTERN)
         self._odd = _odd_characters()
         added = sorted(self.vocabulary.added, key=len, reverse=True)
         self._added = re.compile("(" + "|".join(map(re.escape, added)) + ")")
-        if merge == "library":
+        if self.by_library:
             self.plain = self._library().encode_ordinary
+            self.vocabulary.drop_tables()
         self._words = _Words(self.plain)
         self._pieces: dict[str, tuple[int, ...]] = {}
 
@@ -256,8 +293,11 @@ class Encoder:
             found = self._pieces[word] = self.vocabulary.encode_word(word)
         return found
 
-    def plain(self, text: str) -> list[int]:
+    def plain(self, text: str) -> Sequence[int]:
         """Ids of a text without added tokens."""
+        # A space and letters are one pre-token.
+        if text[:1] == " " and (word := text[1:]).isalpha() and (word.isascii() or not self._odd.search(word)):
+            return self.piece(text)
         return list(chain.from_iterable(map(self.piece, self.split(text))))
 
     def _span(self, text: str) -> list[tuple[bytes, str]]:
@@ -284,6 +324,11 @@ class Encoder:
 
     def encode(self, text: str | None) -> np.ndarray:
         """Ids of a text (null: none)."""
+        if self.by_library and text:
+            if not any(mark in text for mark in self.vocabulary.added):
+                return np.array(self.plain(text), dtype="<u4")
+            marks = self._added.split(text)
+            return np.array([i for k, part in enumerate(marks) for i in ([self.vocabulary.added[part]] if k % 2 else self.plain(part))], dtype="<u4")
         return np.frombuffer(b"".join([p[0] for p in self._parts(text)]), dtype="<u4")
 
     def encode_with_decimals(self, text: str | None) -> tuple[np.ndarray, str]:
@@ -312,7 +357,8 @@ def encode_documents(
     ``path`` is the vocabulary file on every machine.  Rows with null text give no ids and an empty
     text; repeated rows stay repeated; other columns are left out.
     """
-    kind = docs.schema[id_col].dataType.simpleString()
+    bound_batches(docs.sparkSession)
+    doc, way, kind = travelling(docs, id_col)
 
     def run(batches: Iterable[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         enc = encoder(path)
@@ -321,8 +367,8 @@ def encode_documents(
             texts = [enc.vocabulary.decode(x).decode("utf-8", "replace") for x in ids]
             yield pd.DataFrame({"id": batch["id"], "ids": ids, "decoded": texts})
 
-    source = docs.select(docs[id_col].alias("id"), docs[text_col].alias("text"))
-    return source.mapInPandas(run, f"id {kind}, ids array<int>, decoded string").withColumnRenamed("id", id_col)
+    out = docs.select(doc.alias("id"), docs[text_col].alias("text")).mapInPandas(run, f"id {way}, ids array<int>, decoded string")
+    return out.select(out["id"].cast(kind).alias(id_col), "ids", "decoded")
 
 
 def digest_documents(
@@ -342,10 +388,11 @@ def digest_documents(
                 text_sums.append(hashlib.sha256(raw.decode("utf-8", "replace").encode()).hexdigest())
             yield pd.DataFrame({"id": batch["id"], "n_tokens": counts, "ids_sha256": id_sums, "decoded_sha256": text_sums})
 
-    kind = docs.schema[id_col].dataType.simpleString()
-    source = docs.select(docs[id_col].alias("id"), docs[text_col].alias("text"))
-    out = source.mapInPandas(run, f"id {kind}, n_tokens long, ids_sha256 string, decoded_sha256 string")
-    return out.withColumnRenamed("id", id_col)
+    bound_batches(docs.sparkSession)
+    doc, way, kind = travelling(docs, id_col)
+    source = docs.select(doc.alias("id"), docs[text_col].alias("text"))
+    out = source.mapInPandas(run, f"id {way}, n_tokens long, ids_sha256 string, decoded_sha256 string")
+    return out.withColumn("id", out["id"].cast(kind)).withColumnRenamed("id", id_col)
 
 
 def ids_crc32(ids: np.ndarray) -> int:

@@ -18,10 +18,12 @@ from collections.abc import Iterable, Iterator
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from netknn.llm.caches import claim
+from netknn.llm.sampling import by_label
+from netknn.plans.session import bound_batches
 
 ORDER = 3
 SIZE = 1 << 15
@@ -155,9 +157,8 @@ def fit(rows: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", lang
     Languages share the sample by rank, so a frequent one never takes the place of a rare one.
     """
     known = rows.where(F.col(lang_col).isNotNull() & F.col(text_col).isNotNull()).select(F.col(id_col).alias("id"), F.col(text_col).alias("text"), F.col(lang_col).alias("lang"))
-    per_language = Window.partitionBy("lang").orderBy("h", "id")
-    ranked = known.select("id", "lang").distinct().withColumn("h", F.xxhash64("id")).withColumn("k", F.row_number().over(per_language)).where(F.col("k") <= PER_LANGUAGE)
-    ids = ranked.orderBy("k", "lang").limit(SAMPLE).select("id", "lang")
+    ranked = by_label(known.select("id", F.col("lang").alias("y")), PER_LANGUAGE)
+    ids = ranked.orderBy("k", "y").limit(SAMPLE).select("id", F.col("y").alias("lang"))
     chosen = F.broadcast(rows.sparkSession.createDataFrame(ids.collect(), ids.schema))
     taken = known.join(chosen, ["id", "lang"]).select("id", "text", "lang")
     sample = [(features(r["text"]), r["lang"]) for r in sorted(taken.toLocalIterator(), key=lambda r: (r["id"], r["text"], r["lang"]))]
@@ -198,13 +199,18 @@ def predictor(docs: DataFrame, model: Model):
 
 def identify(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang") -> DataFrame:
     """(doc_id, held_out, lang_pred, score) for each row, learned from the rows that aren't held out."""
+    bound_batches(docs.sparkSession)
     model = fit(docs.where(~held_out(F.col(id_col))), id_col=id_col, text_col=text_col, lang_col=lang_col)
     judged = docs.select(F.col(id_col), predictor(docs, model)(F.col(text_col)).alias("p"))
     return judged.select(id_col, held_out(F.col(id_col)).alias("held_out"), "p.lang_pred", "p.score")
 
 
 def keep_identified(docs: DataFrame, *, least: float = 0.4, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang") -> DataFrame:
-    """The rows of ``docs`` whose language is found with at least the given score; columns as they were."""
+    """The rows of ``docs`` whose language is found with at least the given score; columns as they were.
+
+    Where no training row names a language, nothing can be judged and all rows stay.
+    """
+    bound_batches(docs.sparkSession)
     model = fit(docs.where(~held_out(F.col(id_col))), id_col=id_col, text_col=text_col, lang_col=lang_col)
     if not model.languages:
         return docs

@@ -1,15 +1,20 @@
-"""Near copies by exact Jaccard similarity of word-shingle sets.
+"""Near copies by SimHash fingerprints in BK-trees, verified by exact Jaccard similarity of word-shingle sets.
 
 Two sets whose similarity reaches the threshold share a shingle among the first few of each under any common
 order (the prefix rule: of n shingles the first n - ceil(similarity x n) + 1), so only documents that meet
-at such a shingle are candidates.  No pair is lost, whereas a radius around a fingerprint keeps
-a share of the pairs only: at similarity 0.8 the bits that differ scatter around ten of 64.
+at such a shingle are candidates: each shingle is a shard.  No pair is lost to the choice of shards, whereas bits of a
+fingerprint as shards lose pairs or grow with the square, as at similarity 0.8 some ten of 64 bits differ.
 Shingles found often in a sample of the documents come last in the order; the sample only steers where pairs meet.
 
-First every document meets the first one of each of its shingles; then those that met at a shingle and still lie in
-different groups meet each other, so a group of alike documents costs its size and not its square.
-A candidate goes on if the parities of both sets in ``BITS`` buckets allow it: no more parities can differ than shingles.
-What is left is compared by the shingles themselves, not by hashes.
+A shard's first document is the root of its tree and is compared with all others of the shard.  What these links
+don't bring into one group goes on: a shard's fingerprints of several groups hang in BK-trees of bounded size, by which every
+fingerprint of the shard streams, following only edges within ``RADIUS``.  At similarity 0.8 a bit differs with a chance of 0.15, so that
+more than ``RADIUS`` of 64 do about once in a million pairs, most of which other links of the group make good.
+
+Blocks of documents send each bucket of shingles what they hold once, with their least document, and get back the roots of
+shared ones, so a shingle that a third of all documents have costs a row a block.  A candidate goes on if the parities of both
+sets in ``BITS`` buckets allow it: no more parities can differ than shingles.  What is left is compared by the shingles
+themselves, not by hashes.
 
 Defined results: words as for the fingerprint; a text of fewer words than a shingle is one shingle; null and empty
 texts are copies of each other.
@@ -23,15 +28,18 @@ from math import ceil
 import numpy as np
 import pandas as pd
 import xxhash
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from netknn.llm.bktree import stream_by_trees
 from netknn.llm.caches import claim
 from netknn.operators.components import components
-from netknn.plans.session import cut
+from netknn.plans.session import bound_batches, cut
 
 SAMPLE, COMMON, EPS = 5000, 200_000, 1e-9
 BITS = 1024
+RADIUS = 24  # bits of two fingerprints that may differ
+BLOCK_TEXTS, TREE = 4096, 2048
 #: As many wanted texts may be named to every worker; more are joined by shuffles.
 WANTED = 200_000
 
@@ -83,7 +91,7 @@ def _common(docs: DataFrame, size: int, seed: int) -> tuple[np.ndarray, np.ndarr
 
 
 def _prefixes(docs: DataFrame, size: int, similarity: float, seed: int) -> DataFrame:
-    """(key, n, prefix, parity) of every text: number of shingles, hashes of the first of them, parities of all in buckets."""
+    """(key, n, prefix, fp, parity) of every text: number of shingles, hashes of the first of them, fingerprint, parities of all in buckets."""
     held = docs.sparkSession.sparkContext.broadcast(_common(docs, size, seed))
 
     def run(batches: Iterable[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -94,6 +102,10 @@ def _prefixes(docs: DataFrame, size: int, similarity: float, seed: int) -> DataF
             for key, text in zip(batch["key"], batch["text"]):
                 found = _hashes(text, size, seed)
                 n = len(found)
+                ones = np.zeros(64, dtype=np.int64)
+                for lo in range(0, n, 1 << 14):
+                    ones += np.unpackbits(found[lo : lo + (1 << 14)].view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
+                fp = int(np.packbits(2 * ones > n, bitorder="little").view("<i8")[0]) if n else 0
                 odd = np.bincount((found % BITS).astype(np.int64), minlength=BITS) & 1
                 parity = np.packbits(odd.astype(np.uint8)).view(np.int64)
                 if n and len(values):
@@ -101,10 +113,75 @@ def _prefixes(docs: DataFrame, size: int, similarity: float, seed: int) -> DataF
                     found = found[np.lexsort((found, np.where(values[at] == found, counts[at], 0)))]
                 # Texts without words meet each other at one made-up hash.
                 prefix = found[: n - ceil(similarity * n - EPS) + 1] if n else np.zeros(1, dtype="<u8")
-                out.append((key, n, prefix.view(np.int64), parity))
-            yield pd.DataFrame(out, columns=["key", "n", "prefix", "parity"])
-
-    return docs.mapInPandas(run, "key binary, n int, prefix array<long>, parity array<long>")
+                out.append((key, n, prefix.tobytes(), fp, parity))
+            yield pd.DataFrame(out, columns=["key", "n", "prefix", "fp", "parity"])
+
+    return docs.mapInPandas(run, "key binary, n int, prefix binary, fp long, parity array<long>")
+
+
+def _shards(first: DataFrame) -> DataFrame:
+    """(h, node, root) for every shingle that several texts have among their first: each of these and the least of them."""
+    parts = int(first.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    blocks = max(parts, -(-first.count() // BLOCK_TEXTS))
+    buckets = max(parts, blocks // 16)
+    laid = first.select("node", "prefix", F.pmod(F.xxhash64("node"), F.lit(blocks)).cast("int").alias("block")).repartition(parts, "block")
+
+    def flat(block: pd.DataFrame) -> tuple[np.ndarray, np.ndarray]:
+        """Hashes with their nodes, ordered by hash and then node."""
+        block = block.sort_values("node")
+        prefixes = [np.frombuffer(p, dtype="<u8") for p in block["prefix"]]
+        h = np.concatenate(prefixes)
+        node = np.repeat(block["node"].to_numpy(np.int64), [len(p) for p in prefixes])
+        order = np.argsort(h, kind="stable")
+        return h[order], node[order]
+
+    def send(block: pd.DataFrame) -> pd.DataFrame:
+        h, node = flat(block)
+        start = np.flatnonzero(np.r_[True, h[1:] != h[:-1]])
+        several = np.diff(np.r_[start, len(h)]) > 1
+        h, node = h[start], node[start]
+        bucket = (h >> np.uint64(40)).astype(np.int64) % buckets
+        order = np.argsort(bucket, kind="stable")
+        ends = np.searchsorted(bucket[order], np.arange(buckets + 1))
+        number = int(block["block"].iloc[0])
+        rows = []
+        for k in np.flatnonzero(np.diff(ends)).tolist():
+            at = order[ends[k] : ends[k + 1]]
+            rows.append((k, number, h[at].tobytes(), (2 * node[at] + several[at]).tobytes()))
+        return pd.DataFrame(rows, columns=["bucket", "block", "h", "node"])
+
+    def meet(bucket: pd.DataFrame) -> pd.DataFrame:
+        hashes = [np.frombuffer(x, dtype="<u8") for x in bucket["h"]]
+        h = np.concatenate(hashes)
+        node = np.concatenate([np.frombuffer(x, dtype=np.int64) for x in bucket["node"]])
+        order = np.lexsort((node, h))
+        h, node = h[order], node[order]
+        start = np.flatnonzero(np.r_[True, h[1:] != h[:-1]])
+        shared = (np.diff(np.r_[start, len(h)]) > 1) | np.logical_or.reduceat((node & 1).astype(bool), start)
+        h, root = h[start][shared], node[start][shared] >> 1
+        rows = []
+        for block, mine in zip(bucket["block"], hashes, strict=True):
+            at = np.minimum(np.searchsorted(h, mine), max(len(h) - 1, 0))
+            some = h[at] == mine if len(h) else np.zeros(len(mine), dtype=bool)
+            if some.any():
+                rows.append((block, mine[some].tobytes(), root[at[some]].tobytes()))
+        return pd.DataFrame(rows, columns=["block", "h", "root"])
+
+    def settle(block: pd.DataFrame, back: pd.DataFrame) -> pd.DataFrame:
+        if not len(block) or not len(back):
+            return pd.DataFrame({"h": pd.array([], dtype="int64"), "node": pd.array([], dtype="int64"), "root": pd.array([], dtype="int64")})
+        known = np.concatenate([np.frombuffer(x, dtype="<u8") for x in back["h"]])
+        root = np.concatenate([np.frombuffer(x, dtype=np.int64) for x in back["root"]])
+        order = np.argsort(known)
+        known, root = known[order], root[order]
+        h, node = flat(block)
+        at = np.minimum(np.searchsorted(known, h), len(known) - 1)
+        some = known[at] == h
+        return pd.DataFrame({"h": h[some].view(np.int64), "node": node[some], "root": root[at[some]]})
+
+    sent = laid.groupBy("block").applyInPandas(send, "bucket int, block int, h binary, node binary")
+    back = sent.repartition(parts, "bucket").groupBy("bucket").applyInPandas(meet, "block int, h binary, root binary")
+    return laid.groupBy("block").cogroup(back.repartition(parts, "block").groupBy("block")).applyInPandas(settle, "h long, node long, root long")
 
 
 def _verified(pairs: DataFrame, docs: DataFrame, first: DataFrame, size: int, similarity: float) -> DataFrame:
@@ -125,7 +202,8 @@ def _verified(pairs: DataFrame, docs: DataFrame, first: DataFrame, size: int, si
     p, q = (first.select(F.col("node").alias(c), F.col("n").alias(f"n{c}"), F.col("parity").alias(f"p{c}")) for c in "ab")
     differ = sum((F.bit_count(F.col("pa")[i].bitwiseXOR(F.col("pb")[i])) for i in range(BITS // 64)), F.lit(0))
     most = (F.col("na") + F.col("nb")) * ((1 - similarity) / (1 + similarity)) + EPS
-    pairs = cut(pairs.join(p, "a").join(q, "b").where(differ <= most).select("a", "b"))
+    near_in_size = F.least("na", "nb") >= F.greatest("na", "nb") * similarity - EPS
+    pairs = cut(pairs.join(p, "a").join(q, "b").where(near_in_size & (differ <= most)).select("a", "b"))
     nodes = pairs.select(F.col("a").alias("node")).unionAll(pairs.select(F.col("b").alias("node"))).distinct()
     wanted = cut(nodes.join(first.select("node", "key"), "node"))
     few = wanted.count() <= WANTED
@@ -136,28 +214,19 @@ def _verified(pairs: DataFrame, docs: DataFrame, first: DataFrame, size: int, si
 
 def copy_groups(docs: DataFrame, *, shingle: int = 5, similarity: float = 0.8, seed: int = 42, text_col: str = "text") -> DataFrame:
     """(key, component) for every distinct text: its ``text_key`` and the number of the group that links of at least ``similarity`` connect."""
+    bound_batches(docs.sparkSession)
     docs = docs.select(text_key(text_col).alias("key"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
-    first = _prefixes(docs, shingle, similarity, seed).groupBy("key").agg(F.first("n").alias("n"), F.first("prefix").alias("prefix"), F.first("parity").alias("parity"))
+    first = _prefixes(docs, shingle, similarity, seed).groupBy("key").agg(*[F.first(c).alias(c) for c in ("n", "prefix", "fp", "parity")])
     first = cut(first.withColumn("node", F.monotonically_increasing_id()))  # numbers stay as they are once written
-    met = first.select(F.posexplode("prefix").alias("at", "h"), "node", "n")
-    same = Window.partitionBy("h")
-    met = met.withColumn("hub", F.min(F.struct("node", "n", "at")).over(same)).withColumn("c", F.count("*").over(same))
-    met = cut(met.where("c > 1").drop("c"))
-
-    def possible(n, at, m, to):
-        """Sizes and places leave room for the overlap that is needed, were this the first shingle in common."""
-        need = F.ceil((n + m) * (similarity / (1 + similarity)) - EPS)
-        return (F.least(n, m) >= F.greatest(n, m) * similarity - EPS) & (F.least(n - at, m - to) >= need)
-
-    hub = [F.col("hub.n"), F.col("hub.at")]
-    tested = met.where(F.col("node") != F.col("hub.node")).where(possible(F.col("n"), F.col("at"), *hub))
-    tested = cut(tested.select(F.col("hub.node").alias("a"), F.col("node").alias("b")).distinct())
+    met = cut(_shards(first))
+    tested = cut(met.where("node <> root").select(F.col("root").alias("a"), F.col("node").alias("b")).distinct())
     links = _verified(tested, docs, first, shingle, similarity)
     groups = components(links).withColumnRenamed("node", "_node")
-    placed = cut(met.join(groups, met["node"] == groups["_node"], "left").select("h", "node", "n", "at", F.coalesce("component", "node").alias("g")))
-    x, y = placed.alias("x"), placed.alias("y")
-    rest = x.join(y, (F.col("x.h") == F.col("y.h")) & (F.col("x.node") < F.col("y.node")) & (F.col("x.g") != F.col("y.g")))
-    rest = rest.where(possible(F.col("x.n"), F.col("x.at"), F.col("y.n"), F.col("y.at"))).select(F.col("x.node").alias("a"), F.col("y.node").alias("b")).distinct()
-    more = _verified(rest.join(tested, ["a", "b"], "left_anti"), docs, first, shingle, similarity)
+    placed = met.join(groups, met["node"] == groups["_node"], "left").select("h", "node", F.coalesce("component", "node").alias("g"))
+    split = placed.groupBy("h").agg(F.min("g").alias("_least"), F.max("g").alias("_most"), F.count("*").alias("_rows")).where("_least <> _most")
+    rest = cut(placed.join(split, "h").join(first.select("node", "fp"), "node").select("h", "node", "g", "fp", F.ceil(F.col("_rows") / TREE).cast("int").alias("trees")))
+    near = stream_by_trees(rest, ["h"], "node", radius=RADIUS, group="g")
+    near = near.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+    more = _verified(near.join(tested, ["a", "b"], "left_anti"), docs, first, shingle, similarity)
     groups = components(links.unionAll(more)).withColumnRenamed("node", "_node")
     return first.join(groups, first["node"] == groups["_node"], "left").select("key", F.coalesce("component", "node").alias("component"))

@@ -22,12 +22,14 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from netknn.llm.bpe import encoder, ids_crc32
-from netknn.plans.session import cut
+from netknn.llm.carry import travelling
+from netknn.plans.session import bound_batches, cut
 
 
 def tokenise(docs: DataFrame, path: str, *, end_id: int, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(doc_id, part, n, ids): ids as little-endian bytes, two to an id where the vocabulary allows it."""
-    kind = docs.schema[id_col].dataType.simpleString()
+    """(id, part, n, ids): ids as little-endian bytes, two to an id where the vocabulary allows it."""
+    bound_batches(docs.sparkSession)
+    doc, way, _ = travelling(docs, id_col)
 
     def run(batches: Iterable[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         enc = encoder(path, "library")
@@ -39,8 +41,7 @@ def tokenise(docs: DataFrame, path: str, *, end_id: int, id_col: str = "doc_id",
             size = np.dtype(width).itemsize
             yield pd.DataFrame({"id": batch["id"], "part": part, "n": [len(p) // size for p in packed], "ids": packed})
 
-    source = docs.select(docs[id_col].alias("id"), docs[text_col].alias("text"))
-    return source.mapInPandas(run, f"id {kind}, part int, n long, ids binary")
+    return docs.select(doc.alias("id"), docs[text_col].alias("text")).mapInPandas(run, f"id {way}, part int, n long, ids binary")
 
 
 def _width(vocabulary: int) -> str:
@@ -58,7 +59,7 @@ def pack_documents(
     with_ids: bool = False,
 ) -> DataFrame:
     """One row for each piece: doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset (and ids, if asked)."""
-    kind = docs.schema[id_col].dataType.simpleString()
+    _, way, kind = travelling(docs, id_col)
     tokens = cut(tokenise(docs, path, end_id=end_id, id_col=id_col, text_col=text_col))
     # One total for each partition: as many numbers as tasks, however many rows.
     totals = {r["part"]: r["n"] for r in tokens.groupBy("part").agg(F.sum("n").alias("n")).collect()}
@@ -86,10 +87,11 @@ def pack_documents(
                 at += len(ids)
             yield pd.DataFrame(rows, columns=names)
 
-    schema = f"id {kind}, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
+    schema = f"id {way}, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
     schema += ", ids array<int>" * with_ids
     names = [x.split()[0] for x in schema.split(", ")]
-    return tokens.select("id", "part", "n", "ids").mapInPandas(run, schema).withColumnRenamed("id", id_col)
+    out = tokens.select("id", "part", "n", "ids").mapInPandas(run, schema)
+    return out.withColumn("id", out["id"].cast(kind)).withColumnRenamed("id", id_col)
 
 
 def padding_share(pieces: DataFrame, window: int = 1024) -> DataFrame:

@@ -8,9 +8,10 @@ a choice follows the number of fingerprints, which keeps the usual shard small a
 In a shard a BK-tree holds the fingerprints, children keyed by their Hamming distance
 to the parent, and every fingerprint of the shard follows only the edges within the radius.
 
-A shard that is too large for one tree is dealt into several trees, each sent to the shard's
-probes in a task of its own (what is broadcast is one tree of at most ``tree_limit`` values, never a table).
-A task emits a spanning forest of its links, so a group of n alike values gives at most n rows a tree.
+A shard that one tree of ``tree_limit`` values holds is searched while its tree grows, in the task that the shard falls to.  The trees
+of larger shards are broadcast, some ``broadcast_limit`` values at a time, and their shards' values
+stream by them where they lie, so that no task holds a large shard and none is copied for its trees.
+A tree gives a spanning forest of its links: a group of n alike values has at most n rows for each tree and one for each that it joins.
 
 Defined results: null and empty texts have fingerprint zero and are linked like any other;
 repeated rows share one fingerprint; of ties the smallest id names the group.
@@ -28,12 +29,12 @@ import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from netknn.llm.bktree import BITS, LOW, BKTree, Forest
 from netknn.llm.caches import claim
+from netknn.llm.carry import travelling
 from netknn.llm.near_copies import copy_groups, text_key
 from netknn.operators.components import components
-from netknn.plans.session import cut
-
-BITS = 64
+from netknn.plans.session import bound_batches, cut
 
 
 def fingerprint(text: str | None, *, shingle: int = 3, seed: int = 42) -> int:
@@ -56,15 +57,15 @@ def fingerprint(text: str | None, *, shingle: int = 3, seed: int = 42) -> int:
 
 def fingerprints(docs: DataFrame, *, shingle: int = 3, seed: int = 42, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(doc_id, fp): the fingerprint as a signed long with the same bits."""
-    kind = docs.schema[id_col].dataType.simpleString()
+    doc, way, kind = travelling(docs, id_col)
 
     def run(batches: Iterable[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
             found = np.array([fingerprint(t, shingle=shingle, seed=seed) for t in batch["text"]], dtype=np.uint64)
             yield pd.DataFrame({"id": batch["id"], "fp": found.view(np.int64)})
 
-    source = docs.select(docs[id_col].alias("id"), docs[text_col].alias("text"))
-    return source.mapInPandas(run, f"id {kind}, fp long").withColumnRenamed("id", id_col)
+    out = docs.select(doc.alias("id"), docs[text_col].alias("text")).mapInPandas(run, f"id {way}, fp long")
+    return out.select(out["id"].cast(kind).alias(id_col), "fp")
 
 
 def shard_masks(n: int, radius: int, usual: int = 16) -> list[int]:
@@ -84,77 +85,19 @@ def shard_masks(n: int, radius: int, usual: int = 16) -> list[int]:
     return masks
 
 
-class BKTree:
-    """Distinct integers; a child hangs on the edge numbered by its Hamming distance to the parent."""
-
-    __slots__ = ("root",)
-
-    def __init__(self, values: Iterable[int] = ()):
-        self.root: tuple[int, dict] | None = None
-        for v in values:
-            self.add(v)
-
-    def add(self, value: int) -> None:
-        if self.root is None:
-            self.root = (value, {})
-            return
-        node = self.root
-        while True:
-            d = (node[0] ^ value).bit_count()
-            if d == 0:
-                return
-            child = node[1].get(d)
-            if child is None:
-                node[1][d] = (value, {})
-                return
-            node = child
-
-    def within(self, value: int, radius: int) -> Iterator[int]:
-        stack = [self.root] if self.root else []
-        while stack:
-            held, children = stack.pop()
-            d = (held ^ value).bit_count()
-            if d <= radius:
-                yield held
-            for edge in range(max(d - radius, 1), d + radius + 1) if len(children) > 2 * radius else list(children):
-                if d - radius <= edge <= d + radius and (child := children.get(edge)) is not None:
-                    stack.append(child)
-
-
-class _Forest:
-    """Union-find that tells which links joined two trees."""
-
-    def __init__(self):
-        self.parent: dict[int, int] = {}
-
-    def find(self, x: int) -> int:
-        parent = self.parent
-        root = x
-        while (up := parent.get(root, root)) != root:
-            root = up
-        while (up := parent.get(x, x)) != root:
-            parent[x], x = root, up
-        return root
-
-    def join(self, a: int, b: int) -> bool:
-        a, b = self.find(a), self.find(b)
-        if a == b:
-            return False
-        self.parent[max(a, b)] = min(a, b)
-        return True
-
-
-def _forest_of(home: list[int], probes: list[int], radius: int) -> list[tuple[int, int]]:
-    tree, forest = BKTree(home), _Forest()
-    out = []
-    for p in probes:
-        for q in tree.within(p, radius):
-            if q != p and forest.join(p, q):
-                out.append((p, q))
-    return out
-
-
-def link_forest(values: DataFrame, *, radius: int = 3, tree_limit: int = 2048) -> DataFrame:
+def _linked(tree: BKTree, forest: Forest, value: int, radius: int) -> Iterator[tuple[int, int]]:
+    """Links of ``value`` that span, with the tree's own, all its links: one, and each that joins two parts of the tree."""
+    first = None
+    for q in tree.within(value, radius):
+        if q != value:
+            if first is None:
+                first = q
+                yield value, q
+            elif forest.join(first, q):
+                yield value, q
+
+
+def link_forest(values: DataFrame, *, radius: int = 3, tree_limit: int = 2048, broadcast_limit: int = 1 << 18) -> DataFrame:
     """(a, b): links of ``values(fp)``, distinct longs, that span the same components as all links within ``radius``."""
     spark = values.sparkSession
     n = values.count()
@@ -163,32 +106,55 @@ def link_forest(values: DataFrame, *, radius: int = 3, tree_limit: int = 2048) -
         "fp",
         F.explode(F.array(*[F.struct(F.lit(k).alias("mask"), F.col("fp").bitwiseAND(F.lit(m)).alias("bits")) for k, m in enumerate(masks)])).alias("s"),
     ).select("fp", "s.mask", "s.bits")
-    # Only shards of two or more matter; the large ones are dealt into several trees.
-    sizes = keyed.groupBy("mask", "bits").count().where("count > 1").select(
-        "mask", "bits", F.ceil(F.col("count") / tree_limit).cast("int").alias("trees")
-    )
-    dealt = keyed.join(sizes, ["mask", "bits"]).select(
-        "mask", "bits", "fp", F.pmod(F.xxhash64("fp"), F.col("trees")).cast("int").alias("own"), F.explode(F.sequence(F.lit(0), F.col("trees") - 1)).alias("tree")
-    )
+    # Only shards of two or more matter.
+    sizes = keyed.groupBy("mask", "bits").count().where("count > 1")
+    held = cut(keyed.join(sizes, ["mask", "bits"]))
+
+    def run(batches: Iterable[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        key, tree, forest = None, BKTree(), Forest()
+        for batch in batches:
+            out: list[tuple[int, int]] = []
+            for mask, bits, fp in zip(batch["mask"].tolist(), batch["bits"].tolist(), batch["fp"].tolist()):
+                if (mask, bits) != key:
+                    key, tree, forest = (mask, bits), BKTree(), Forest()
+                fp &= LOW
+                out += _linked(tree, forest, fp, radius)
+                tree.add(fp)
+            yield _signed(out)
+
+    small = held.where(F.col("count") <= tree_limit).select("mask", "bits", "fp")
+    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    links = small.repartition(parts, "mask", "bits").sortWithinPartitions("mask", "bits").mapInPandas(run, "a long, b long")
+    large = held.where(F.col("count") > tree_limit).select("mask", "bits", "fp")
+    n_large = large.count()
+    slices = ceil(n_large / broadcast_limit)
+    for k in range(slices):
+        mine = large.where(F.pmod(F.xxhash64("fp"), F.lit(slices)) == k)
+        links = links.unionAll(_broadcast_trees(large, mine, radius, tree_limit))
+    return links
+
+
+def _broadcast_trees(probes: DataFrame, values: DataFrame, radius: int, tree_limit: int) -> DataFrame:
+    """Links of ``probes`` with ``values``, about ``broadcast_limit`` rows of large shards, whose trees go to every worker."""
+    shards: dict[tuple[int, int], list[int]] = {}
+    for r in values.collect():
+        shards.setdefault((r["mask"], r["bits"]), []).append(r["fp"] & LOW)
+    shared = probes.sparkSession.sparkContext.broadcast({k: sorted(v) for k, v in shards.items()})
 
     def run(batches: Iterable[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        key, home, probes = None, [], []
+        trees: dict[tuple[int, int], list[tuple[BKTree, Forest]]] = {}
         for batch in batches:
             out: list[tuple[int, int]] = []
-            rows = zip(batch["mask"].tolist(), batch["bits"].tolist(), batch["tree"].tolist(), batch["own"].tolist(), batch["fp"].tolist())
-            for mask, bits, tree, own, fp in rows:
-                if (mask, bits, tree) != key:
-                    out += _forest_of(home, probes, radius)
-                    key, home, probes = (mask, bits, tree), [], []
-                fp &= (1 << BITS) - 1
-                probes.append(fp)
-                if own == tree:
-                    home.append(fp)
+            for mask, bits, fp in zip(batch["mask"].tolist(), batch["bits"].tolist(), batch["fp"].tolist()):
+                key = (mask, bits)
+                if key not in trees:
+                    own = shared.value.get(key, [])
+                    trees[key] = [(BKTree(own[lo : lo + tree_limit]), Forest()) for lo in range(0, len(own), tree_limit)]
+                for tree, forest in trees[key]:
+                    out += _linked(tree, forest, fp & LOW, radius)
             yield _signed(out)
-        yield _signed(_forest_of(home, probes, radius))
 
-    tasks = dealt.repartition(int(spark.conf.get("spark.sql.shuffle.partitions")), "mask", "bits", "tree")
-    return tasks.sortWithinPartitions("mask", "bits", "tree").mapInPandas(run, "a long, b long")
+    return probes.mapInPandas(run, "a long, b long")
 
 
 def _signed(pairs: list[tuple[int, int]]) -> pd.DataFrame:
@@ -200,6 +166,7 @@ def near_duplicates(
     docs: DataFrame, *, radius: int = 3, shingle: int = 3, seed: int = 42, id_col: str = "doc_id", text_col: str = "text"
 ) -> DataFrame:
     """One row for each document: doc_id, fingerprint (16 hex digits) and component_id, the smallest id of its group."""
+    bound_batches(docs.sparkSession)
     marked = cut(fingerprints(docs, shingle=shingle, seed=seed, id_col=id_col, text_col=text_col))
     first = cut(marked.groupBy("fp").agg(F.min(id_col).alias("first")))
     links = cut(link_forest(first.select("fp"), radius=radius))

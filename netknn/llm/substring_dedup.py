@@ -18,7 +18,7 @@ collision costs time but changes nothing.  The segments of a very common minimis
 into single windows, sent to shards by their own hash, so that no shard takes all of them.
 
 Defined results: a null text has no words; a document shorter than the window keeps all; equal
-documents leave the one with the smallest id; rows that repeat an id are ordered by text.
+documents leave the one with the smallest id; rows that repeat an id, null too, are ordered by a hash of the text.
 """
 
 from __future__ import annotations
@@ -34,8 +34,9 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from netknn.llm.caches import claim, register
+from netknn.plans.session import bound_batches
 
-BLOCK_ROWS = 4096  # documents of one block, about
+BLOCK_ROWS, BLOCK_BYTES = 4096, 24 << 20  # documents of one block, about, and their bytes
 COMMON = 1000  # the segments of a minimiser seen so often are cut into windows
 _MIX = np.uint64(0x9E3779B97F4A7C15)
 
@@ -132,7 +133,14 @@ def minimisers(words: list[bytes], span: int, gram: int) -> tuple[np.ndarray, np
 
 
 def _ordered(block: pd.DataFrame) -> pd.DataFrame:
-    return block.sort_values(["id", "text"], kind="stable", na_position="first")
+    return block.sort_values(["id", "tie"], kind="stable", na_position="first")
+
+
+def _stretches(reach: list[int], span: int) -> list[tuple[int, int]]:
+    """First and end of each stretch of windows that are repeated, from the matching statistics at the windows' last words."""
+    hit = np.r_[False, np.asarray(reach) >= span, False]
+    edge = np.flatnonzero(hit[1:] != hit[:-1])
+    return list(zip(edge[::2].tolist(), edge[1::2].tolist(), strict=True))
 
 
 def _words(text: str | None) -> list[bytes]:
@@ -157,15 +165,22 @@ def mark_repeats(
     gram = max(1, min(8, span))
     kind = docs.schema[id_col].dataType.simpleString()
     parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    blocks = max(parts, -(-docs.count() // BLOCK_ROWS))
+    bound_batches(spark)
+    rows, size = docs.agg(F.count("*"), F.coalesce(F.sum(F.octet_length(text_col)), F.lit(0))).first()
+    blocks = max(parts, -(-rows // BLOCK_ROWS), -(-size // BLOCK_BYTES))
     buckets = max(parts, blocks // 16)
     # As text, whole numbers keep their nulls and all digits in pandas.
     kinds = [docs.schema[c].dataType for c in carry]
     travels = ["string" if isinstance(t, T.IntegralType) else t.simpleString() for t in kinds]
     extra = [docs[c].cast(t).alias(f"x{k}") for k, (c, t) in enumerate(zip(carry, travels, strict=True))]
-    source = docs.select(docs[id_col].alias("id"), docs[text_col].alias("text"), *extra)
+    # So that ids sort as numbers, null goes as the least of them and comes back by a flag.
+    whole = isinstance(docs.schema[id_col].dataType, T.IntegralType)
+    none, least = docs[id_col].isNull(), F.lit(-(1 << 63)).cast("long")
+    doc = F.when(none, least).otherwise(docs[id_col].cast("long")) if whole else docs[id_col]
+    given, kind = kind, "long" if whole else kind
+    source = docs.select(doc.alias("id"), none.alias("none"), docs[text_col].alias("text"), *extra)
     # The one shuffle of texts: all three readers below have the same plan and share it.
-    laid = source.withColumn("block", F.pmod(F.xxhash64("id"), F.lit(blocks)).cast("int")).repartition(parts, "block")
+    laid = source.withColumn("tie", F.xxhash64("text")).withColumn("block", F.pmod(F.xxhash64("id", "tie"), F.lit(blocks)).cast("int")).repartition(parts, "block")
 
     def first_pass(block: pd.DataFrame) -> pd.DataFrame:
         found = []
@@ -204,13 +219,13 @@ def mark_repeats(
 
     def segments(block: pd.DataFrame, returned: pd.DataFrame) -> pd.DataFrame:
         if not len(returned) or not len(block):
-            return pd.DataFrame([], columns=["key", "id", "row", "at", "block", "text", "places"])
+            return pd.DataFrame([], columns=["key", "id", "tie", "row", "at", "block", "text", "places"])
         again = np.concatenate([np.frombuffer(x, dtype=np.uint64) for x in returned["hashes"]])
         common = np.concatenate([np.frombuffer(x, dtype=bool) for x in returned["common"]])
         order = np.argsort(again)
         again, common = again[order], common[order]
         first: dict[tuple[int, bytes], list] = {}
-        for row, (doc, text) in enumerate(zip((b := _ordered(block))["id"], b["text"], strict=True)):
+        for row, (doc, tie, text) in enumerate(zip((b := _ordered(block))["id"], b["tie"].tolist(), b["text"], strict=True)):
             words = _words(text)
             if len(words) < span:
                 continue
@@ -228,18 +243,18 @@ def mark_repeats(
                     key = xxhash.xxh64_intdigest(content) if common[slot[lo]] else int(hashes[lo])
                     held = first.get((key, content))
                     if held is None:
-                        first[key, content] = [doc, row, a, [row, a]]
+                        first[key, content] = [doc, tie, row, a, [row, a]]
                     else:
-                        held[3] += (row, a)
+                        held[4] += (row, a)
         number = int(block["block"].iloc[0])
         rows = [
-            (key - (1 << 64) if key >> 63 else key, doc, row, at, number, content, np.array(places, dtype="<i4").tobytes())
-            for (key, content), (doc, row, at, places) in first.items()
+            (key - (1 << 64) if key >> 63 else key, doc, tie, row, at, number, content, np.array(places, dtype="<i4").tobytes())
+            for (key, content), (doc, tie, row, at, places) in first.items()
         ]
-        return pd.DataFrame(rows, columns=["key", "id", "row", "at", "block", "text", "places"])
+        return pd.DataFrame(rows, columns=["key", "id", "tie", "row", "at", "block", "text", "places"])
 
     cut_out = laid.groupBy("block").cogroup(back.repartition(parts, "block").groupBy("block")).applyInPandas(
-        segments, f"key long, id {kind}, row int, at int, block int, text binary, places binary"
+        segments, f"key long, id {kind}, tie long, row int, at int, block int, text binary, places binary"
     )
 
     def judge(batches: Iterable[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -252,62 +267,59 @@ def mark_repeats(
                 places = np.frombuffer(raw, dtype="<i4").reshape(-1, 2)
                 words = text.split()
                 windows = len(words) - span + 1
-                every = (1 << windows) - 1
                 if text in seen:
-                    mask = every
+                    own = [(0, windows)]
                 else:
                     # The automaton is built when a second, different segment comes.
                     if automaton is None and seen:
                         automaton = SuffixAutomaton()
                         for earlier in seen:
                             automaton.add(earlier.split())
-                    mask = 0
+                    own = []
                     if automaton is not None:
-                        reach = automaton.statistics(words)[span - 1 :]
-                        mask = sum(1 << i for i, size in enumerate(reach) if size >= span)
+                        own = _stretches(automaton.statistics(words)[span - 1 :], span)
                         automaton.add(words)
                     seen[text] = None
-                masks = np.full(len(places), every, dtype=np.int64)
-                masks[0] = mask
-                if mask or len(places) > 1:
-                    out.append((block, np.column_stack([places, masks]).astype("<i8").tobytes()))
+                row, at = places[0].tolist()
+                marks = [(row, at + lo, at + hi) for lo, hi in own]
+                if len(places) > 1:  # the segment's further places in this block
+                    more = places[1:].astype("<i4")
+                    marks = np.concatenate([np.array(marks, dtype="<i4").reshape(-1, 3), np.column_stack([more, more[:, 1] + windows])])
+                if len(marks):
+                    out.append((block, np.asarray(marks, dtype="<i4").tobytes()))
             yield pd.DataFrame(out, columns=["block", "marks"])
 
-    judged = cut_out.repartition(parts, "key").sortWithinPartitions("key", "id", "row", "at").mapInPandas(judge, "block int, marks binary")
+    judged = cut_out.repartition(parts, "key").sortWithinPartitions("key", "id", "tie", "row", "at").mapInPandas(judge, "block int, marks binary")
 
     def remove(block: pd.DataFrame, marks: pd.DataFrame) -> pd.DataFrame:
         b = _ordered(block)
         by_row: dict[int, list[tuple[int, int]]] = {}
         if len(marks):
-            every = np.concatenate([np.frombuffer(x, dtype="<i8").reshape(-1, 3) for x in marks["marks"]])
-            for row, at, mask in every[every[:, 2] != 0].tolist():
-                by_row.setdefault(row, []).append((at, mask))
+            for row, lo, hi in np.frombuffer(b"".join(marks["marks"]), dtype="<i4").reshape(-1, 3).tolist():
+                by_row.setdefault(row, []).append((lo, hi))
         n_words, n_removed, kept_text = [], [], []
         for row, text in enumerate(b["text"]):
             words = [w.decode("utf-8", "surrogatepass") for w in _words(text)]
             n_words.append(len(words))
             if row in by_row:
                 change = np.zeros(len(words) + 1, dtype=np.int32)
-                for at, mask in by_row[row]:
-                    while mask:
-                        bit = mask & -mask
-                        start = at + bit.bit_length() - 1
-                        change[start] += 1
-                        change[start + span] -= 1
-                        mask ^= bit
+                for lo, hi in by_row[row]:  # each stretch of windows covers its words as one
+                    change[lo] += 1
+                    change[hi + span - 1] -= 1
                 gone = np.cumsum(change[:-1]) > 0
                 n_removed.append(int(gone.sum()))
                 words = [w for w, g in zip(words, gone.tolist(), strict=True) if not g]
             else:
                 n_removed.append(0)
             kept_text.append(" ".join(words))
-        b = b.drop(columns="block")
+        b = b.drop(columns=["block", "tie"])
         return b.assign(n_words=n_words, n_removed=n_removed, kept_text=kept_text)
 
     columns = ", ".join(f"x{k} {t}" for k, t in enumerate(travels))
     out = laid.groupBy("block").cogroup(judged.repartition(parts, "block").groupBy("block")).applyInPandas(
-        remove, f"id {kind}, text string, {columns}{', ' * bool(columns)}n_words long, n_removed long, kept_text string"
+        remove, f"id {kind}, none boolean, text string, {columns}{', ' * bool(columns)}n_words long, n_removed long, kept_text string"
     )
+    out = out.withColumn("id", F.when(~F.col("none"), F.col("id")).cast(given)).drop("none")
     return out.withColumns({f"x{k}": F.col(f"x{k}").cast(t) for k, t in enumerate(kinds)}).withColumnRenamed("id", id_col)
 
 

@@ -1,11 +1,18 @@
 """Toxicity by a weighted finite-state pattern grammar over clauses.
 
-A text is read as a string of word classes: insult (a weighted stem lexicon), threat, target, negation,
-reported speech, other, and clause end.  Small transducers each follow one matter: whether a
-target stands in the clause, how far a negation still reaches, whether speech is reported.  They run as one
-composed machine whose states are made when first met.  Insults and threats are held until the
-clause ends and leave as matches marked with what the machine saw; the score is a logistic function of the
-matches' weights by mark, so that what counts is the matched clause and not the word alone.
+A text is read as a string of word classes: insult (a weighted stem lexicon), intensity, threat, volition, target, negation,
+reported speech, other.  Five transducers follow one matter each and give marks:
+
+* insult: plain, or heightened by an intensity word shortly before, or one of several in the clause;
+* threat: a threatening word, alone or after a word of volition;
+* target: whether the clause names one;
+* negation: how far the last negation still reaches;
+* reported speech: whether the clause reports it.
+
+They run as one composed machine, whose states are made when first met.  An insult or threat leaves a match
+with what the machine saw so far; the clause's end adds what holds for the whole clause.  The score is a logistic function of
+the clauses' weights by kind and marks, each held equally close to zero, so that what counts is the matched
+clause and not the word alone.
 
 The lexicon is learned: stems and words that tell toxic training rows from others, taken
 one by one for the toxic rows that no earlier entry explains.  Training sees a bounded sample of labelled
@@ -24,10 +31,13 @@ from collections.abc import Iterable, Iterator
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from netknn.llm.caches import claim
+from netknn.llm.carry import travelling
+from netknn.llm.sampling import by_label
+from netknn.plans.session import bound_batches
 
 SAMPLE = 3000  # rows of either label that are learned from
 STEMS = range(3, 9)  # lengths of stems
@@ -40,23 +50,46 @@ TARGET = "you your yours he she they them him her people du dich dir ihr sie tú
 NEGATION = "not never no isn't aren't don't won't nicht kein keine nie nunca jamás ni pas jamais aucun".split()
 REPORTED = "said says wrote writes called quoted claims sagte schrieb nannte dijo escribió llamó dit écrit appelle".split()
 
-OTHER, INSULT, THREATEN, TARGETED, NEGATED, REPORT = range(6)
+VOLITION = "will i'll we'll gonna going must should werde werden will muss voy vamos quiero vais allons dois".split()
+INTENSITY = "such so total complete fucking stupid absolute utter so völlig total tan muy total si très complètement".split()
+
+OTHER, INSULT, THREATEN, TARGETED, NEGATED, REPORT, WILL, STRONG = range(8)
 _CORE = re.compile(r"[^\W\d_]+(?:'[^\W\d_]+)?")
 
+# Each transducer maps (state, symbol) to (next state, what it writes); state 0 is that of a clause's start.
+Step = tuple[int, int]
+PLAIN, HEIGHTENED = 1, 2
+
+
+def insult_step(state: int, symbol: int) -> Step:
+    """State: words that an intensity still covers, or -1 after an insult.  Writes how an insult stands."""
+    if symbol == INSULT:
+        return -1, PLAIN if state == 0 else HEIGHTENED
+    if symbol == STRONG:
+        return REACH + 1, 0
+    return (state if state < 0 else max(0, state - 1)), 0
+
+
+def threat_step(state: int, symbol: int) -> Step:
+    """State 1 after a word of volition.  Writes how a threat stands."""
+    if symbol == THREATEN:
+        return state, PLAIN if state == 0 else HEIGHTENED
+    return (1 if symbol == WILL else state), 0
+
 
-def target_step(state: int, symbol: int) -> int:
+def target_step(state: int, symbol: int) -> Step:
     """1 from the first target of the clause on."""
-    return 1 if symbol == TARGETED else state
+    return (1, 0) if symbol == TARGETED else (state, 0)
 
 
-def negation_step(state: int, symbol: int) -> int:
-    """Words that the last negation still covers."""
-    return REACH + 1 if symbol == NEGATED else max(0, state - 1)
+def negation_step(state: int, symbol: int) -> Step:
+    """Words that the last negation still covers; writes whether one covers this word."""
+    return (REACH + 1 if symbol == NEGATED else max(0, state - 1)), int(state > 0)
 
 
-def report_step(state: int, symbol: int) -> int:
+def report_step(state: int, symbol: int) -> Step:
     """1 from the first verb of speech in the clause on."""
-    return 1 if symbol == REPORT else state
+    return (1, 0) if symbol == REPORT else (state, 0)
 
 
 class Composition:
@@ -66,21 +99,23 @@ class Composition:
         self.steps = steps
         self.states: list[tuple[int, ...]] = [(0,) * len(steps)]
         self.numbers = {self.states[0]: 0}
-        self.arcs: dict[tuple[int, int], int] = {}
+        self.arcs: dict[tuple[int, int], tuple[int, tuple[int, ...]]] = {}
 
-    def go(self, state: int, symbol: int) -> int:
-        to = self.arcs.get((state, symbol))
-        if to is None:
-            product = tuple(f(s, symbol) for f, s in zip(self.steps, self.states[state], strict=True))
-            if product not in self.numbers:
-                self.numbers[product] = len(self.states)
-                self.states.append(product)
-            to = self.arcs[state, symbol] = self.numbers[product]
-        return to
+    def go(self, state: int, symbol: int) -> tuple[int, tuple[int, ...]]:
+        """The next product state, and what each transducer writes."""
+        arc = self.arcs.get((state, symbol))
+        if arc is None:
+            to, written = zip(*(f(s, symbol) for f, s in zip(self.steps, self.states[state], strict=True)), strict=True)
+            if to not in self.numbers:
+                self.numbers[to] = len(self.states)
+                self.states.append(to)
+            arc = self.arcs[state, symbol] = (self.numbers[to], written)
+        return arc
 
 
 MARKS = 8  # targeted, negated and reported, each or not
-FEATURES = 2 * MARKS
+KINDS = 4  # insult, heightened insult, threat, willed threat
+FEATURES = KINDS * MARKS
 
 
 class Grammar:
@@ -88,8 +123,9 @@ class Grammar:
 
     def __init__(self, lexicon: dict[str, float]):
         self.lexicon = lexicon
-        self.fixed = {w: c for c, ws in ((THREATEN, THREAT), (TARGETED, TARGET), (NEGATED, NEGATION), (REPORT, REPORTED)) for w in ws}
-        self.machine = Composition(target_step, negation_step, report_step)
+        classes = ((STRONG, INTENSITY), (WILL, VOLITION), (THREATEN, THREAT), (TARGETED, TARGET), (NEGATED, NEGATION), (REPORT, REPORTED))
+        self.fixed = {w: c for c, ws in classes for w in ws}
+        self.machine = Composition(insult_step, threat_step, target_step, negation_step, report_step)
         self._known: dict[str, tuple | None] = {}
 
     def stem_weight(self, word: str) -> float:
@@ -111,7 +147,7 @@ class Grammar:
         return (out, ends) if out or ends else None
 
     def matches(self, text: str | None) -> np.ndarray:
-        """Sum of weights by kind of match (insult, threat) and marks."""
+        """Sum over matched clauses of their weights, by kind of match and marks."""
         total = np.zeros(FEATURES)
         if not text:
             return total
@@ -122,30 +158,36 @@ class Grammar:
             try:
                 seen = known[chunk]
             except KeyError:
-                if len(known) >= 300_000:
+                if len(known) >= 200_000:
                     known.clear()
-                seen = known[chunk] = self.read(chunk)
+                seen = self.read(chunk)
+                if len(chunk) <= 40:  # what is kept is bounded in bytes too
+                    known[chunk] = seen
             if seen is None:
                 continue
             if seen[0]:
                 for _ in range(min(at - last - 1, REACH + 1)):
-                    state = machine.go(state, OTHER)
+                    state, _ = machine.go(state, OTHER)
                 for symbol, weight in seen[0]:
-                    if symbol in (INSULT, THREATEN):
-                        held.append((symbol, weight, machine.states[state]))
-                    state = machine.go(state, symbol)
+                    state, written = machine.go(state, symbol)
+                    if written[0] or written[1]:
+                        held.append((written, weight))
                 last = at
             if seen[1]:
-                self._leave(total, held, machine.states[state])
+                if held:
+                    self._leave(total, held, machine.states[state])
                 state, last, held = 0, at, []
-        self._leave(total, held, machine.states[state])
+        if held:
+            self._leave(total, held, machine.states[state])
         return total
 
     @staticmethod
     def _leave(total: np.ndarray, held: list, end: tuple[int, ...]) -> None:
-        for symbol, weight, (_, negated, reported) in held:
-            mark = (end[0] > 0) + 2 * (negated > 0) + 4 * (reported > 0)
-            total[(symbol == THREATEN) * MARKS + mark] += weight
+        """Add a clause's matches, each with the clause's marks."""
+        whole = (end[2] > 0) + 4 * (end[4] > 0)
+        for (insult, threat, _, negated, _), weight in held:
+            kind = insult - PLAIN if insult else 2 + threat - PLAIN
+            total[kind * MARKS + whole + 2 * negated] += weight
 
 
 class Model:
@@ -156,9 +198,9 @@ class Model:
 
     @staticmethod
     def inputs(totals: np.ndarray) -> np.ndarray:
-        """A column of ones, all insults together, whether there are any, and each kind and mark by itself."""
-        insults = totals[:, :MARKS].sum(axis=1)
-        return np.column_stack([np.ones(len(totals)), np.log1p(insults), insults > 0, np.log1p(totals)])
+        """A column of ones; for insults and threats the weight of all clauses and whether there are any; each kind and mark by itself."""
+        insults, threats = totals[:, : 2 * MARKS].sum(axis=1), totals[:, 2 * MARKS :].sum(axis=1)
+        return np.column_stack([np.ones(len(totals)), np.log1p(insults), insults > 0, np.log1p(threats), np.log1p(totals)])
 
     def score(self, texts: Iterable[str | None]) -> np.ndarray:
         claim("toxicity")
@@ -243,8 +285,8 @@ def _often_beside(toxic: list[str], chosen: dict[str, float], candidates: dict[s
 
 
 def _logistic(x: np.ndarray, y: np.ndarray, importance: np.ndarray) -> np.ndarray:
-    """Weighted ridge-penalised logistic regression by Newton steps; single marks are held closer to zero."""
-    ridge = np.array([1e-3, 0.1, 0.1, *[5.0] * FEATURES])
+    """Weighted logistic regression by Newton steps; all weights but the constant are held equally close to zero."""
+    ridge = np.array([1e-3, *[0.3] * (x.shape[1] - 1)])
     w = np.zeros(x.shape[1])
     for _ in range(50):
         p = 1 / (1 + np.exp(-np.clip(x @ w, -30, 30)))
@@ -268,8 +310,7 @@ def fit(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id", text_col:
     counts = {r["y"]: r["count"] for r in present.groupBy("y").count().collect()}
     if len(counts) < 2:
         return None
-    by_hash = Window.partitionBy("y").orderBy(F.xxhash64("id"), "id")
-    ids = present.distinct().withColumn("k", F.row_number().over(by_hash)).where(F.col("k") <= sample).select("id", "y")
+    ids = by_label(present, sample).select("id", "y")
     chosen = F.broadcast(docs.sparkSession.createDataFrame(ids.collect(), ids.schema))
     source = docs.select(F.col(id_col).alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
     taken = source.join(chosen, "id").select("text", "y").collect()
@@ -292,7 +333,8 @@ def held_out(doc_id):
 
 def score_documents(docs: DataFrame, model: Model | None, *, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(doc_id, score) for each row; the model, a few hundred stems and weights, travels with the tasks."""
-    kind = docs.schema[id_col].dataType.simpleString()
+    bound_batches(docs.sparkSession)
+    doc, way, kind = travelling(docs, id_col)
     parts = (model.grammar.lexicon, model.weights) if model else None
     shared = docs.sparkSession.sparkContext.broadcast(parts)
 
@@ -301,8 +343,8 @@ def score_documents(docs: DataFrame, model: Model | None, *, id_col: str = "doc_
         for batch in batches:
             yield pd.DataFrame({"id": batch["id"], "score": mine.score(batch["text"]) if mine else 0.0})
 
-    source = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"))
-    return source.mapInPandas(run, f"id {kind}, score double").withColumnRenamed("id", id_col)
+    out = docs.select(doc.alias("id"), F.col(text_col).alias("text")).mapInPandas(run, f"id {way}, score double")
+    return out.select(out["id"].cast(kind).alias(id_col), "score")
 
 
 def judge(docs: DataFrame, labels: DataFrame, *, threshold: float = THRESHOLD, id_col: str = "doc_id") -> DataFrame:
@@ -314,6 +356,7 @@ def judge(docs: DataFrame, labels: DataFrame, *, threshold: float = THRESHOLD, i
 
 def reject_toxic(docs: DataFrame, labels: DataFrame, *, threshold: float = THRESHOLD, id_col: str = "doc_id") -> DataFrame:
     """The rows of ``docs`` that score below the threshold; columns as they were.  Scoring runs beside the row, without a join."""
+    bound_batches(docs.sparkSession)
     model = fit(docs, labels, id_col=id_col)
     parts = (model.grammar.lexicon, model.weights) if model else None
     shared = docs.sparkSession.sparkContext.broadcast(parts)

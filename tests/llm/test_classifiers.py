@@ -4,7 +4,7 @@ import zlib
 import numpy as np
 from pyspark.sql import functions as F
 
-from netknn.llm import language_id, toxicity
+from netknn.llm import language_id, sampling, toxicity
 
 
 def auc(score, truth):
@@ -51,8 +51,11 @@ def test_toxicity_held_out(spark):
 
 def test_marks_of_matches():
     grammar = toxicity.Grammar({"idiot$": 2.0, "lowei": 3.0})
+    m = toxicity.MARKS
+
     def marks(text):
         return {int(k): v for k, v in enumerate(grammar.matches(text)) if v}
+
     assert marks("an idiot here") == {0: 2.0}
     assert marks("you are an idiot") == {1: 2.0}
     assert marks("an idiot, you") == {1: 2.0}
@@ -60,10 +63,36 @@ def test_marks_of_matches():
     assert marks("not an idiot") == {2: 2.0}
     assert marks("not one two three four idiot") == {0: 2.0}
     assert marks("she said idiot") == {5: 2.0}
-    assert marks("loweisch kill") == {0: 3.0, toxicity.MARKS: 1.0}
+    assert marks("such an idiot") == {m: 2.0}
+    assert marks("loweisch idiot") == {0: 3.0, m: 2.0}  # the second of a clause
+    assert marks("loweisch kill") == {0: 3.0, 2 * m: 1.0}
+    assert marks("we will kill you") == {3 * m + 1: 1.0}
+    assert marks("we will not kill you") == {3 * m + 3: 1.0}
     assert marks("idiots") == {} and marks(None) == {} and marks(" \n") == {}
 
 
+def test_each_mark_can_decide():
+    """The same insult counts where the clause has a target and not where it is reported, if the labels say so."""
+    grammar = toxicity.Grammar({"idiot$": 2.0})
+    texts = ["you are an idiot", "it was said idiot"] * 40
+    x = toxicity.Model.inputs(np.array([grammar.matches(t) for t in texts]))
+    y = np.array([1.0, 0.0] * 40)
+    model = toxicity.Model({"idiot$": 2.0}, toxicity._logistic(x, y, np.ones(len(y))))
+    score = model.score(["you idiot", "one said you idiot", "the idiot says"])
+    assert score[0] > 0.8 and score[2] < 0.3
+
+
+def test_sample_has_no_window_over_a_whole_label(spark):
+    rows = [(i, int(i % 50 == 0)) for i in range(20000)]
+    found = sampling.by_label(spark.createDataFrame(rows, "id long, y int"), 300).collect()
+    count = {y: sum(r["y"] == y for r in found) for y in (0, 1)}
+    assert count == {0: 300, 1: 300} and len({r["id"] for r in found}) == 600
+    assert sorted(r["k"] for r in found if r["y"]) == list(range(1, 301))
+    # Ids in order of their hash, as a plain sort has them.
+    hashed = spark.createDataFrame(rows, "id long, y int").where("y = 1").selectExpr("id", "pmod(xxhash64(id), 1L << 40) AS u").orderBy("u", "id").limit(300)
+    assert {r["id"] for r in hashed.collect()} == {r["id"] for r in found if r["y"]}
+
+
 def test_language_held_out(spark):
     rows, _ = corpus(1500, seed=4)
     bad = [(9000, None, "aa", "x"), (9001, "", "aa", "x"), (9002, "12 .. 3", "aa", "x"), (9003, "thinger " * 30000, None, "x"), (0, rows[0][1], rows[0][2], "x")]

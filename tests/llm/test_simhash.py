@@ -4,6 +4,7 @@ import xxhash
 from pyspark.sql import types as T
 
 from netknn.llm import simhash
+from netknn.llm.bktree import Forest
 
 SCHEMA = T.StructType([T.StructField("doc_id", T.LongType()), T.StructField("text", T.StringType()), T.StructField("fp", T.StringType())])
 
@@ -67,13 +68,13 @@ def test_large_shards_are_dealt_into_trees(spark):
         values.add(v)
     values |= {rnd.getrandbits(64) for _ in range(300)}
     signed = [(v - (1 << 64) if v >> 63 else v,) for v in values]
-    links = simhash.link_forest(spark.createDataFrame(signed, "fp long"), tree_limit=20).collect()
-    forest = simhash._Forest()
+    links = simhash.link_forest(spark.createDataFrame(signed, "fp long"), tree_limit=20, broadcast_limit=150).collect()
+    forest = Forest()
     mask = (1 << 64) - 1
     for r in links:
         assert ((r["a"] & mask) ^ (r["b"] & mask)).bit_count() <= 3
         forest.join(r["a"] & mask, r["b"] & mask)
-    want = simhash._Forest()
+    want = Forest()
     ordered = sorted(values)
     for i, a in enumerate(ordered):
         for b in ordered[i + 1 :]:
