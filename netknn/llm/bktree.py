@@ -73,33 +73,81 @@ class Forest:
         return True
 
 
-def stream_by_trees(rows: DataFrame, shard: list[str], name: str, *, radius: int, group: str) -> DataFrame:
-    """(a, b): names of ``rows`` of one shard and different groups whose fingerprints ``fp`` lie within ``radius``.
+class _Shard:
+    """A tree of sketched rows: (name, group, size, fingerprint, odd sketch as one whole number)."""
 
-    ``trees`` says into how many trees a shard is dealt.  A task first hangs its tree's own rows, then the shard's rows stream by,
-    so that it holds one tree at a time, whatever the shard's size.
+    def __init__(self, radius: int, share: float, nearest: bool):
+        self.radius, self.share, self.nearest = radius, share, nearest
+        self.tree, self.at = BKTree(), {}
+
+    def add(self, row: tuple) -> None:
+        self.tree.add(row[3])
+        self.at.setdefault(row[3], []).append(row)
+
+    def near(self, row: tuple) -> list[tuple[int, int]]:
+        """Pairs with rows of other groups and smaller names whose fingerprints and sketches are near enough; the nearest alone, if so asked."""
+        name, group, size, fp, odd = row
+        out, least = [], None
+        for found in self.tree.within(fp, self.radius):
+            for other, theirs, n, _, sketch in self.at[found]:
+                if theirs != group and other < name and (apart := (odd ^ sketch).bit_count()) <= self.share * (size + n):
+                    if not self.nearest:
+                        out.append((other, name))
+                    elif least is None or (apart, other) < least:
+                        least = (apart, other)
+        return out if least is None else [(least[1], name)]
+
+
+def _rows(batch: pd.DataFrame) -> Iterator[tuple[int, tuple]]:
+    fps = batch["fp"].to_numpy(np.int64).view(np.uint64).tolist()
+    odd = [int.from_bytes(x, "little") for x in batch["parity"]]
+    return zip(batch["h"].tolist(), zip(batch["node"].tolist(), batch["g"].tolist(), batch["n"].tolist(), fps, odd))
+
+
+def _pairs(found: list[tuple[int, int]]) -> pd.DataFrame:
+    return pd.DataFrame(np.array(found, dtype=np.int64).reshape(-1, 2), columns=["a", "b"])
+
+
+def near_in_shards(rows: DataFrame, *, radius: int, share: float, nearest: bool = False, tree_limit: int = 2048, broadcast_limit: int = 1 << 16) -> DataFrame:
+    """(a, b): nodes of one shard and different groups whose fingerprints lie within ``radius`` and sketches within ``share`` of both sizes.
+
+    ``rows(h, node, g, n, fp, parity, size)``: ``size`` is the number of rows of shard ``h``.  A shard of up to ``tree_limit`` rows streams by its
+    own growing tree in one task.  The trees of larger shards are broadcast, some ``broadcast_limit`` rows at a time, and their rows stream
+    by them where they lie.  ``nearest``: only the pair of each row with its nearest earlier one (of each slice), so that a group
+    of n alike rows leaves n pairs and not their square.
     """
     parts = int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    own = F.pmod(F.xxhash64(name), F.col("trees")).cast("int")
-    home = rows.select(*shard, F.col(name).alias("name"), F.col(group).alias("g"), "fp", own.alias("tree"), F.lit(0).alias("probe"))
-    probe = rows.select(*shard, F.col(name).alias("name"), F.col(group).alias("g"), "fp", F.explode(F.sequence(F.lit(0), F.col("trees") - 1)).alias("tree"), F.lit(1).alias("probe"))
 
-    def run(batches: Iterable[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        key, tree, at = None, BKTree(), {}
+    def grow(batches: Iterable[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        key, shard = None, None
         for batch in batches:
             out: list[tuple[int, int]] = []
-            keys = zip(*(batch[c].tolist() for c in (*shard, "tree")))
-            for k, this, g, fp, probes in zip(keys, batch["name"].tolist(), batch["g"].tolist(), batch["fp"].tolist(), batch["probe"].tolist()):
-                if k != key:
-                    key, tree, at = k, BKTree(), {}
-                fp &= LOW
-                if not probes:
-                    tree.add(fp)
-                    at.setdefault(fp, []).append((this, g))
-                else:
-                    for q in tree.within(fp, radius):
-                        out += [(this, other) for other, theirs in at[q] if theirs != g and other < this]
-            yield pd.DataFrame(np.array(out, dtype=np.int64).reshape(-1, 2), columns=["a", "b"])
-
-    dealt = home.unionAll(probe).repartition(parts, *shard, "tree").sortWithinPartitions(*shard, "tree", "probe")
-    return dealt.mapInPandas(run, "a long, b long")
+            for h, row in _rows(batch):
+                if h != key:
+                    key, shard = h, _Shard(radius, share, nearest)
+                out += shard.near(row)
+                shard.add(row)
+            yield _pairs(out)
+
+    columns = ["h", "node", "g", "n", "fp", "parity"]
+    small = rows.where(F.col("size") <= tree_limit).select(*columns)
+    # By a hash of h: a plain repartition by h would be dropped where a join has dealt by h already, whose partitions may change at run time.
+    found = small.repartition(parts, F.xxhash64("h")).sortWithinPartitions("h", "node").mapInPandas(grow, "a long, b long")
+    large = rows.where(F.col("size") > tree_limit).select(*columns)
+    slices = -(-large.count() // broadcast_limit)
+    for k in range(slices):
+        mine = large.where(F.pmod(F.xxhash64("node"), F.lit(slices)) == k).toPandas()
+        shared = rows.sparkSession.sparkContext.broadcast(mine)
+        found = found.unionAll(large.mapInPandas(_against(shared, radius, share, nearest), "a long, b long"))
+    return found
+
+
+def _against(shared, radius: int, share: float, nearest: bool):
+    def run(batches: Iterable[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        shards: dict[int, _Shard] = {}
+        for h, row in _rows(shared.value):
+            shards.setdefault(h, _Shard(radius, share, nearest)).add(row)
+        for batch in batches:
+            yield _pairs([pair for h, row in _rows(batch) if h in shards for pair in shards[h].near(row)])
+
+    return run

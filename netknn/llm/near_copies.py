@@ -6,15 +6,14 @@ at such a shingle are candidates: each shingle is a shard.  No pair is lost to t
 fingerprint as shards lose pairs or grow with the square, as at similarity 0.8 some ten of 64 bits differ.
 Shingles found often in a sample of the documents come last in the order; the sample only steers where pairs meet.
 
-A shard's first document is the root of its tree and is compared with all others of the shard.  What these links
-don't bring into one group goes on: a shard's fingerprints of several groups hang in BK-trees of bounded size, by which every
-fingerprint of the shard streams, following only edges within ``RADIUS``.  At similarity 0.8 a bit differs with a chance of 0.15, so that
-more than ``RADIUS`` of 64 do about once in a million pairs, most of which other links of the group make good.
+A shard's fingerprints hang in BK-trees of bounded size, by which every
+fingerprint of the shard streams, following only edges within ``RADIUS``.  At first each leaves one pair, that with its nearest
+predecessor, so that a group of n alike texts costs n comparisons and not their square; then all pairs go on that still lie in different groups.  At similarity 0.8 a bit differs with a chance of 0.15, so that
+more than ``RADIUS`` of 64 do about once in 10^8 pairs, most of which other links of the group make good.
 
-Blocks of documents send each bucket of shingles what they hold once, with their least document, and get back the roots of
-shared ones, so a shingle that a third of all documents have costs a row a block.  A candidate goes on if the parities of both
-sets in ``BITS`` buckets allow it: no more parities can differ than shingles.  What is left is compared by the shingles
-themselves, not by hashes.
+Blocks of documents send each bucket of shingles what they hold once and get back the shared ones, so a shingle that a third of all documents have costs a row a block.  A candidate leaves its tree only if the parities
+of both sets in ``BITS`` buckets allow it, as no more parities can differ than shingles: a large group of texts that are
+alike, but not enough, gives few rows.  What is left is compared by the shingles themselves, not by hashes.
 
 Defined results: words as for the fingerprint; a text of fewer words than a shingle is one shingle; null and empty
 texts are copies of each other.
@@ -31,15 +30,15 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from netknn.llm.bktree import stream_by_trees
+from netknn.llm.bktree import near_in_shards
 from netknn.llm.caches import claim
 from netknn.operators.components import components
 from netknn.plans.session import bound_batches, cut
 
 SAMPLE, COMMON, EPS = 5000, 200_000, 1e-9
-BITS = 1024
-RADIUS = 24  # bits of two fingerprints that may differ
-BLOCK_TEXTS, TREE = 4096, 2048
+BITS = 512
+RADIUS = 28  # bits of two fingerprints that may differ
+BLOCK_TEXTS = 4096
 #: As many wanted texts may be named to every worker; more are joined by shuffles.
 WANTED = 200_000
 
@@ -67,6 +66,11 @@ def alike(a: set[bytes], b: set[bytes], similarity: float) -> bool:
     return both >= similarity * (len(a) + len(b) - both) - EPS
 
 
+def share_apart(similarity: float) -> float:
+    """The largest share of both sets' sizes together that can be in one set alone."""
+    return (1 - similarity) / (1 + similarity)
+
+
 def _hashes(text: str | None, size: int, seed: int) -> np.ndarray:
     hashed = xxhash.xxh64_intdigest
     found = shingles(text, size)
@@ -107,20 +111,20 @@ def _prefixes(docs: DataFrame, size: int, similarity: float, seed: int) -> DataF
                     ones += np.unpackbits(found[lo : lo + (1 << 14)].view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
                 fp = int(np.packbits(2 * ones > n, bitorder="little").view("<i8")[0]) if n else 0
                 odd = np.bincount((found % BITS).astype(np.int64), minlength=BITS) & 1
-                parity = np.packbits(odd.astype(np.uint8)).view(np.int64)
+                parity = np.packbits(odd.astype(np.uint8))
                 if n and len(values):
                     at = np.minimum(np.searchsorted(values, found), len(values) - 1)
                     found = found[np.lexsort((found, np.where(values[at] == found, counts[at], 0)))]
                 # Texts without words meet each other at one made-up hash.
                 prefix = found[: n - ceil(similarity * n - EPS) + 1] if n else np.zeros(1, dtype="<u8")
-                out.append((key, n, prefix.tobytes(), fp, parity))
+                out.append((key, n, prefix.tobytes(), fp, parity.tobytes()))
             yield pd.DataFrame(out, columns=["key", "n", "prefix", "fp", "parity"])
 
-    return docs.mapInPandas(run, "key binary, n int, prefix binary, fp long, parity array<long>")
+    return docs.mapInPandas(run, "key binary, n int, prefix binary, fp long, parity binary")
 
 
 def _shards(first: DataFrame) -> DataFrame:
-    """(h, node, root) for every shingle that several texts have among their first: each of these and the least of them."""
+    """(h, node, size) for every shingle that ``size`` texts, two or more, have among their first, and each of these."""
     parts = int(first.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     blocks = max(parts, -(-first.count() // BLOCK_TEXTS))
     buckets = max(parts, blocks // 16)
@@ -136,10 +140,8 @@ def _shards(first: DataFrame) -> DataFrame:
         return h[order], node[order]
 
     def send(block: pd.DataFrame) -> pd.DataFrame:
-        h, node = flat(block)
-        start = np.flatnonzero(np.r_[True, h[1:] != h[:-1]])
-        several = np.diff(np.r_[start, len(h)]) > 1
-        h, node = h[start], node[start]
+        h, _ = flat(block)
+        h, counts = np.unique(h, return_counts=True)
         bucket = (h >> np.uint64(40)).astype(np.int64) % buckets
         order = np.argsort(bucket, kind="stable")
         ends = np.searchsorted(bucket[order], np.arange(buckets + 1))
@@ -147,41 +149,38 @@ def _shards(first: DataFrame) -> DataFrame:
         rows = []
         for k in np.flatnonzero(np.diff(ends)).tolist():
             at = order[ends[k] : ends[k + 1]]
-            rows.append((k, number, h[at].tobytes(), (2 * node[at] + several[at]).tobytes()))
-        return pd.DataFrame(rows, columns=["bucket", "block", "h", "node"])
+            rows.append((k, number, h[at].tobytes(), counts[at].astype("<i4").tobytes()))
+        return pd.DataFrame(rows, columns=["bucket", "block", "h", "counts"])
 
     def meet(bucket: pd.DataFrame) -> pd.DataFrame:
         hashes = [np.frombuffer(x, dtype="<u8") for x in bucket["h"]]
-        h = np.concatenate(hashes)
-        node = np.concatenate([np.frombuffer(x, dtype=np.int64) for x in bucket["node"]])
-        order = np.lexsort((node, h))
-        h, node = h[order], node[order]
-        start = np.flatnonzero(np.r_[True, h[1:] != h[:-1]])
-        shared = (np.diff(np.r_[start, len(h)]) > 1) | np.logical_or.reduceat((node & 1).astype(bool), start)
-        h, root = h[start][shared], node[start][shared] >> 1
-        rows = []
+        counts = np.concatenate([np.frombuffer(x, dtype="<i4") for x in bucket["counts"]])
+        h, which = np.unique(np.concatenate(hashes), return_inverse=True)
+        size = np.bincount(which, weights=counts).astype(np.int64)
+        rows, at = [], 0
         for block, mine in zip(bucket["block"], hashes, strict=True):
-            at = np.minimum(np.searchsorted(h, mine), max(len(h) - 1, 0))
-            some = h[at] == mine if len(h) else np.zeros(len(mine), dtype=bool)
+            here = size[which[at : at + len(mine)]]
+            at += len(mine)
+            some = here > 1
             if some.any():
-                rows.append((block, mine[some].tobytes(), root[at[some]].tobytes()))
-        return pd.DataFrame(rows, columns=["block", "h", "root"])
+                rows.append((block, mine[some].tobytes(), here[some].tobytes()))
+        return pd.DataFrame(rows, columns=["block", "h", "size"])
 
     def settle(block: pd.DataFrame, back: pd.DataFrame) -> pd.DataFrame:
         if not len(block) or not len(back):
-            return pd.DataFrame({"h": pd.array([], dtype="int64"), "node": pd.array([], dtype="int64"), "root": pd.array([], dtype="int64")})
+            return pd.DataFrame({c: pd.array([], dtype="int64") for c in ("h", "node", "size")})
         known = np.concatenate([np.frombuffer(x, dtype="<u8") for x in back["h"]])
-        root = np.concatenate([np.frombuffer(x, dtype=np.int64) for x in back["root"]])
+        size = np.concatenate([np.frombuffer(x, dtype=np.int64) for x in back["size"]])
         order = np.argsort(known)
-        known, root = known[order], root[order]
+        known, size = known[order], size[order]
         h, node = flat(block)
         at = np.minimum(np.searchsorted(known, h), len(known) - 1)
         some = known[at] == h
-        return pd.DataFrame({"h": h[some].view(np.int64), "node": node[some], "root": root[at[some]]})
+        return pd.DataFrame({"h": h[some].view(np.int64), "node": node[some], "size": size[at[some]]})
 
-    sent = laid.groupBy("block").applyInPandas(send, "bucket int, block int, h binary, node binary")
-    back = sent.repartition(parts, "bucket").groupBy("bucket").applyInPandas(meet, "block int, h binary, root binary")
-    return laid.groupBy("block").cogroup(back.repartition(parts, "block").groupBy("block")).applyInPandas(settle, "h long, node long, root long")
+    sent = laid.groupBy("block").applyInPandas(send, "bucket int, block int, h binary, counts binary")
+    back = sent.repartition(parts, "bucket").groupBy("bucket").applyInPandas(meet, "block int, h binary, size binary")
+    return laid.groupBy("block").cogroup(back.repartition(parts, "block").groupBy("block")).applyInPandas(settle, "h long, node long, size long")
 
 
 def _verified(pairs: DataFrame, docs: DataFrame, first: DataFrame, size: int, similarity: float) -> DataFrame:
@@ -200,8 +199,11 @@ def _verified(pairs: DataFrame, docs: DataFrame, first: DataFrame, size: int, si
             yield pd.DataFrame(out, columns=["a", "b"])
 
     p, q = (first.select(F.col("node").alias(c), F.col("n").alias(f"n{c}"), F.col("parity").alias(f"p{c}")) for c in "ab")
-    differ = sum((F.bit_count(F.col("pa")[i].bitwiseXOR(F.col("pb")[i])) for i in range(BITS // 64)), F.lit(0))
-    most = (F.col("na") + F.col("nb")) * ((1 - similarity) / (1 + similarity)) + EPS
+    def word(c: str, i: int) -> Column:
+        return F.conv(F.hex(F.substring(c, 8 * i + 1, 8)), 16, -10).cast("long")
+
+    differ = sum((F.bit_count(word("pa", i).bitwiseXOR(word("pb", i))) for i in range(BITS // 64)), F.lit(0))
+    most = (F.col("na") + F.col("nb")) * share_apart(similarity) + EPS
     near_in_size = F.least("na", "nb") >= F.greatest("na", "nb") * similarity - EPS
     pairs = cut(pairs.join(p, "a").join(q, "b").where(near_in_size & (differ <= most)).select("a", "b"))
     nodes = pairs.select(F.col("a").alias("node")).unionAll(pairs.select(F.col("b").alias("node"))).distinct()
@@ -218,15 +220,15 @@ def copy_groups(docs: DataFrame, *, shingle: int = 5, similarity: float = 0.8, s
     docs = docs.select(text_key(text_col).alias("key"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
     first = _prefixes(docs, shingle, similarity, seed).groupBy("key").agg(*[F.first(c).alias(c) for c in ("n", "prefix", "fp", "parity")])
     first = cut(first.withColumn("node", F.monotonically_increasing_id()))  # numbers stay as they are once written
+    sketch = first.select("node", "n", "fp", "parity")
     met = cut(_shards(first))
-    tested = cut(met.where("node <> root").select(F.col("root").alias("a"), F.col("node").alias("b")).distinct())
+    limits = {"radius": RADIUS, "share": share_apart(similarity) + EPS}
+    tested = cut(near_in_shards(met.join(sketch, "node").withColumn("g", F.col("node")), nearest=True, **limits).distinct())
     links = _verified(tested, docs, first, shingle, similarity)
     groups = components(links).withColumnRenamed("node", "_node")
-    placed = met.join(groups, met["node"] == groups["_node"], "left").select("h", "node", F.coalesce("component", "node").alias("g"))
-    split = placed.groupBy("h").agg(F.min("g").alias("_least"), F.max("g").alias("_most"), F.count("*").alias("_rows")).where("_least <> _most")
-    rest = cut(placed.join(split, "h").join(first.select("node", "fp"), "node").select("h", "node", "g", "fp", F.ceil(F.col("_rows") / TREE).cast("int").alias("trees")))
-    near = stream_by_trees(rest, ["h"], "node", radius=RADIUS, group="g")
-    near = near.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+    placed = met.join(groups, met["node"] == groups["_node"], "left").withColumn("g", F.coalesce("component", "node"))
+    split = placed.groupBy("h").agg(F.min("g").alias("_least"), F.max("g").alias("_most")).where("_least <> _most")
+    near = cut(near_in_shards(placed.join(split, "h").join(sketch, "node"), **limits).distinct())
     more = _verified(near.join(tested, ["a", "b"], "left_anti"), docs, first, shingle, similarity)
     groups = components(links.unionAll(more)).withColumnRenamed("node", "_node")
     return first.join(groups, first["node"] == groups["_node"], "left").select("key", F.coalesce("component", "node").alias("component"))

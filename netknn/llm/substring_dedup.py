@@ -36,7 +36,7 @@ from pyspark.sql import types as T
 from netknn.llm.caches import claim, register
 from netknn.plans.session import bound_batches
 
-BLOCK_ROWS, BLOCK_BYTES = 4096, 24 << 20  # documents of one block, about, and their bytes
+BLOCK_ROWS, BLOCK_BYTES = 2048, 8 << 20  # documents of one block, about, and their bytes
 COMMON = 1000  # the segments of a minimiser seen so often are cut into windows
 _MIX = np.uint64(0x9E3779B97F4A7C15)
 
@@ -101,7 +101,7 @@ class SuffixAutomaton:
 
 class _Hashes(dict):
     def __missing__(self, word: bytes) -> int:
-        if len(self) >= 350_000:
+        if len(self) >= 250_000:
             self.clear()
         found = self[word] = xxhash.xxh64_intdigest(word, 7)
         return found
