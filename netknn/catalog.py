@@ -582,13 +582,80 @@ def knn_zoned_guarded(lab):
     return kn.knn(_zoned(lab, "edge"), lab.queries(), radius="guarded")
 
 
-@query()
+_HOT_KNN = f"""
+WITH {o.STREETS} {o._SPOT.format(name="p", keep="category,", source=o.POIS, place="id * 7919 + 13", off="((id * 31) % e.w)", m=3)} {o.CHECKINS} {o.ZONES.split("centre AS (")[0]}
+s AS (SELECT event_id, arg_min(node_id, (sqrt((ck.x - nodes.x) ** 2 + (ck.y - nodes.y) ** 2), node_id)) AS node_id FROM ck, nodes WHERE ts >= TIMESTAMP '2024-01-21' GROUP BY event_id),
+q AS (SELECT event_id AS id, block, abs(x - x1) + abs(y - y1) AS o1, abs(x - x2) + abs(y - y2) AS o2, x1, y1, x2, y2 FROM s JOIN spot USING (node_id)),
+{o.DISTANCE}
+SELECT query_id, CAST(rank AS INTEGER) AS rank, poi_id, dist FROM (
+  SELECT query_id, poi_id, dist, row_number() OVER (PARTITION BY query_id ORDER BY dist, poi_id) AS rank FROM d
+) WHERE rank <= 5"""
+
+
+@query(_HOT_KNN)
 def knn_hot_queries(lab):
     """Queries of the last ten days, asked where people are."""
     at = _late(lab).join(nw.node_positions(lab.network()), "node_id")
     return kn.knn(_zoned(lab, "halo"), at.select(F.col("event_id").alias("query_id"), "edge_id", "off", F.lit(5).alias("k")))
 
 
+def _hot_asked(lab):
+    at = _late(lab).join(nw.node_positions(lab.network()), "node_id")
+    return at.select(F.col("event_id").alias("query_id"), "edge_id", "off", F.lit(5).alias("k"))
+
+
+def _fitted(lab, ceiling: int, border: str):
+    """The zoned plan from check-ins on: mixture chosen on those before the last ten days, its zones, and the index with both strides."""
+
+    def make():
+        early = _checkins(lab).where("ts < timestamp'2024-01-21'")
+        model = lab.kept("fitted", ceiling, make=lambda: mx.choose_k(early, ceiling, tol=1e-5, max_iter=40).model)
+        hot = zn.zone_nodes(zn.centres(model, lab.network()), lab.network(), int(0.12 * max(_extent(lab))))
+        flags = zn.flag_gaps(lab.graph(), zn.hot_subgraph(hot, lab.network().edges))
+        return bc.build_zoned(lab.graph(), lab.pois(), flags, stride_hot=2, stride_cold=8, border=border, cap=CAP, propagation="capped")
+
+    return lab.kept("fitted_index", ceiling, border, make=make)
+
+
+@query(o.lattice_knn(5))
+def knn_fitted_zones(lab):
+    """Zones of the mixture fitted on earlier check-ins, at most ten clusters; uniform queries."""
+    return kn.knn(_fitted(lab, 10, "halo"), lab.queries(), radius="zone")
+
+
+@query(o.lattice_knn(5))
+def knn_fitted_zones_5(lab):
+    return kn.knn(_fitted(lab, 5, "halo"), lab.queries(), radius="zone")
+
+
+@query(o.lattice_knn(5))
+def knn_fitted_zones_20(lab):
+    return kn.knn(_fitted(lab, 20, "halo"), lab.queries(), radius="zone")
+
+
+@query(o.lattice_knn(5))
+def knn_fitted_guarded(lab):
+    return kn.knn(_fitted(lab, 10, "edge"), lab.queries(), radius="guarded")
+
+
+@query(_HOT_KNN)
+def knn_fitted_hot(lab):
+    """Queries of the last ten days, asked where people are, on zones fitted on the days before."""
+    return kn.knn(_fitted(lab, 10, "halo"), _hot_asked(lab), radius="zone")
+
+
+@query(_HOT_KNN)
+def knn_uniform_hot(lab):
+    return kn.knn(lab.index(), _hot_asked(lab))
+
+
+@query(o.lattice_knn(5))
+def knn_tiled_default(lab):
+    """The tiled build with the tiles that it chooses itself."""
+    index = bc.build_uniform(lab.graph(), lab.pois(), stride=STRIDE, cap=CAP, propagation="capped", strategy="tiled")
+    return kn.knn(index, lab.queries())
+
+
 @query("SELECT CAST(0 AS BIGINT) AS mismatches")
 def beacon_distances_sound(lab):
     return ms.sound_tuples(lab.index(), lab.pois()).select("mismatches")
@@ -774,8 +841,10 @@ def stream_knn(lab):
     return st.run_to_end(st.knn_stream(at.select("query_id", "edge_id", "off", F.lit(5).alias("k")), lab.index()), "stream_knn_sink")
 
 
-@query()
+@query(f"""{_CK} {o.MIX} z AS (SELECT 1) SELECT time_bucket(INTERVAL 1 DAY, ts) AS started, round(avg(ll), 6) AS mean_loglik, count(*) AS checkins
+FROM tot JOIN (SELECT event_id, ts FROM ck) USING (event_id) GROUP BY 1""")
 def stream_zone_drift(lab):
+    """How well each day's check-ins on the stream fit the fixed homes."""
     events = st.read_stream(lab.spark, lab.sf_dir, "events")
-    points = events.select("ts", (F.col("value")).alias("x"), (F.col("user_id") % 100).cast("double").alias("y"))
-    return st.run_to_end(st.zone_drift(points, _homes(lab), "1 day"), "stream_zone_drift_sink", "complete").select(F.col("window.start").alias("started"), "mean_loglik", "checkins")
+    points = fx.checkins(lab.spark, lab.sf_dir, *map(float, _extent(lab)), events=events)
+    return st.run_to_end(st.zone_drift(points, _homes(lab), "1 day"), "stream_zone_drift_sink", "complete").select(F.col("window.start").alias("started"), F.round("mean_loglik", 6).alias("mean_loglik"), "checkins")

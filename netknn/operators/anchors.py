@@ -48,17 +48,26 @@ def gap_graph(segments: DataFrame, spacing: int) -> DataFrame:
     )
 
 
+def check_positions(segments: DataFrame, spacing: int) -> None:
+    """Refuse a spacing at which a segment has more gaps than a composed id can number, before two of them share one."""
+    most = segments.agg(F.max(F.ceil(F.col("length") / spacing))).first()[0]
+    if most is not None and most >= KEY:
+        raise ValueError(f"a segment of {most} gaps is too long for this spacing; at most {KEY - 1} can be told apart")
+
+
 def deploy(net: Network, spacing: int) -> AnchorGraph:
     """All anchors and gaps of a network."""
     if spacing < 1:
         raise ValueError("the spacing must be a whole number of at least 1")
     ends, segs, lying = nw.segment_network(net)
+    check_positions(segs, spacing)
     anchors = junction_anchors(ends, net).unionByName(spacer_anchors(segs, spacing))
     return AnchorGraph(net, spacing, cut(anchors), segs, lying, cut(gap_graph(segs, spacing)))
 
 
 def respace(graph: AnchorGraph, spacing: int) -> AnchorGraph:
     """The same network with another spacing; the segments are kept."""
+    check_positions(graph.segments, spacing)
     anchors = graph.anchors.where("kind <> 'spacer'").unionByName(spacer_anchors(graph.segments, spacing))
     return AnchorGraph(graph.network, spacing, anchors, graph.segments, graph.edge_in_segment, cut(gap_graph(graph.segments, spacing)))
 

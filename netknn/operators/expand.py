@@ -83,7 +83,7 @@ def expand(
     elif strategy == "frontier":
         labels = _frontier(seeds, gaps, *options)
     elif strategy == "tiled":
-        labels = _tiled(seeds, gaps, tiles if tiles is not None else tiles_by_id(gaps), *options)
+        labels = _tiled(seeds, gaps, tiles if tiles is not None else default_tiles(graph), *options)
     else:
         raise ValueError(f"no strategy {strategy!r}")
     if cap is not None:
@@ -188,6 +188,16 @@ def tiles_by_id(gaps: DataFrame, anchors_per_tile: int = 4096) -> DataFrame:
     return gaps.select(F.explode(F.array("a", "b")).alias("anchor_id")).distinct().withColumn("tile", F.floor(F.col("anchor_id") / (2 * anchors_per_tile)))
 
 
+def default_tiles(graph: AnchorGraph, anchors_per_tile: int = 4096) -> DataFrame:
+    """Squares of the plane with about so many anchors on average; ranges of ids only for nodes without places."""
+    box = graph.network.nodes.agg(F.min("x"), F.max("x"), F.min("y"), F.max("y"), F.count(F.when(F.col("x").isNull() | F.col("y").isNull(), 1)).alias("lost")).first()
+    if graph.segments is None or box[0] is None or box["lost"]:
+        return tiles_by_id(graph.gaps, anchors_per_tile)
+    side = max(box[1] - box[0], box[3] - box[2], 1e-9)
+    cells = max(1.0, graph.anchors.count() / anchors_per_tile)
+    return tiles_by_place(graph, side / cells**0.5 * (1 + 1e-9))
+
+
 def tiles_by_place(graph: AnchorGraph, width: float) -> DataFrame:
     """(anchor_id, tile) by squares of the plane; a spacer lies in the square of its segment's start."""
     n = graph.network.nodes.select("node_id", F.concat_ws("/", F.floor(F.col("x") / width), F.floor(F.col("y") / width)).alias("tile"))

@@ -182,7 +182,8 @@ def within(index: BeaconIndex, queries: DataFrame, distance: int, *, radius: str
     if index.cap is not None:
         raise ValueError("range search needs an uncapped index")
     placed, balls = query_balls(index, queries.withColumn("k", F.lit(1)), radius=radius)
-    least = candidates(index, placed, balls).groupBy("place", "poi_id").agg(F.min("dist").alias("dist")).where(F.col("dist") <= distance)
+    near = candidates(index, placed, balls).where(F.col("dist") <= distance)  # before anything is shuffled by place
+    least = near.groupBy("place", "poi_id").agg(F.min("dist").alias("dist"))
     return placed.select("query_id", "place").join(least, "place").select("query_id", "poi_id", "dist")
 
 

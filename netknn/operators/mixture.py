@@ -72,7 +72,7 @@ def _scored(points: DataFrame, model: Mixture) -> DataFrame:
 
 
 def log_likelihood(points: DataFrame, model: Mixture) -> DataFrame:
-    return _scored(points, model).agg(F.sum("_ll").alias("loglik"), F.count("*").alias("n"))
+    return _scored(points, model).where("x is not null and y is not null").agg(F.sum("_ll").alias("loglik"), F.count("*").alias("n"))
 
 
 def responsibilities(points: DataFrame, model: Mixture) -> DataFrame:
@@ -87,8 +87,11 @@ def assign(points: DataFrame, model: Mixture) -> DataFrame:
 
 
 def em_sums(points: DataFrame, model: Mixture, weight: Column | None = None) -> DataFrame:
-    """One row: log-likelihood and for each cluster the sums of r, r dx, r dy, r dx², r dy², r dx dy around its present centre."""
-    scored = _scored(points, model)
+    """One row: log-likelihood and for each cluster the sums of r, r dx, r dy, r dx², r dy², r dx dy around its present centre.
+
+    Check-ins without a place don't count.
+    """
+    scored = _scored(points, model).where("x is not null and y is not null")
     w = weight if weight is not None else F.lit(1.0)
     sums = [F.sum(w * F.col("_ll")).alias("loglik"), F.sum(w).alias("n")]
     for i, c in enumerate(model.clusters):
@@ -109,6 +112,8 @@ def m_step(row, model: Mixture, floor: float) -> tuple[Cluster, ...]:
             continue
         mx, my = row[f"x{i}"] / r, row[f"y{i}"] / r
         moved.append([r, c.mu_x + mx, c.mu_y + my, row[f"xx{i}"] / r - mx * mx, row[f"yy{i}"] / r - my * my, row[f"xy{i}"] / r - mx * my])
+    if not moved:  # too few check-ins to move anything
+        return model.clusters
     total = sum(m[0] for m in moved)
     pooled = sum(m[0] * (m[3] + m[4]) / 2 for m in moved) / total
     out = []
@@ -127,7 +132,7 @@ def m_step(row, model: Mixture, floor: float) -> tuple[Cluster, ...]:
 
 def one_cluster(points: DataFrame, family: str = "spherical_varying") -> Mixture:
     """The closed form for a single cluster."""
-    m = points.agg(F.avg("x").alias("x"), F.avg("y").alias("y"), F.count("*").alias("n")).first()
+    m = points.where("x is not null and y is not null").agg(F.avg("x").alias("x"), F.avg("y").alias("y"), F.count("*").alias("n")).first()
     if not m["n"]:
         raise ValueError("no check-ins to cluster")
     dx, dy = F.col("x") - F.lit(m["x"]), F.col("y") - F.lit(m["y"])

@@ -139,8 +139,8 @@ def dated_queries(spark: SparkSession, sf_dir: str, network: Network, k: int) ->
     return placed.select(F.col("order_id").alias("query_id"), "edge_id", "off", F.lit(k).alias("k"), "ts")
 
 
-def checkins(spark: SparkSession, sf_dir: str, extent_x: float, extent_y: float) -> DataFrame:
-    """events as check-ins around four homes."""
+def checkins(spark: SparkSession, sf_dir: str, extent_x: float, extent_y: float, events: DataFrame | None = None) -> DataFrame:
+    """events, those of the table or of a stream, as check-ins around four homes."""
     u = F.col("user_id") % 10
     home = F.when(u <= 3, 0).when(u <= 6, 1).when(u <= 8, 2).otherwise(3)
     number: Column = F.get_json_object("props", "$.k").cast("double")
@@ -149,7 +149,7 @@ def checkins(spark: SparkSession, sf_dir: str, extent_x: float, extent_y: float)
     def of(j: int) -> Column:
         return F.get(F.array(*[F.lit(h[j]) for h in HOMES]), F.col("home"))
 
-    e = table(spark, sf_dir, "events").withColumn("home", home)
+    e = (events if events is not None else table(spark, sf_dir, "events")).withColumn("home", home)
     return e.select(
         F.col("event_id").cast("long").alias("event_id"),
         F.col("user_id").cast("long").alias("user_id"),

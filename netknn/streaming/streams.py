@@ -6,9 +6,11 @@ but for ``knn_batches``, which picks up a new index between batches.
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable, Iterable, Iterator
 
 import pandas as pd
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -18,6 +20,7 @@ from netknn.operators import mixture as mx
 from netknn.operators.graphkernel import expand_query
 from netknn.operators.mixture import Mixture
 from netknn.plans import planner
+from netknn.plans.session import ensure_checkpoint_dir
 from netknn.schema import BeaconIndex
 
 
@@ -39,13 +42,23 @@ def _is_folder(spark: SparkSession, path: str) -> bool:
 
 
 def run_to_end(stream: DataFrame, name: str, mode: str = "append") -> DataFrame:
-    """Process what is there now and return the memory sink's rows."""
-    q = stream.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True).start()
+    """Process what is there now and return what came out.
+
+    Appended rows go to files in the shared checkpoint folder, so that answers never gather in the driver; "complete"
+    results, one row for each group, are kept by the memory sink.
+    """
+    spark = stream.sparkSession
+    if mode == "append":
+        ensure_checkpoint_dir(spark)
+        folder = f"{spark.sparkContext.getCheckpointDir()}/{name}-{uuid.uuid4().hex}"
+        q = stream.writeStream.format("parquet").option("path", f"{folder}/rows").option("checkpointLocation", f"{folder}/state").queryName(name).trigger(availableNow=True).start()
+    else:
+        q = stream.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True).start()
     try:
         q.awaitTermination()
     finally:
         q.stop()
-    return stream.sparkSession.table(name)
+    return spark.read.schema(stream.schema).parquet(f"{folder}/rows") if mode == "append" else spark.table(name)
 
 
 def knn_stream(queries: DataFrame, index: BeaconIndex) -> DataFrame:
