@@ -13,7 +13,8 @@ more than ``RADIUS`` of 64 do about once in 10^8 pairs, most of which other link
 
 Blocks of documents send each bucket of shingles what they hold once and get back the shared ones, so a shingle that a third of all documents have costs a row a block.  A candidate leaves its tree only if the parities
 of both sets in ``BITS`` buckets allow it, as no more parities can differ than shingles: a large group of texts that are
-alike, but not enough, gives few rows.  What is left is compared by the shingles themselves, not by hashes.
+alike, but not enough, gives few rows.  Parities in two to four times as many buckets as the set has shingles (``odd_buckets``) then settle most pairs
+before any text is fetched: ``BITS`` of them tell long texts apart no more.  What is left is compared by the shingles themselves, not by hashes.
 
 Defined results: words as for the fingerprint; a text of fewer words than a shingle is one shingle; null and empty
 texts are copies of each other.
@@ -37,6 +38,7 @@ from netknn.plans.session import bound_batches, cut
 
 SAMPLE, COMMON, EPS = 5000, 200_000, 1e-9
 BITS = 512
+MOST_BITS = 1 << 16  # of the parities that pairs are tested by before their texts are fetched
 RADIUS = 28  # bits of two fingerprints that may differ
 BLOCK_TEXTS = 4096
 #: As many wanted texts may be named to every worker; more are joined by shuffles.
@@ -78,6 +80,20 @@ def _hashes(text: str | None, size: int, seed: int) -> np.ndarray:
     return np.sort(np.fromiter((hashed(s, seed) for s in found), dtype="<u8", count=len(found)))
 
 
+def odd_buckets(hashes: np.ndarray, most: int | None = None) -> bytes:
+    """Parities of a set's hashes in a power of two of buckets, two to four times as many as hashes where ``BITS`` and ``most`` allow."""
+    bits = BITS
+    while bits < 2 * len(hashes) and bits < (most or MOST_BITS):
+        bits *= 2
+    return np.packbits((np.bincount((hashes % bits).astype(np.int64), minlength=bits) & 1).astype(np.uint8)).tobytes()
+
+
+def apart_at_least(a: bytes, b: bytes) -> int:
+    """Buckets in which two parities differ, in the smaller number of buckets: no more than the sets' shingles that only one of them has."""
+    x, y = (np.frombuffer(p, dtype=np.uint8) for p in sorted((a, b), key=len))
+    return int(np.bitwise_count(np.bitwise_xor.reduce(y.reshape(-1, len(x)), axis=0) ^ x).sum())
+
+
 def _common(docs: DataFrame, size: int, seed: int) -> tuple[np.ndarray, np.ndarray]:
     """Hashes of the shingles that several sampled documents have, ascending, and in how many."""
     sample = docs.where(F.pmod(F.xxhash64("text"), F.lit(max(1, docs.count() // SAMPLE))) == 0).select("text").distinct()
@@ -95,7 +111,7 @@ def _common(docs: DataFrame, size: int, seed: int) -> tuple[np.ndarray, np.ndarr
 
 
 def _prefixes(docs: DataFrame, size: int, similarity: float, seed: int) -> DataFrame:
-    """(key, n, prefix, fp, parity) of every text: number of shingles, hashes of the first of them, fingerprint, parities of all in buckets."""
+    """(key, n, prefix, fp, parity, odd) of every text: number of shingles, hashes of the first of them, fingerprint, parities of all in ``BITS`` and in more buckets."""
     held = docs.sparkSession.sparkContext.broadcast(_common(docs, size, seed))
 
     def run(batches: Iterable[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -110,17 +126,16 @@ def _prefixes(docs: DataFrame, size: int, similarity: float, seed: int) -> DataF
                 for lo in range(0, n, 1 << 14):
                     ones += np.unpackbits(found[lo : lo + (1 << 14)].view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
                 fp = int(np.packbits(2 * ones > n, bitorder="little").view("<i8")[0]) if n else 0
-                odd = np.bincount((found % BITS).astype(np.int64), minlength=BITS) & 1
-                parity = np.packbits(odd.astype(np.uint8))
+                parity, odd = odd_buckets(found, BITS), odd_buckets(found)
                 if n and len(values):
                     at = np.minimum(np.searchsorted(values, found), len(values) - 1)
                     found = found[np.lexsort((found, np.where(values[at] == found, counts[at], 0)))]
                 # Texts without words meet each other at one made-up hash.
                 prefix = found[: n - ceil(similarity * n - EPS) + 1] if n else np.zeros(1, dtype="<u8")
-                out.append((key, n, prefix.tobytes(), fp, parity.tobytes()))
-            yield pd.DataFrame(out, columns=["key", "n", "prefix", "fp", "parity"])
+                out.append((key, n, prefix.tobytes(), fp, parity, odd))
+            yield pd.DataFrame(out, columns=["key", "n", "prefix", "fp", "parity", "odd"])
 
-    return docs.mapInPandas(run, "key binary, n int, prefix binary, fp long, parity binary")
+    return docs.mapInPandas(run, "key binary, n int, prefix binary, fp long, parity binary, odd binary")
 
 
 def _shards(first: DataFrame) -> DataFrame:
@@ -198,14 +213,16 @@ def _verified(pairs: DataFrame, docs: DataFrame, first: DataFrame, size: int, si
                     out.append((a, b))
             yield pd.DataFrame(out, columns=["a", "b"])
 
-    p, q = (first.select(F.col("node").alias(c), F.col("n").alias(f"n{c}"), F.col("parity").alias(f"p{c}")) for c in "ab")
-    def word(c: str, i: int) -> Column:
-        return F.conv(F.hex(F.substring(c, 8 * i + 1, 8)), 16, -10).cast("long")
+    def likely(batches: Iterable[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        share = share_apart(similarity)
+        for batch in batches:
+            columns = zip(batch["a"].tolist(), batch["b"].tolist(), batch["na"].tolist(), batch["nb"].tolist(), batch["oa"], batch["ob"])
+            out = [(a, b) for a, b, na, nb, oa, ob in columns if apart_at_least(oa, ob) <= (na + nb) * share + EPS]
+            yield pd.DataFrame(out, columns=["a", "b"])
 
-    differ = sum((F.bit_count(word("pa", i).bitwiseXOR(word("pb", i))) for i in range(BITS // 64)), F.lit(0))
-    most = (F.col("na") + F.col("nb")) * share_apart(similarity) + EPS
+    p, q = (first.select(F.col("node").alias(c), F.col("n").alias(f"n{c}"), F.col("odd").alias(f"o{c}")) for c in "ab")
     near_in_size = F.least("na", "nb") >= F.greatest("na", "nb") * similarity - EPS
-    pairs = cut(pairs.join(p, "a").join(q, "b").where(near_in_size & (differ <= most)).select("a", "b"))
+    pairs = cut(pairs.join(p, "a").join(q, "b").where(near_in_size).select("a", "b", "na", "nb", "oa", "ob").mapInPandas(likely, "a long, b long"))
     nodes = pairs.select(F.col("a").alias("node")).unionAll(pairs.select(F.col("b").alias("node"))).distinct()
     wanted = cut(nodes.join(first.select("node", "key"), "node"))
     few = wanted.count() <= WANTED
@@ -218,7 +235,7 @@ def copy_groups(docs: DataFrame, *, shingle: int = 5, similarity: float = 0.8, s
     """(key, component) for every distinct text: its ``text_key`` and the number of the group that links of at least ``similarity`` connect."""
     bound_batches(docs.sparkSession)
     docs = docs.select(text_key(text_col).alias("key"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
-    first = _prefixes(docs, shingle, similarity, seed).groupBy("key").agg(*[F.first(c).alias(c) for c in ("n", "prefix", "fp", "parity")])
+    first = _prefixes(docs, shingle, similarity, seed).groupBy("key").agg(*[F.first(c).alias(c) for c in ("n", "prefix", "fp", "parity", "odd")])
     first = cut(first.withColumn("node", F.monotonically_increasing_id()))  # numbers stay as they are once written
     sketch = first.select("node", "n", "fp", "parity")
     met = cut(_shards(first))

@@ -79,3 +79,20 @@ def test_null_and_repeated_ids(spark):
     for kept in (dict(corpus_pipeline.STAGES)["simhash_near_dedup"](spark, docs, ""), simhash.keep_one(docs)):
         found = [(r["doc_id"], r["text"][0]) for r in kept.collect()]
         assert sorted(found, key=str) == sorted([(None, "a"), (7, "b"), (8, "c"), (8, "d")], key=str)
+
+
+def test_wide_parities_drop_long_pairs_and_no_copy():
+    """Long texts that are half alike are settled without their texts, which ``BITS`` buckets can't do; copies never are."""
+    rnd = random.Random(8)
+    for n, m in ((3000, 3000), (900, 1100), (5, 5), (40_000, 40_000)):
+        a = rnd.sample(range(1, 1 << 60), n)
+        half = a[: n // 2] + rnd.sample(range(1, 1 << 60), m - n // 2)
+        kept = n * 9 // 10 if m == n else n
+        near = a[:kept] + rnd.sample(range(1, 1 << 60), m - kept)
+        most = near_copies.share_apart(0.8) * (n + m)
+        odd = {name: near_copies.odd_buckets(near_copies.np.array(x, dtype="<u8")) for name, x in (("a", a), ("half", half), ("near", near))}
+        for name, x in (("half", half), ("near", near)):
+            assert near_copies.apart_at_least(odd["a"], odd[name]) <= len(set(a) ^ set(x))
+        if 500 < n < 20_000:
+            assert near_copies.apart_at_least(odd["a"], odd["half"]) > most
+            assert near_copies.apart_at_least(near_copies.odd_buckets(near_copies.np.array(a, dtype="<u8"), 512), near_copies.odd_buckets(near_copies.np.array(half, dtype="<u8"), 512)) <= most or n < 2000
