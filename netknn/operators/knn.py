@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 
 from netknn.operators import anchors as an
 from netknn.operators import ball as bl
-from netknn.operators.graphkernel import Compact, expand_query
+from netknn.operators.graphkernel import Compact, Lists, expand_query
 from netknn.plans import planner
 from netknn.plans.session import cut
 from netknn.schema import AnchorGraph, BeaconIndex
@@ -108,10 +108,11 @@ class Offers:
     def __init__(self, gaps: pd.DataFrame, offers: pd.DataFrame):
         self.graph = Compact.of(gaps)
         node = self.graph.index(offers["anchor_id"])
-        self.by_node: dict[int, list[tuple[int, int]]] = {}
+        self.by_node = Lists(node, offers["poi_id"].to_numpy(), offers["dist"].to_numpy(), len(self.graph.ids))
         self.lone: dict[int, list[tuple[int, int]]] = {}
-        for n, a, p, d in zip(node.tolist(), offers["anchor_id"].tolist(), offers["poi_id"].tolist(), offers["dist"].tolist(), strict=True):
-            (self.by_node if n >= 0 else self.lone).setdefault(n if n >= 0 else a, []).append((p, d))
+        lone = offers[node < 0]
+        for a, p, d in zip(lone["anchor_id"].tolist(), lone["poi_id"].tolist(), lone["dist"].tolist(), strict=True):
+            self.lone.setdefault(a, []).append((p, d))
 
 
 def search_kernel(graph: AnchorGraph, placed: DataFrame, offers: DataFrame, ends: DataFrame, *, slack: int = 0, on_reach: bool = False, visits: bool = False) -> DataFrame:
@@ -121,7 +122,7 @@ def search_kernel(graph: AnchorGraph, placed: DataFrame, offers: DataFrame, ends
     With ``visits`` the rows are (query_id, visited) instead.
     """
     spark = placed.sparkSession
-    if not planner.fits(graph.gaps) or not planner.fits(offers):
+    if not planner.fits(graph.gaps) or not planner.fits(offers, each=planner.BYTES_PER_OFFER):
         raise ValueError("graph or index is too large for every worker; use the ball join")
     shared = spark.sparkContext.broadcast(Offers(graph.gaps.drop("gap_id").toPandas(), offers.select("anchor_id", "poi_id", "dist").toPandas()))
     distinct = placed.groupBy("place").agg(F.first("gap_id").alias("gap_id"), F.first("goff").alias("goff"), F.max("k").alias("k"), F.max("radius").alias("radius"))

@@ -5,6 +5,8 @@ import pytest
 from netknn.operators import anchors as an
 from netknn.operators import beacons as bc
 from netknn.operators import expand as ex
+from netknn.operators import knn as kn
+from netknn.plans import planner
 from netknn.sources import fixtures as fx
 
 
@@ -43,3 +45,15 @@ def test_a_cut_list_settles_few_labels(spark, monkeypatch):
     anchors = graph.anchors.count()
     assert ex.expand(ends, graph, stride_hot=1, stride_cold=1, cap=2, strategy="replicated").count() <= 2 * anchors
     assert ex.expand(ends, graph, stride_hot=1, stride_cold=1, beacons=1, strategy="replicated").count() <= 4 * anchors
+
+
+def test_early_stop_with_a_large_index(spark, monkeypatch):
+    """More offers than rows of a gap graph may go to every worker: they are arrays of a few bytes each."""
+    graph, pois = city(spark, random.Random(9))
+    index = bc.build_uniform(graph, pois, stride=2, cap=6, propagation="capped")
+    offers = index.tuples.count() + index.ends.count()
+    queries = spark.createDataFrame([(i, i % 40, 0, 1 + i % 4) for i in range(60)], "query_id long, edge_id long, off long, k int")
+    monkeypatch.setattr(planner.fits, "__defaults__", (offers * 400 - 1, planner.BYTES_PER_GAP))
+    assert planner.fits(graph.gaps) and not planner.fits(index.tuples.unionByName(index.tuples))
+    got = rows(kn.knn(index, queries, early_stop=True))
+    assert got == rows(kn.knn(index, queries)) != []
