@@ -66,7 +66,7 @@ def knn_stream(queries: DataFrame, index: BeaconIndex) -> DataFrame:
 
     Positions come from joins with static tables; the search runs in workers that hold graph and index of a checked size.
     """
-    if not planner.fits(index.graph.gaps) or not planner.fits(index.tuples):
+    if not planner.fits(index.graph.gaps) or not planner.fits(index.tuples, each=planner.BYTES_PER_OFFER):
         raise ValueError("graph or index is too large for every worker; use knn_batches")
     spark = index.tuples.sparkSession
     offers = index.tuples.select("anchor_id", "poi_id", "dist").unionByName(index.ends.select("anchor_id", "poi_id", "dist"))
