@@ -46,8 +46,14 @@ def radii(index: BeaconIndex, queries: DataFrame, radius: str) -> DataFrame:
     return zone.select("query_id", F.when(F.col("hot"), hot).otherwise(cold).cast("long").alias("radius"))
 
 
+def check_whole(index: BeaconIndex) -> None:
+    if index.reach is not None:
+        raise ValueError(f"the index holds distances up to {index.reach} alone, for range search")
+
+
 def check_k(index: BeaconIndex, queries: DataFrame) -> DataFrame:
     """Queries whose k the index can answer; a larger one is an error when the plan runs."""
+    check_whole(index)
     if index.cap is None:
         return queries
     fine = F.col("k") <= index.cap
@@ -171,6 +177,7 @@ def poi_distance(index: BeaconIndex, pairs: DataFrame, *, radius: str = "zone")
     """(query_id, poi_id, dist) of given pairs; the index must be uncapped.  Unreachable pairs have no row."""
     if index.cap is not None:
         raise ValueError("distances of any pair need an uncapped index")
+    check_whole(index)
     queries = pairs.select("query_id", "edge_id", "off").distinct().withColumn("k", F.lit(1))
     placed, balls = query_balls(index, queries, radius=radius)
     least = candidates(index, placed, balls).groupBy("place", "poi_id").agg(F.min("dist").alias("dist"))
@@ -182,6 +189,8 @@ def within(index: BeaconIndex, queries: DataFrame, distance: int, *, radius: str
     """(query_id, poi_id, dist) of all POIs within a distance; the index must be uncapped."""
     if index.cap is not None:
         raise ValueError("range search needs an uncapped index")
+    if index.reach is not None and distance > index.reach:
+        raise ValueError(f"the index holds distances up to {index.reach} alone")
     placed, balls = query_balls(index, queries.withColumn("k", F.lit(1)), radius=radius)
     near = candidates(index, placed, balls).where(F.col("dist") <= distance)  # before anything is shuffled by place
     least = near.groupBy("place", "poi_id").agg(F.min("dist").alias("dist"))
@@ -195,6 +204,7 @@ def knn_category(index: BeaconIndex, categories: DataFrame, queries: DataFrame,
     """
     if index.cap is not None:
         raise ValueError("a cap over all categories may hide POIs of one; build without it")
+    check_whole(index)
     placed, balls = query_balls(index, queries, radius=radius)
     wanted = queries.select("query_id", "category")
     least = candidates(index, placed, balls).groupBy("place", "poi_id").agg(F.min("dist").alias("dist")).join(categories.select("poi_id", F.col("category").alias("of")), "poi_id")

@@ -57,3 +57,14 @@ def test_early_stop_with_a_large_index(spark, monkeypatch):
     assert planner.fits(graph.gaps) and not planner.fits(index.tuples.unionByName(index.tuples))
     got = rows(kn.knn(index, queries, early_stop=True))
     assert got == rows(kn.knn(index, queries)) != []
+
+
+def test_range_search_stores_no_more_than_its_reach(spark):
+    graph, pois = city(spark, random.Random(2))
+    whole, near = bc.build_uniform(graph, pois, stride=2), bc.build_uniform(graph, pois, stride=2, reach=15)
+    assert rows(near.tuples.drop("rank")) == [x for x in rows(whole.tuples.drop("rank")) if x[2] <= 15]
+    queries = spark.createDataFrame([(i, i % 40, 0) for i in range(60)], "query_id long, edge_id long, off long")
+    assert rows(kn.within(near, queries, 15)) == rows(kn.within(whole, queries, 15)) != []
+    for wrong in (lambda: kn.within(near, queries, 16), lambda: kn.knn(near, queries.selectExpr("*", "1 AS k")), lambda: kn.poi_distance(near, queries.selectExpr("*", "1L AS poi_id"))):
+        with pytest.raises(ValueError, match="up to 15"):
+            wrong()
