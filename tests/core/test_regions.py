@@ -6,6 +6,7 @@ from netknn.operators import anchors as an
 from netknn.operators import beacons as bc
 from netknn.operators import expand as ex
 from netknn.operators import knn as kn
+from netknn.operators import measures as ms
 from netknn.plans import planner
 from netknn.sources import fixtures as fx
 
@@ -68,3 +69,18 @@ def test_range_search_stores_no_more_than_its_reach(spark):
     for wrong in (lambda: kn.within(near, queries, 16), lambda: kn.knn(near, queries.selectExpr("*", "1 AS k")), lambda: kn.poi_distance(near, queries.selectExpr("*", "1L AS poi_id"))):
         with pytest.raises(ValueError, match="up to 15"):
             wrong()
+
+
+def test_wrong_distances_are_found_by_a_bounded_expansion(spark, monkeypatch):
+    graph, pois = city(spark, random.Random(6))
+    index = bc.build_uniform(graph, pois, stride=2, cap=3, propagation="capped")
+    most = index.tuples.agg({"dist": "max"}).first()[0]
+    farthest = []
+    expand = ex.expand
+    monkeypatch.setattr(ms.ex, "expand", lambda *a, **b: farthest.append(expand(*a, **b)) or farthest[-1])
+    assert ms.sound_tuples(index, pois).first()["mismatches"] == 0
+    assert farthest[0].agg({"dist": "max"}).first()[0] <= most
+    for change in ("dist + 1", "CASE WHEN dist > 1 THEN 1 ELSE 2 END"):
+        index.tuples = index.tuples.selectExpr("anchor_id", "rank", "poi_id", f"CAST({change} AS BIGINT) AS dist")
+        found = ms.sound_tuples(index, pois).first()
+        assert found["mismatches"] > found["tuples"] // 2
