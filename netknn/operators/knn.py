@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 
 from netknn.operators import anchors as an
 from netknn.operators import ball as bl
+from netknn.operators import expand as ex
 from netknn.operators.graphkernel import Compact, Lists, expand_query
 from netknn.plans import planner
 from netknn.plans.session import cut
@@ -78,9 +79,13 @@ def candidates(index: BeaconIndex, placed: DataFrame, balls: DataFrame, *, first
     stored = lists.select("anchor_id", "poi_id", F.col("dist").alias("more"))
     met = index.ends.select("anchor_id", "poi_id", F.col("dist").alias("more"))
     far = balls.join(stored.unionByName(met), "anchor_id").select(F.col("source_id").alias("place"), "poi_id", (F.col("dist") + F.col("more")).alias("dist"))
+    return far.unionByName(same_gap(index, placed))
+
+
+def same_gap(index: BeaconIndex, placed: DataFrame) -> DataFrame:
+    """(place, poi_id, dist) of the POIs in each position's own gap."""
     here = index.ends.select("gap_id", "poi_id", F.col("goff").alias("poff")).distinct()
-    same = placed.select("place", "gap_id", "goff").distinct().join(here, "gap_id").select("place", "poi_id", F.abs(F.col("goff") - F.col("poff")).alias("dist"))
-    return far.unionByName(same)
+    return placed.select("place", "gap_id", "goff").distinct().join(here, "gap_id").select("place", "poi_id", F.abs(F.col("goff") - F.col("poff")).alias("dist"))
 
 
 def rank_answers(found: DataFrame, placed: DataFrame) -> DataFrame:
@@ -93,15 +98,83 @@ def rank_answers(found: DataFrame, placed: DataFrame) -> DataFrame:
 
 
 def knn(index: BeaconIndex, queries: DataFrame, *, radius: str = "zone", early_stop: bool = False, strategy: str | None = None, top_k_read: bool = True) -> DataFrame:
-    """(query_id, rank, poi_id, dist).  Fewer rows than k mean that no more POIs can be reached."""
+    """(query_id, rank, poi_id, dist).  Fewer rows than k mean that no more POIs can be reached.
+
+    Where answers are exact, queries share the searches of the anchors at the ends of their gaps.
+    """
     queries = check_k(index, queries)
     if early_stop:
         return _early_stop(index, queries, radius)
+    if index.flags is None or index.border == "halo" or radius == "guarded":
+        return _shared(index, queries, radius, strategy, top_k_read)
     placed, balls = query_balls(index, queries, radius=radius, strategy=strategy)
     first = placed.agg(F.max("k")).first()[0] if top_k_read else None
     return rank_answers(candidates(index, placed, balls, first=first), placed)
 
 
+def _shared(index: BeaconIndex, queries: DataFrame, radius: str, strategy: str | None, top_k_read: bool) -> DataFrame:
+    """Exact answers from those of the ends of each query's gap.
+
+    A way from inside a gap leaves over one of its ends, so whatever isn't in the gap itself and not among the k nearest of the
+    end on its way, ties by id, isn't among those of the query.
+    """
+    placed = cut(positions(queries, index.graph))
+    at = cut(an.ends_of(placed.groupBy("place", "gap_id", "goff").agg(F.max("k").alias("k")), index.graph))
+    sources = cut(at.groupBy("anchor_id").agg(F.max("k").alias("k")))
+    answers = anchor_answers(index, sources, radius=radius, strategy=strategy, top_k_read=top_k_read)
+    far = at.select("place", "anchor_id", "end_dist").join(answers, "anchor_id").select("place", "poi_id", (F.col("end_dist") + F.col("dist")).alias("dist"))
+    return rank_answers(far.unionByName(same_gap(index, placed)), placed)
+
+
+def anchor_radii(index: BeaconIndex, anchors: DataFrame, radius: str) -> DataFrame:
+    """``anchors`` with their radius, as ``radii`` has it for a query that lies on one."""
+    hot, cold = index.stride_hot * index.graph.spacing, index.stride_cold * index.graph.spacing
+    if index.flags is None or radius == "guarded":
+        return anchors.withColumn("radius", F.lit(max(hot, cold)).cast("long"))
+    if radius != "zone":
+        raise ValueError("radius is zone or guarded")
+    near = ex.hot_anchors(ex.flagged_gaps(index.graph, index.flags)).withColumn("_hot", F.lit(True))
+    return anchors.join(near, "anchor_id", "left").withColumn("radius", F.when(F.col("_hot"), hot).otherwise(cold).cast("long")).drop("_hot")
+
+
+def anchor_answers(index: BeaconIndex, sources: DataFrame, *, radius: str = "zone", strategy: str | None = None, top_k_read: bool = True) -> DataFrame:
+    """(anchor_id, poi_id, dist): the k nearest of each of ``sources(anchor_id, k)``.
+
+    Workers search in arrays if graph and offers fit them and no strategy is asked for; else balls are joined with the lists.
+    """
+    graph = index.graph
+    first = sources.agg(F.max("k")).first()[0] if top_k_read else None
+    lists = index.tuples if first is None else index.tuples.where(F.col("rank") <= first)
+    offers = lists.select("anchor_id", "poi_id", "dist").unionByName(index.ends.select("anchor_id", "poi_id", "dist"))
+    asked = anchor_radii(index, sources, radius)
+    if strategy is None and planner.fits(graph.gaps) and planner.fits(offers, each=planner.BYTES_PER_OFFER):
+        return _anchor_kernel(graph, asked, offers)
+    seeds = asked.select(F.col("anchor_id").alias("source_id"), "anchor_id", F.lit(0).cast("long").alias("dist"), "radius")
+    balls = bl.ball(seeds, graph, strategy=strategy)
+    found = balls.join(offers.withColumnRenamed("dist", "more"), "anchor_id").select(F.col("source_id").alias("place"), "poi_id", (F.col("dist") + F.col("more")).alias("dist"))
+    own = asked.select(F.col("anchor_id").alias("query_id"), "k", F.col("anchor_id").alias("place"))
+    return cut(rank_answers(found, own).select(F.col("query_id").alias("anchor_id"), "poi_id", "dist"))
+
+
+def _anchor_kernel(graph: AnchorGraph, asked: DataFrame, offers: DataFrame) -> DataFrame:
+    """The k nearest of each anchor by a bounded search in workers that hold graph and offers, both of a checked size."""
+    spark = asked.sparkSession
+    shared = spark.sparkContext.broadcast(Offers(graph.gaps.drop("gap_id").toPandas(), offers.toPandas()))
+
+    def run(batches: Iterable[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        held: Offers = shared.value
+        for batch in batches:
+            out = []
+            node = held.graph.index(batch["anchor_id"]).tolist()
+            for n, a, k, radius in zip(node, batch["anchor_id"].tolist(), batch["k"].tolist(), batch["radius"].tolist(), strict=True):
+                seeds, near = ([(n, 0)], []) if n >= 0 else ([], held.lone.get(a, []))
+                out += [(a, p, d) for d, p in expand_query(held.graph, seeds, near, held.by_node, k, radius)[0]]
+            yield pd.DataFrame(out, columns=["anchor_id", "poi_id", "dist"]).astype("int64")
+
+    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    return asked.select("anchor_id", "k", "radius").repartition(parts, "anchor_id").mapInPandas(run, "anchor_id long, poi_id long, dist long")
+
+
 def knn_one(index: BeaconIndex, edge_id: int, off: int, k: int, **options) -> DataFrame:
     """One query by its position."""
     spark = index.tuples.sparkSession
