@@ -35,13 +35,30 @@ def node_graph(net: Network) -> AnchorGraph:
     return AnchorGraph(net, 0, nodes, None, None, gaps)
 
 
-def zone_nodes(at: DataFrame, net: Network, radius: float, *, strategy: str | None = None) -> DataFrame:
-    """(node_id, cluster_id, dist): nodes within the radius, inclusive, of a cluster's centre by road."""
+def zone_nodes(at: DataFrame, net: Network, radius: float, *, strategy: str | None = None, graph: AnchorGraph | None = None) -> DataFrame:
+    """(node_id, cluster_id, dist): nodes within the radius, inclusive, of a cluster's centre by road.
+
+    With the network's anchor ``graph`` the balls are those of its anchors, and the nodes in between follow from the ends of their gaps.
+    """
+    if graph is not None:
+        return _zone_on_anchors(at, graph, radius, strategy)
     seeds = at.select(F.col("cluster_id").cast("long").alias("source_id"), an.junction_id(F.col("node_id")).alias("anchor_id"), F.lit(0).cast("long").alias("dist"), F.lit(float(radius)).alias("radius"))
     found = bl.ball(seeds, node_graph(net), strategy=strategy)
     return found.select((F.col("anchor_id") / 2).cast("long").alias("node_id"), F.col("source_id").cast("int").alias("cluster_id"), "dist")
 
 
+def _zone_on_anchors(at: DataFrame, graph: AnchorGraph, radius: float, strategy: str | None) -> DataFrame:
+    own = at.select(F.col("node_id").cast("long").alias("node_id"), F.col("cluster_id").cast("int").alias("cluster_id"))
+    placed = cut(an.to_gap(nw.node_positions(graph.network), graph).select("node_id", "gap_id", "goff"))
+    centre = own.join(placed, "node_id").select("cluster_id", "gap_id", "goff")
+    seeds = an.ends_of(centre, graph).select(F.col("cluster_id").cast("long").alias("source_id"), "anchor_id", F.col("end_dist").alias("dist"), F.lit(float(radius)).alias("radius"))
+    balls = bl.ball(seeds, graph, strategy=strategy).withColumnRenamed("dist", "more")
+    far = an.ends_of(placed, graph).join(balls, "anchor_id").select("node_id", F.col("source_id").cast("int").alias("cluster_id"), (F.col("end_dist") + F.col("more")).alias("dist"))
+    same = placed.join(centre.withColumnRenamed("goff", "_c"), "gap_id").select("node_id", "cluster_id", F.abs(F.col("goff") - F.col("_c")).alias("dist"))
+    found = far.unionByName(same).unionByName(own.withColumn("dist", F.lit(0).cast("long"))).where(F.col("dist") <= radius)
+    return found.groupBy("node_id", "cluster_id").agg(F.min("dist").alias("dist"))
+
+
 def hot_subgraph(hot_nodes: DataFrame, edges: DataFrame) -> DataFrame:
     """(edge_id): edges with both ends in some zone."""
     v = hot_nodes.select("node_id").distinct()
@@ -88,5 +105,8 @@ def alpha_beta(net: Network, hot_edges: DataFrame, stride_hot: int, stride_cold:
 
 
 def snap_checkins(points: DataFrame, net: Network) -> DataFrame:
-    """(event_id, node_id, snap_dist): check-ins on their nearest nodes."""
-    return cut(nw.snap(points, net, id_col="event_id"))
+    """(event_id, node_id, snap_dist): check-ins on their nearest nodes; those at one place are snapped once."""
+    known = points.select("event_id", "x", "y").where("x is not null and y is not null")
+    spots = cut(known.groupBy("x", "y").agg(F.min("event_id").alias("spot")))
+    found = nw.snap(spots, net, id_col="spot").join(spots, "spot")
+    return cut(known.join(found.drop("spot"), ["x", "y"]).select("event_id", "node_id", "snap_dist"))
