@@ -8,6 +8,7 @@ from __future__ import annotations
 
 import math
 from dataclasses import dataclass, field
+from functools import reduce
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -65,25 +66,34 @@ def _logit(c: Cluster, x: Column, y: Column) -> Column:
 
 
 def _scored(points: DataFrame, model: Mixture) -> DataFrame:
-    """x, y, what the caller's columns hold, the logits, and the log of the mixture's density by log-sum-exp."""
-    logits = F.array(*[_logit(c, F.col("x"), F.col("y")) for c in model.clusters])
-    top = F.array_max("_a")
-    return points.withColumn("_a", logits).withColumn("_ll", top + F.log(F.aggregate(F.transform("_a", lambda a: F.exp(a - top)), F.lit(0.0), lambda s, e: s + e)))
+    """What the caller's columns hold, the logits, and the log of the mixture's density by log-sum-exp."""
+    logits = [F.col(f"_a{i}") for i in range(model.k)]
+    scored = points.withColumns({f"_a{i}": _logit(c, F.col("x"), F.col("y")) for i, c in enumerate(model.clusters)})
+    scored = scored.withColumn("_top", F.greatest(*logits) if len(logits) > 1 else logits[0])
+    total = reduce(lambda s, a: s + F.exp(a - F.col("_top")), logits, F.lit(0.0))
+    return scored.select(*points.columns, *logits, (F.col("_top") + F.log(total)).alias("_ll"))
 
 
-def log_likelihood(points: DataFrame, model: Mixture) -> DataFrame:
-    return _scored(points, model).where("x is not null and y is not null").agg(F.sum("_ll").alias("loglik"), F.count("*").alias("n"))
+def places(points: DataFrame) -> DataFrame:
+    """(x, y, weight): each place once, with the number of its check-ins."""
+    return points.where("x is not null and y is not null").groupBy("x", "y").agg(F.count("*").cast("double").alias("weight"))
+
+
+def log_likelihood(points: DataFrame, model: Mixture, weight: Column | None = None) -> DataFrame:
+    ll, n = (F.col("_ll"), F.count("*")) if weight is None else (weight * F.col("_ll"), F.sum(weight).cast("long"))
+    return _scored(points.where("x is not null and y is not null"), model).agg(F.sum(ll).alias("loglik"), n.alias("n"))
 
 
 def responsibilities(points: DataFrame, model: Mixture) -> DataFrame:
     """``points`` with ``r``, each cluster's share in the place."""
-    return _scored(points, model).withColumn("r", F.transform("_a", lambda a: F.exp(a - F.col("_ll")))).drop("_a", "_ll")
+    r = F.array(*[F.exp(F.col(f"_a{i}") - F.col("_ll")) for i in range(model.k)])
+    return _scored(points, model).select(*points.columns, r.alias("r"))
 
 
 def assign(points: DataFrame, model: Mixture) -> DataFrame:
     """``points`` with cluster_id, the cluster with the largest share (the first of equals)."""
-    scored = _scored(points, model)
-    return scored.withColumn("cluster_id", (F.array_position("_a", F.array_max("_a")) - 1).cast("int")).drop("_a", "_ll")
+    logits = F.array(*[F.col(f"_a{i}") for i in range(model.k)])
+    return _scored(points, model).select(*points.columns, (F.array_position(logits, F.array_max(logits)) - 1).cast("int").alias("cluster_id"))
 
 
 def em_sums(points: DataFrame, model: Mixture, weight: Column | None = None) -> DataFrame:
@@ -91,11 +101,11 @@ def em_sums(points: DataFrame, model: Mixture, weight: Column | None = None) ->
 
     Check-ins without a place don't count.
     """
-    scored = _scored(points, model).where("x is not null and y is not null")
+    scored = _scored(points.where("x is not null and y is not null"), model)
     w = weight if weight is not None else F.lit(1.0)
     sums = [F.sum(w * F.col("_ll")).alias("loglik"), F.sum(w).alias("n")]
     for i, c in enumerate(model.clusters):
-        r = w * F.exp(F.col("_a")[i] - F.col("_ll"))
+        r = w * F.exp(F.col(f"_a{i}") - F.col("_ll"))
         dx, dy = F.col("x") - F.lit(c.mu_x), F.col("y") - F.lit(c.mu_y)
         for name, e in (("r", r), ("x", r * dx), ("y", r * dy), ("xx", r * dx * dx), ("yy", r * dy * dy), ("xy", r * dx * dy)):
             sums.append(F.sum(e).alias(f"{name}{i}"))
@@ -130,17 +140,22 @@ def m_step(row, model: Mixture, floor: float) -> tuple[Cluster, ...]:
     return tuple(out)
 
 
-def one_cluster(points: DataFrame, family: str = "spherical_varying") -> Mixture:
+def one_cluster(points: DataFrame, family: str = "spherical_varying", weight: Column | None = None) -> Mixture:
     """The closed form for a single cluster."""
-    m = points.where("x is not null and y is not null").agg(F.avg("x").alias("x"), F.avg("y").alias("y"), F.count("*").alias("n")).first()
+    points = points.where("x is not null and y is not null")
+
+    def mean(e: Column) -> Column:
+        return F.avg(e) if weight is None else F.sum(weight * e) / F.sum(weight)
+
+    m = points.agg(mean(F.col("x")).alias("x"), mean(F.col("y")).alias("y"), (F.count("*") if weight is None else F.sum(weight)).alias("n")).first()
     if not m["n"]:
         raise ValueError("no check-ins to cluster")
     dx, dy = F.col("x") - F.lit(m["x"]), F.col("y") - F.lit(m["y"])
-    v = points.agg(F.avg(dx * dx).alias("xx"), F.avg(dy * dy).alias("yy"), F.avg(dx * dy).alias("xy")).first()
+    v = points.agg(mean(dx * dx).alias("xx"), mean(dy * dy).alias("yy"), mean(dx * dy).alias("xy")).first()
     xx, yy, xy = max(v["xx"], 1e-18), max(v["yy"], 1e-18), v["xy"]
     if family.startswith("spherical"):
         xx = yy = (xx + yy) / 2
-    return Mixture((Cluster(1.0, m["x"], m["y"], xx, yy, xy if family == "full" else 0.0),), family, n=m["n"])
+    return Mixture((Cluster(1.0, m["x"], m["y"], xx, yy, xy if family == "full" else 0.0),), family, n=int(m["n"]))
 
 
 def split_cluster(model: Mixture, which: int) -> Mixture:
@@ -157,20 +172,20 @@ def widest(model: Mixture) -> int:
     return max(range(model.k), key=lambda i: model.clusters[i].pi * (model.clusters[i].sxx + model.clusters[i].syy))
 
 
-def run_em(points: DataFrame, start: Mixture, *, tol: float = 1e-6, max_iter: int = 100, floor: float | None = None) -> Mixture:
+def run_em(points: DataFrame, start: Mixture, *, tol: float = 1e-6, max_iter: int = 100, floor: float | None = None, weight: Column | None = None) -> Mixture:
     """EM from a given model until the log-likelihood's relative gain falls under ``tol``."""
     if floor is None:
         box = points.agg(F.max("x") - F.min("x"), F.max("y") - F.min("y")).first()
         floor = 1e-6 * max(box[0] or 0, box[1] or 0, 1e-9)
     model, trace = start, []
     for iteration in range(max_iter):
-        row = em_sums(points, model).first()
+        row = em_sums(points, model, weight).first()
         trace.append(row["loglik"])
         scored = Mixture(model.clusters, model.family, row["loglik"], iteration, int(row["n"]), tuple(trace))
         if len(trace) > 1 and abs(trace[-1] - trace[-2]) <= tol * abs(trace[-2]):
             return scored
         model = Mixture(m_step(row, model, floor), model.family)
-    final = log_likelihood(points, model).first()
+    final = log_likelihood(points, model, weight).first()
     return Mixture(model.clusters, model.family, final["loglik"], max_iter, int(final["n"]), (*trace, final["loglik"]))
 
 
@@ -198,13 +213,13 @@ class Choice:
     tried: tuple[tuple[int, float, float, int], ...]  # k, log-likelihood, BIC, iterations
 
 
-def choose_k(points: DataFrame, k_max: int, *, search: str = "grow", patience: int = 2, family: str = "spherical_varying", tol: float = 1e-6, max_iter: int = 100) -> Choice:
+def choose_k(points: DataFrame, k_max: int, *, search: str = "grow", patience: int = 2, family: str = "spherical_varying", tol: float = 1e-6, max_iter: int = 100, weight: Column | None = None) -> Choice:
     """The number of clusters up to ``k_max`` by BIC.
 
     "grow" adds one cluster at a time until BIC has not improved for ``patience`` steps; "split" tries to halve each
-    cluster in turn and keeps a split that raises BIC.
+    cluster in turn and keeps a split that raises BIC.  ``weight``: how many check-ins a row stands for (see ``places``).
     """
-    model = run_em(points, one_cluster(points, family), tol=tol, max_iter=max_iter)
+    model = run_em(points, one_cluster(points, family, weight), tol=tol, max_iter=max_iter, weight=weight)
     best, tried = model, [(1, model.loglik, bic(model), model.iterations)]
 
     def note(m: Mixture) -> None:
@@ -213,7 +228,7 @@ def choose_k(points: DataFrame, k_max: int, *, search: str = "grow", patience: i
     if search == "grow":
         misses = 0
         while model.k < k_max and misses < patience:
-            grown = run_em(points, split_cluster(model, widest(model)), tol=tol, max_iter=max_iter)
+            grown = run_em(points, split_cluster(model, widest(model)), tol=tol, max_iter=max_iter, weight=weight)
             if grown.k <= model.k:
                 break
             model = grown
@@ -223,7 +238,7 @@ def choose_k(points: DataFrame, k_max: int, *, search: str = "grow", patience: i
         queue = [0]
         while queue and best.k < k_max:
             which = queue.pop(0)
-            halved = run_em(points, split_cluster(best, which), tol=tol, max_iter=max_iter)
+            halved = run_em(points, split_cluster(best, which), tol=tol, max_iter=max_iter, weight=weight)
             note(halved)
             if halved.k > best.k and bic(halved) > bic(best):
                 best = halved
