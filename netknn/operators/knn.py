@@ -63,11 +63,16 @@ def check_k(index: BeaconIndex, queries: DataFrame) -> DataFrame:
 
 def query_balls(index: BeaconIndex, queries: DataFrame, *, radius: str = "zone", strategy: str | None = None) -> tuple[DataFrame, DataFrame]:
     """(placed, balls): queries with their position, and (source_id, anchor_id, dist) for each distinct position."""
-    placed = cut(positions(queries, index.graph).join(radii(index, queries, radius), "query_id"))
+    return balls_around(index.graph, positions(queries, index.graph).join(radii(index, queries, radius), "query_id"), strategy=strategy)
+
+
+def balls_around(graph: AnchorGraph, placed: DataFrame, *, strategy: str | None = None) -> tuple[DataFrame, DataFrame]:
+    """The same of ``placed(query_id, k, place, gap_id, goff, radius)``, for which no index is needed."""
+    placed = cut(placed)
     distinct = placed.groupBy("place").agg(F.first("gap_id").alias("gap_id"), F.first("goff").alias("goff"), F.max("radius").alias("radius"))
-    seeds = an.ends_of(distinct.select("place", "gap_id", "goff", "radius"), index.graph)
+    seeds = an.ends_of(distinct.select("place", "gap_id", "goff", "radius"), graph)
     seeds = seeds.select(F.col("place").alias("source_id"), "anchor_id", F.col("end_dist").alias("dist"), "radius")
-    return placed, bl.ball(seeds, index.graph, strategy=strategy)
+    return placed, bl.ball(seeds, graph, strategy=strategy)
 
 
 def candidates(index: BeaconIndex, placed: DataFrame, balls: DataFrame, *, first: int | None = None) -> DataFrame:
