@@ -20,7 +20,7 @@ from netknn.operators import anchors as an
 from netknn.operators import ball as bl
 from netknn.operators import expand as ex
 from netknn.operators import knn as kn
-from netknn.operators.graphkernel import Best, Compact, two_sided
+from netknn.operators.graphkernel import Best, Compact, landmarks, two_sided
 from netknn.operators.graphkernel import ball as ball_of
 from netknn.plans import planner
 from netknn.plans.session import cut
@@ -71,7 +71,9 @@ def bidirectional_distance(graph: AnchorGraph, pois: DataFrame, pairs: DataFrame
     """(query_id, poi_id, dist, visited) of given pairs (query_id, edge_id, off, poi_id); dist is null if unreachable."""
     if not planner.fits(graph.gaps):
         raise ValueError("the gap graph is too large for every worker")
-    shared = graph.gaps.sparkSession.sparkContext.broadcast(Compact.of(graph.gaps.drop("gap_id").toPandas()))
+    spark = graph.gaps.sparkSession
+    whole = Compact.of(graph.gaps.drop("gap_id").toPandas())  # of a checked size
+    shared = spark.sparkContext.broadcast((whole, landmarks(whole)))
     q = an.ends_of(an.to_gap(pairs, graph).select("query_id", "poi_id", "gap_id", "goff"), graph)
     key = ["query_id", "poi_id", "gap_id", "goff"]
     left = q.groupBy(*key).agg(F.collect_list("anchor_id").alias("la"), F.collect_list("end_dist").alias("ld"))
@@ -82,19 +84,20 @@ def bidirectional_distance(graph: AnchorGraph, pois: DataFrame, pairs: DataFrame
     )
 
     def run(batches: Iterable[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        g: Compact = shared.value
+        g, marks = shared.value
         for batch in batches:
             out = []
             for row in batch.itertuples(index=False):
                 sides = []
                 for a, d in ((row.la, row.ld), (row.ra, row.rd)):
                     sides.append([(n, int(x)) for n, x in zip(g.index(a).tolist(), d, strict=True) if n >= 0])
-                dist, seen = two_sided(g, *sides, row.direct if row.direct >= 0 else None)
+                dist, seen = two_sided(g, *sides, row.direct if row.direct >= 0 else None, marks)
                 out.append((row.query_id, row.poi_id, dist, seen))
             made = pd.DataFrame(out, columns=["query_id", "poi_id", "dist", "visited"])
             yield made.astype({"dist": "Int64"})
 
-    return jobs.mapInPandas(run, "query_id long, poi_id long, dist long, visited long")
+    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    return jobs.repartition(parts, "query_id").mapInPandas(run, "query_id long, poi_id long, dist long, visited long")
 
 
 class Regions:
