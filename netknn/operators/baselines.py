@@ -12,6 +12,7 @@ from __future__ import annotations
 from collections.abc import Iterable, Iterator
 from heapq import heappop, heappush
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -20,7 +21,7 @@ from netknn.operators import anchors as an
 from netknn.operators import ball as bl
 from netknn.operators import expand as ex
 from netknn.operators import knn as kn
-from netknn.operators.graphkernel import Best, Compact, landmarks, two_sided
+from netknn.operators.graphkernel import Best, Compact, dense_labels, landmarks, two_sided
 from netknn.operators.graphkernel import ball as ball_of
 from netknn.plans import planner
 from netknn.plans.session import cut
@@ -39,15 +40,72 @@ def _same_gap(placed: DataFrame, ends: DataFrame) -> DataFrame:
 
 
 def brute_knn(graph: AnchorGraph, pois: DataFrame, queries: DataFrame, *, strategy: str | None = None) -> DataFrame:
-    """All distances, then the k least."""
+    """All distances, then the k least.
+
+    Where the graph and the queries' positions fit the workers, each takes some POIs at a time, from these to every anchor and on to every query, and hands
+    on the k least of its own for each position; else all labels are rows.
+    """
     ends = cut(ex.poi_ends(pois, graph))
-    labels = ex.expand(ends, graph, stride_hot=1, stride_cold=1, strategy=strategy)
     placed = _placed(queries, graph)
-    at = an.ends_of(placed.select("place", "gap_id", "goff").distinct(), graph).select("place", "anchor_id", "end_dist")
+    at = an.ends_of(placed.groupBy("place", "gap_id", "goff").agg(F.max("k").alias("k")), graph).select("place", "k", "anchor_id", "end_dist")
+    at = cut(at)
+    if strategy is None and planner.fits(graph.gaps) and planner.fits(at, each=planner.BYTES_PER_OFFER):
+        return kn.rank_answers(_brute_blocks(graph, ends, at).unionByName(_same_gap(placed, ends)), placed)
+    labels = ex.expand(ends, graph, stride_hot=1, stride_cold=1, strategy=strategy)
     far = at.join(labels.select("anchor_id", "poi_id", F.col("dist").alias("more")), "anchor_id").select("place", "poi_id", (F.col("end_dist") + F.col("more")).alias("dist"))
     return kn.rank_answers(far.unionByName(_same_gap(placed, ends)), placed)
 
 
+def _brute_blocks(graph: AnchorGraph, ends: DataFrame, at: DataFrame, cells: int = 1 << 22) -> DataFrame:
+    """(place, poi_id, dist): of each block of POIs the k nearest to each position, by distances of them all.  ``cells``: distances held at a time."""
+    spark = ends.sparkSession
+    g = Compact.of(graph.gaps.drop("gap_id").toPandas())  # of a checked size, as are the positions
+    rows = at.toPandas().sort_values("place", kind="stable")
+    place, first = np.unique(rows["place"].to_numpy(), return_index=True)
+    node, off = g.index(rows["anchor_id"]), rows["end_dist"].to_numpy()
+    # One end or two; a single one counts twice.
+    last = np.concatenate([first[1:], [len(rows)]]).astype(int) - 1
+    most = int(rows["k"].max()) if len(rows) else 0
+    shared = spark.sparkContext.broadcast((g, place, node[first], off[first], node[last], off[last]))
+    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
+
+    def run(batches: Iterable[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        g, place, n1, o1, n2, o2 = shared.value
+        held = pd.concat(list(batches) or [pd.DataFrame(columns=["poi_id", "anchor_id", "dist"])])
+        held = held.assign(node=g.index(held["anchor_id"])).query("node >= 0")
+        ids = np.unique(held["poi_id"].to_numpy().astype(np.int64))
+        limits = np.ones(len(g.to) + 2 * len(g.ids), dtype=np.int64)
+        block, slab = max(1, cells // max(len(g.ids), 1)), 1 << 12
+        best = np.full((len(place), most), FAR, dtype=np.int64)
+        whose = np.full((len(place), most), -1, dtype=np.int64)
+        for lo in range(0, len(ids) if most else 0, block):
+            own = ids[lo : lo + block]
+            mine = held[held["poi_id"].isin(own)]
+            seeds = list(zip(np.searchsorted(own, mine["poi_id"].to_numpy().astype(np.int64)).tolist(), mine["node"].tolist(), mine["dist"].tolist(), [False] * len(mine), strict=True))
+            dist, _ = dense_labels(g, seeds, limits, len(own))
+            dist = np.ascontiguousarray(np.where(dist < 0, FAR, dist).T)
+            for p in range(0, len(place), slab):
+                s = slice(p, p + slab)
+                d = np.minimum(dist[n1[s]] + o1[s, None], dist[n2[s]] + o2[s, None])
+                # POIs come in order of id and earlier blocks stand first, so a stable sort leaves ties to the smaller id.
+                both = np.concatenate([best[s], d], axis=1)
+                who = np.concatenate([whose[s], np.broadcast_to(own, d.shape)], axis=1)
+                cutoff = np.partition(both, most - 1, axis=1)[:, most - 1 : most]
+                r, c = np.nonzero(both <= cutoff)
+                order = np.lexsort((c, both[r, c], r))
+                r, c = r[order], c[order]
+                nth = np.arange(len(r)) - np.searchsorted(r, r)
+                r, c, nth = r[nth < most], c[nth < most], nth[nth < most]
+                kept, names = both[r, c], who[r, c]
+                best[s][r, nth], whose[s][r, nth] = kept, names
+        for p in range(0, len(place), slab):
+            s = slice(p, p + slab)
+            r, c = np.nonzero(best[s] < FAR)
+            yield pd.DataFrame({"place": place[s][r], "poi_id": whose[s][r, c], "dist": best[s][r, c]})
+
+    return ends.select("poi_id", "anchor_id", "dist").repartition(parts, "poi_id").mapInPandas(run, "place long, poi_id long, dist long")
+
+
 def expansion_knn(graph: AnchorGraph, pois: DataFrame, queries: DataFrame, *, visits: bool = False) -> DataFrame:
     """Incremental expansion until the frontier reaches the k-th POI."""
     ends = cut(ex.poi_ends(pois, graph))
