@@ -258,8 +258,13 @@ def poi_distance(index: BeaconIndex, pairs: DataFrame, *, radius: str = "zone")
     check_whole(index)
     queries = pairs.select("query_id", "edge_id", "off").distinct().withColumn("k", F.lit(1))
     placed, balls = query_balls(index, queries, radius=radius)
-    least = candidates(index, placed, balls).groupBy("place", "poi_id").agg(F.min("dist").alias("dist"))
-    wanted = pairs.select("query_id", "poi_id").join(placed.select("query_id", "place"), "query_id")
+    wanted = cut(pairs.select("query_id", "poi_id").join(placed.select("query_id", "place"), "query_id"))
+    asked = wanted.select("place", "poi_id").distinct()
+    lists = index.tuples.select("anchor_id", "poi_id", F.col("dist").alias("more")).unionByName(index.ends.select("anchor_id", "poi_id", F.col("dist").alias("more")))
+    met = balls.join(asked, F.col("source_id") == F.col("place")).select("place", "poi_id", "anchor_id", "dist").join(lists, ["anchor_id", "poi_id"])
+    far = met.select("place", "poi_id", (F.col("dist") + F.col("more")).alias("dist"))
+    same = same_gap(index, placed).join(asked, ["place", "poi_id"], "left_semi")
+    least = far.unionByName(same).groupBy("place", "poi_id").agg(F.min("dist").alias("dist"))
     return wanted.join(least, ["place", "poi_id"]).select("query_id", "poi_id", "dist")
 
 
