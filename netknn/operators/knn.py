@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Iterable, Iterator
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
@@ -11,7 +12,7 @@ from pyspark.sql import functions as F
 from netknn.operators import anchors as an
 from netknn.operators import ball as bl
 from netknn.operators import expand as ex
-from netknn.operators.graphkernel import Compact, Lists, expand_query
+from netknn.operators.graphkernel import Compact, Lists, expand_query, nearest_offers
 from netknn.plans import planner
 from netknn.plans.session import cut
 from netknn.schema import AnchorGraph, BeaconIndex
@@ -50,6 +51,8 @@ def radii(index: BeaconIndex, queries: DataFrame, radius: str) -> DataFrame:
 def check_whole(index: BeaconIndex) -> None:
     if index.reach is not None:
         raise ValueError(f"the index holds distances up to {index.reach} alone, for range search")
+    if index.by_category:
+        raise ValueError("the lists of the index are cut by category, for search by category")
 
 
 def check_k(index: BeaconIndex, queries: DataFrame) -> DataFrame:
@@ -161,23 +164,51 @@ def anchor_answers(index: BeaconIndex, sources: DataFrame, *, radius: str = "zon
     return cut(rank_answers(found, own).select(F.col("query_id").alias("anchor_id"), "poi_id", "dist"))
 
 
+#: Anchors whose balls are searched together, and the widest radius for which they are; beyond it each is searched alone.
+TOGETHER, WIDE = 512, 4096
+
+
 def _anchor_kernel(graph: AnchorGraph, asked: DataFrame, offers: DataFrame) -> DataFrame:
-    """The k nearest of each anchor by a bounded search in workers that hold graph and offers, both of a checked size."""
+    """The k nearest of each anchor by a bounded search in workers that hold graph and offers, both of a checked size.
+
+    With a column ``category`` in both, POIs are those of the category asked for, and answers have it too.
+    """
     spark = asked.sparkSession
     shared = spark.sparkContext.broadcast(Offers(graph.gaps.drop("gap_id").toPandas(), offers.toPandas()))
+    kind = ["category"] if "category" in asked.columns else []
 
     def run(batches: Iterable[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         held: Offers = shared.value
         for batch in batches:
-            out = []
-            node = held.graph.index(batch["anchor_id"]).tolist()
-            for n, a, k, radius in zip(node, batch["anchor_id"].tolist(), batch["k"].tolist(), batch["radius"].tolist(), strict=True):
-                seeds, near = ([(n, 0)], []) if n >= 0 else ([], held.lone.get(a, []))
-                out += [(a, p, d) for d, p in expand_query(held.graph, seeds, near, held.by_node, k, radius)[0]]
-            yield pd.DataFrame(out, columns=["anchor_id", "poi_id", "dist"]).astype("int64")
+            batch = batch[batch["category"].isin(held.groups.keys())] if kind else batch
+            node = held.graph.index(batch["anchor_id"])
+            for a, g, k in batch.loc[node < 0, ["anchor_id", *(kind or ["anchor_id"]), "k"]].itertuples(index=False):
+                near = sorted((d, p) for p, d, of in held.lone.get(a, ()) if not kind or of == g)[:k]
+                yield _answers([a] * len(near), [p for _, p in near], [d for d, _ in near], [g] * len(near) if kind else None)
+            batch, node = batch[node >= 0], node[node >= 0]
+            for lo in range(0, len(batch), TOGETHER):
+                some, at = batch.iloc[lo : lo + TOGETHER], node[lo : lo + TOGETHER]
+                group = some["category"].map(held.groups).to_numpy() if kind else np.zeros(len(some), dtype=np.int64)
+                own, first, row = np.unique(at, return_index=True, return_inverse=True)
+                radius, k = some["radius"].to_numpy(), some["k"].to_numpy()
+                if radius.max() <= WIDE:
+                    number, poi, dist = nearest_offers(held.graph, own, radius[first], (row, group, k), held.by_node, max(len(held.groups), 1))
+                else:
+                    found = []
+                    for n, (one, g) in enumerate(zip(at.tolist(), group.tolist(), strict=True)):
+                        found += [(n, p, d) for d, p in expand_query(held.graph, [(one, 0)], [], held.by_node.of(g), int(k[n]), float(radius[n]))[0]]
+                    number, poi, dist = np.array(found, dtype=np.int64).reshape(-1, 3).T
+                yield _answers(some["anchor_id"].to_numpy()[number], poi, dist, some["category"].to_numpy()[number] if kind else None)
 
     parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    return asked.select("anchor_id", "k", "radius").repartition(parts, "anchor_id").mapInPandas(run, "anchor_id long, poi_id long, dist long")
+    columns = [*kind, "anchor_id", "k", "radius"]
+    near = asked.select(columns).repartitionByRange(parts, "anchor_id").sortWithinPartitions("anchor_id")  # neighbours share most of their balls
+    return near.mapInPandas(run, f"anchor_id long, poi_id long, dist long{', category int' if kind else ''}")
+
+
+def _answers(anchor, poi, dist, category=None) -> pd.DataFrame:
+    out = pd.DataFrame({"anchor_id": anchor, "poi_id": poi, "dist": dist}).astype("int64")
+    return out if category is None else out.assign(category=np.asarray(category, dtype=np.int32))
 
 
 def knn_one(index: BeaconIndex, edge_id: int, off: int, k: int, **options) -> DataFrame:
@@ -192,11 +223,16 @@ class Offers:
     def __init__(self, gaps: pd.DataFrame, offers: pd.DataFrame):
         self.graph = Compact.of(gaps)
         node = self.graph.index(offers["anchor_id"])
-        self.by_node = Lists(node, offers["poi_id"].to_numpy(), offers["dist"].to_numpy(), len(self.graph.ids))
-        self.lone: dict[int, list[tuple[int, int]]] = {}
+        self.groups: dict[int, int] = {}
+        group = None
+        if "category" in offers:
+            group, names = pd.factorize(offers["category"])
+            self.groups = {int(name): at for at, name in enumerate(names)}
+        self.by_node = Lists(node, offers["poi_id"].to_numpy(), offers["dist"].to_numpy(), len(self.graph.ids), group)
+        self.lone: dict[int, list[tuple]] = {}
         lone = offers[node < 0]
-        for a, p, d in zip(lone["anchor_id"].tolist(), lone["poi_id"].tolist(), lone["dist"].tolist(), strict=True):
-            self.lone.setdefault(a, []).append((p, d))
+        for a, p, d, *of in lone[["anchor_id", "poi_id", "dist", *(["category"] if self.groups else [])]].itertuples(index=False):
+            self.lone.setdefault(int(a), []).append((int(p), int(d), *(of or [0])))
 
 
 def search_kernel(graph: AnchorGraph, placed: DataFrame, offers: DataFrame, ends: DataFrame, *, slack: int = 0, on_reach: bool = False, visits: bool = False) -> DataFrame:
@@ -229,7 +265,7 @@ def search_kernel(graph: AnchorGraph, placed: DataFrame, offers: DataFrame, ends
                 near = list(zip(map(int, poi), map(int, off), strict=True))
                 for n, a, d in zip(node, anchor, at, strict=True):
                     if n < 0:
-                        near += [(p, more + int(d)) for p, more in held.lone.get(int(a), ())]
+                        near += [(p, more + int(d)) for p, more, _ in held.lone.get(int(a), ())]
                 answer, seen = expand_query(held.graph, seeds, near, held.by_node, int(k), radius, slack, on_reach)
                 if visits:
                     out.append((place, seen))
@@ -283,10 +319,13 @@ def within(index: BeaconIndex, queries: DataFrame, distance: int, *, radius: str
 def knn_category(index: BeaconIndex, categories: DataFrame, queries: DataFrame, *, radius: str = "zone") -> DataFrame:
     """k nearest POIs of each query's own category: ``queries`` has ``category``, ``categories(poi_id, category)``.
 
-    The lists of an uncapped index are ranked by category, so one index serves all of them.
+    An index by category has a short list of each for every beacon, and queries share the searches of the ends of their gaps; the lists of an uncapped index
+    are ranked by category, so one serves all of them, also of other POIs' categories than those it was built with.
     """
+    if index.by_category:
+        return _shared_by_category(index, categories, queries, radius)
     if index.cap is not None:
-        raise ValueError("a cap over all categories may hide POIs of one; build without it")
+        raise ValueError("a cap over all categories may hide POIs of one; build without it or by category")
     check_whole(index)
     placed, balls = query_balls(index, queries, radius=radius)
     wanted = queries.select("query_id", "category")
@@ -294,3 +333,32 @@ def knn_category(index: BeaconIndex, categories: DataFrame, queries: DataFrame,
     found = placed.select("query_id", "k", "place").join(wanted, "query_id").join(least, "place").where("category = of")
     rank = F.row_number().over(Window.partitionBy("query_id").orderBy("dist", "poi_id"))
     return found.withColumn("rank", rank).where("rank <= k").select("query_id", "rank", "poi_id", "dist")
+
+
+def _shared_by_category(index: BeaconIndex, categories: DataFrame, queries: DataFrame, radius: str) -> DataFrame:
+    """As ``_shared``, for pairs of an anchor and a category."""
+    if index.flags is not None and index.border != "halo" and radius != "guarded":
+        raise ValueError("answers by category need a uniform plan, the halo rule or the guarded radius")
+    graph, spare = index.graph, index.cap
+    k = F.when(F.col("k") <= spare, F.col("k")).otherwise(F.raise_error(F.lit(f"k is larger than the cap {spare} of the index")).cast("int"))
+    placed = cut(positions(queries.withColumn("k", k), graph).join(queries.select("query_id", "category"), "query_id").where("category is not null"))
+    at = cut(an.ends_of(placed.groupBy("place", "gap_id", "goff", "category").agg(F.max("k").alias("k")), graph))
+    sources = cut(at.groupBy("anchor_id", "category").agg(F.max("k").alias("k")))
+    ends = index.ends.join(categories.select("poi_id", F.col("category").alias("of")), "poi_id").withColumn("category", F.col("of").cast("int")).where("category is not null")
+    offers = cut(index.tuples.select("anchor_id", "poi_id", "dist", "category").unionByName(ends.select("anchor_id", "poi_id", "dist", "category")))
+    asked = anchor_radii(index, sources, radius)
+    if planner.fits(graph.gaps) and planner.fits(offers, each=planner.BYTES_PER_OFFER):
+        answers = _anchor_kernel(graph, asked, offers)
+    else:
+        seeds = asked.groupBy("anchor_id").agg(F.max("radius").alias("radius")).select(F.col("anchor_id").alias("source_id"), "anchor_id", F.lit(0).cast("long").alias("dist"), "radius")
+        balls = bl.ball(seeds, graph).join(asked.select(F.col("anchor_id").alias("source_id"), "category", "k"), "source_id")
+        met = balls.join(offers.withColumnRenamed("dist", "more"), ["anchor_id", "category"])
+        least = met.groupBy("source_id", "category", "k", "poi_id").agg(F.min(F.col("dist") + F.col("more")).alias("dist"))
+        nth = F.row_number().over(Window.partitionBy("source_id", "category").orderBy("dist", "poi_id"))
+        answers = least.withColumn("nth", nth).where("nth <= k").select(F.col("source_id").alias("anchor_id"), "poi_id", "dist", "category")
+    far = at.select("place", "anchor_id", "end_dist", "category").join(answers, ["anchor_id", "category"]).select("place", "category", "poi_id", (F.col("end_dist") + F.col("dist")).alias("dist"))
+    here = ends.select("gap_id", "poi_id", "category", F.col("goff").alias("poff")).distinct()
+    same = placed.select("place", "gap_id", "goff", "category").distinct().join(here, ["gap_id", "category"]).select("place", "category", "poi_id", F.abs(F.col("goff") - F.col("poff")).alias("dist"))
+    least = far.unionByName(same).groupBy("place", "category", "poi_id").agg(F.min("dist").alias("dist"))
+    best = least.withColumn("rank", F.row_number().over(Window.partitionBy("place", "category").orderBy("dist", "poi_id"))).where(F.col("rank") <= spare)
+    return placed.select("query_id", "k", "place", "category").join(best, ["place", "category"]).where("rank <= k").select("query_id", "rank", "poi_id", "dist")
