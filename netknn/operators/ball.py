@@ -12,7 +12,7 @@ from netknn.operators.expand import directed
 from netknn.operators.graphkernel import Compact
 from netknn.operators.graphkernel import ball as ball_of
 from netknn.plans import planner
-from netknn.plans.session import cut
+from netknn.plans.session import cut, drop
 from netknn.schema import AnchorGraph
 
 
@@ -63,13 +63,23 @@ def _finish(g: Compact, source, held: list) -> list[tuple[int, int, int]]:
 
 
 def _frontier(seeds: DataFrame, graph: AnchorGraph) -> DataFrame:
-    arcs = cut(directed(graph.gaps).select("src", "to", "len"))
-    best = cut(seeds.where("dist <= radius").groupBy("source_id", "anchor_id").agg(F.min("dist").alias("dist"), F.max("radius").alias("radius")))
-    changed = best
+    return rounds(seeds, cut(arcs_of(graph))).select("source_id", "anchor_id", "dist")
+
+
+def arcs_of(graph: AnchorGraph) -> DataFrame:
+    return directed(graph.gaps).select("src", "to", "len")
+
+
+def rounds(seeds: DataFrame, arcs: DataFrame) -> DataFrame:
+    """Balls by relaxing changed distances over ``arcs`` until none changes, as a frame from ``cut``; each round drops the files of that before."""
+    held = cut(seeds.where("dist <= radius").groupBy("source_id", "anchor_id").agg(F.min("dist").alias("dist"), F.max("radius").alias("radius")))
+    best, changed = held, held
     while changed.take(1):
         step = changed.join(arcs, changed["anchor_id"] == arcs["src"]).select("source_id", F.col("to").alias("anchor_id"), (F.col("dist") + F.col("len")).alias("dist"), "radius").where("dist <= radius")
         merged = best.withColumn("old", F.col("dist")).unionByName(step.withColumn("old", F.lit(None).cast("long")))
-        now = cut(merged.groupBy("source_id", "anchor_id").agg(F.min("dist").alias("dist"), F.max("radius").alias("radius"), F.min("old").alias("old")))
+        now, spent = cut(merged.groupBy("source_id", "anchor_id").agg(F.min("dist").alias("dist"), F.max("radius").alias("radius"), F.min("old").alias("old"))), held
         changed = now.where("old is null or old <> dist").drop("old")
-        best = now.drop("old")
-    return best.select("source_id", "anchor_id", "dist")
+        best, held = now.drop("old"), now
+        del step, merged, now
+        drop(spent)
+    return held

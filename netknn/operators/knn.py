@@ -14,7 +14,7 @@ from netknn.operators import ball as bl
 from netknn.operators import expand as ex
 from netknn.operators.graphkernel import Compact, Lists, expand_query, nearest_offers
 from netknn.plans import planner
-from netknn.plans.session import cut
+from netknn.plans.session import cut, drop
 from netknn.schema import AnchorGraph, BeaconIndex
 
 ANSWERS = "query_id long, rank int, poi_id long, dist long"
@@ -158,10 +158,29 @@ def anchor_answers(index: BeaconIndex, sources: DataFrame, *, radius: str = "zon
     if strategy is None and planner.fits(graph.gaps) and planner.fits(offers, each=planner.BYTES_PER_OFFER):
         return _anchor_kernel(graph, asked, offers)
     seeds = asked.select(F.col("anchor_id").alias("source_id"), "anchor_id", F.lit(0).cast("long").alias("dist"), "radius")
-    balls = bl.ball(seeds, graph, strategy=strategy)
+    frontier = strategy == "frontier" or (strategy is None and not planner.fits(graph.gaps))
+    if not frontier:
+        return cut(_ball_answers(bl.ball(seeds, graph, strategy=strategy), offers, asked))
+    # Balls by rounds lie in files: those of one batch of sources at a time, of which only the answers stay.
+    batches = -(-sources.count() // BATCH)
+    arcs, offers, found = cut(bl.arcs_of(graph)), cut(offers), None
+    for number in range(batches):
+        mine = F.pmod(F.xxhash64("anchor_id"), F.lit(batches)) == number
+        balls = bl.rounds(seeds.where(mine), arcs)
+        answers = cut(_ball_answers(balls, offers, asked.where(mine)))
+        drop(balls)
+        found = answers if found is None else found.unionByName(answers)
+    return found if found is not None else cut(_ball_answers(seeds, offers, asked))
+
+
+#: Sources whose balls by rounds are there at one time.
+BATCH = 32768
+
+
+def _ball_answers(balls: DataFrame, offers: DataFrame, asked: DataFrame) -> DataFrame:
     found = balls.join(offers.withColumnRenamed("dist", "more"), "anchor_id").select(F.col("source_id").alias("place"), "poi_id", (F.col("dist") + F.col("more")).alias("dist"))
     own = asked.select(F.col("anchor_id").alias("query_id"), "k", F.col("anchor_id").alias("place"))
-    return cut(rank_answers(found, own).select(F.col("query_id").alias("anchor_id"), "poi_id", "dist"))
+    return rank_answers(found, own).select(F.col("query_id").alias("anchor_id"), "poi_id", "dist")
 
 
 #: Anchors whose balls are searched together, and the widest radius for which they are; beyond it each is searched alone.
