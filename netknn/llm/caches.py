@@ -25,7 +25,12 @@ def claim(name: str) -> None:
     for other, clear in _CLEAR.items():
         if other != name:
             clear()
+    give_back()
+
+
+def give_back() -> None:
+    """Give freed memory of this Python process back to the system; an operator's learning on the driver ends with it, too."""
     gc.collect()
     trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
-    if trim is not None:  # gives freed memory back where the C library can
+    if trim is not None:  # where the C library can
         trim(0)

@@ -14,16 +14,16 @@ training row names a language; repeated rows stay; ties go to the first language
 from __future__ import annotations
 
 import sys
-from collections.abc import Iterable, Iterator
+from collections.abc import Iterable, Iterator, Sequence
 
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from netknn.llm.caches import claim
+from netknn.llm.caches import claim, give_back
 from netknn.llm.sampling import by_label
-from netknn.plans.session import bound_batches
+from netknn.plans.session import bound_batches, clear_shuffles
 
 ORDER = 3
 SIZE = 1 << 15
@@ -87,12 +87,25 @@ class Model:
         return self.languages[best], float(p[best])
 
 
+class Vectors(Sequence):
+    """The vectors of rows of features, each made when it is asked for."""
+
+    def __init__(self, model: Model, rows: list[tuple[np.ndarray, np.ndarray]]):
+        self.model, self.rows = model, rows
+
+    def __len__(self) -> int:
+        return len(self.rows)
+
+    def __getitem__(self, k: int) -> tuple[np.ndarray, np.ndarray]:
+        return self.model.vector(self.rows[k])
+
+
 def softmax(z: np.ndarray) -> np.ndarray:
     e = np.exp(z - z.max(axis=-1, keepdims=True))
     return e / e.sum(axis=-1, keepdims=True)
 
 
-def train(rows: list, truth: np.ndarray, classes: int, *, alpha: float = 0.5, beta: float = 1.0, l1: float = 1e-3, l2: float = 1e-3, passes: int = 3, seed: int = 5) -> np.ndarray:
+def train(rows: Sequence, truth: np.ndarray, classes: int, *, alpha: float = 0.5, beta: float = 1.0, l1: float = 1e-3, l2: float = 1e-3, passes: int = 3, seed: int = 5) -> np.ndarray:
     """Follow-the-regularised-leader with per-coordinate rates; L1 keeps weights at zero until their evidence exceeds it."""
     z, n = np.zeros((SIZE, classes)), np.zeros((SIZE, classes))
 
@@ -150,6 +163,13 @@ def document_frequencies(rows: DataFrame, text_col: str = "text") -> tuple[np.nd
     return total[:SIZE], int(total[SIZE])
 
 
+def _sampled(taken: DataFrame) -> list[tuple[tuple[np.ndarray, np.ndarray], str]]:
+    """(features, lang) of the rows with a letter, in order of id, text and lang; no text stays, and numbers are as short as ``SIZE`` allows."""
+    rows = sorted(taken.toLocalIterator(), key=lambda r: (r["id"], r["text"], r["lang"]))
+    found = ((features(r["text"]), r["lang"]) for r in rows)
+    return [((f[0].astype(np.uint16), f[1].astype(np.int32)), lang) for f, lang in found if f is not None]
+
+
 def fit(rows: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang") -> Model:
     """A model from all rows with text and language.
 
@@ -161,22 +181,24 @@ def fit(rows: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", lang
     ids = ranked.orderBy("k", "y").limit(SAMPLE).select("id", F.col("y").alias("lang"))
     chosen = F.broadcast(rows.sparkSession.createDataFrame(ids.collect(), ids.schema))
     taken = known.join(chosen, ["id", "lang"]).select("id", "text", "lang")
-    sample = [(features(r["text"]), r["lang"]) for r in sorted(taken.toLocalIterator(), key=lambda r: (r["id"], r["text"], r["lang"]))]
-    sample = [(f, lang) for f, lang in sample if f is not None]
+    sample = _sampled(taken)
     languages = sorted({lang for _, lang in sample})
     if not languages:
         return Model([], np.ones(SIZE), np.zeros((SIZE, 0)))
     df, n = document_frequencies(known)
     model = Model(languages, np.log((1 + n) / (1 + df)) + 1, np.zeros((SIZE, len(languages))))
     number = {lang: k for k, lang in enumerate(languages)}
-    vectors = [model.vector(f) for f, _ in sample]
     truth = np.array([number[lang] for _, lang in sample])
     back = np.arange(len(sample)) % 5 == 4
     shown = np.flatnonzero(~back)
-    model.weights = train([vectors[k] for k in shown], truth[shown], len(languages))
+    model.weights = train(Vectors(model, [sample[k][0] for k in shown]), truth[shown], len(languages))
     if back.any():
-        logits = np.array([vectors[k][1] @ model.weights[vectors[k][0]] for k in np.flatnonzero(back)])
+        held = Vectors(model, [sample[k][0] for k in np.flatnonzero(back)])
+        logits = np.array([v @ model.weights[where] for where, v in held])
         model.temperature = calibrate(logits, truth[back])
+    del sample
+    give_back()
+    clear_shuffles(rows.sparkSession)
     return model
 
 

@@ -34,7 +34,7 @@ from pyspark.sql import functions as F
 from netknn.llm.bktree import near_in_shards
 from netknn.llm.caches import claim
 from netknn.operators.components import components
-from netknn.plans.session import bound_batches, cut
+from netknn.plans.session import bound_batches, clear_shuffles, cut, drop
 
 SAMPLE, COMMON, EPS = 5000, 200_000, 1e-9
 BITS = 512
@@ -228,7 +228,9 @@ def _verified(pairs: DataFrame, docs: DataFrame, first: DataFrame, size: int, si
     few = wanted.count() <= WANTED
     texts = cut(docs.join(F.broadcast(wanted) if few else wanted, "key").groupBy("node").agg(F.first("text").alias("text")))
     a, b = texts.select(F.col("node").alias("a"), F.col("text").alias("ta")), texts.select(F.col("node").alias("b"), F.col("text").alias("tb"))
-    return cut(pairs.join(b, "b").join(a, "a").select("a", "b", "ta", "tb").mapInPandas(run, "a long, b long"))
+    links = cut(pairs.join(b, "b").join(a, "a").select("a", "b", "ta", "tb").mapInPandas(run, "a long, b long"))
+    drop(pairs, wanted, texts)
+    return links
 
 
 def copy_groups(docs: DataFrame, *, shingle: int = 5, similarity: float = 0.8, seed: int = 42, text_col: str = "text") -> DataFrame:
@@ -237,8 +239,10 @@ def copy_groups(docs: DataFrame, *, shingle: int = 5, similarity: float = 0.8, s
     docs = docs.select(text_key(text_col).alias("key"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
     first = _prefixes(docs, shingle, similarity, seed).groupBy("key").agg(*[F.first(c).alias(c) for c in ("n", "prefix", "fp", "parity", "odd")])
     first = cut(first.withColumn("node", F.monotonically_increasing_id()))  # numbers stay as they are once written
+    clear_shuffles(docs.sparkSession)
     sketch = first.select("node", "n", "fp", "parity")
     met = cut(_shards(first))
+    clear_shuffles(docs.sparkSession)
     limits = {"radius": RADIUS, "share": share_apart(similarity) + EPS}
     tested = cut(near_in_shards(met.join(sketch, "node").withColumn("g", F.col("node")), nearest=True, **limits).distinct())
     links = _verified(tested, docs, first, shingle, similarity)
@@ -246,6 +250,8 @@ def copy_groups(docs: DataFrame, *, shingle: int = 5, similarity: float = 0.8, s
     placed = met.join(groups, met["node"] == groups["_node"], "left").withColumn("g", F.coalesce("component", "node"))
     split = placed.groupBy("h").agg(F.min("g").alias("_least"), F.max("g").alias("_most")).where("_least <> _most")
     near = cut(near_in_shards(placed.join(split, "h").join(sketch, "node"), **limits).distinct())
+    drop(met)
     more = _verified(near.join(tested, ["a", "b"], "left_anti"), docs, first, shingle, similarity)
+    drop(tested, near)
     groups = components(links.unionAll(more)).withColumnRenamed("node", "_node")
     return first.join(groups, first["node"] == groups["_node"], "left").select("key", F.coalesce("component", "node").alias("component"))

@@ -34,10 +34,10 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from netknn.llm.caches import claim
+from netknn.llm.caches import claim, give_back
 from netknn.llm.carry import travelling
 from netknn.llm.sampling import by_label
-from netknn.plans.session import bound_batches
+from netknn.plans.session import bound_batches, clear_shuffles
 
 SAMPLE = 3000  # rows of either label that are learned from
 STEMS = range(3, 9)  # lengths of stems
@@ -208,18 +208,20 @@ class Model:
         return 1 / (1 + np.exp(-np.clip(self.inputs(totals) @ self.weights, -30, 30)))
 
 
-def _word_counts(texts: list[str]) -> tuple[list[set[str]], Counter]:
-    words = [set(_CORE.findall(t.lower())) for t in texts]
-    count: Counter = Counter()
-    for w in words:
-        count.update(w)
-    return words, count
+def _words(text: str, shared: dict[str, str]) -> set[str]:
+    """The words of a text; equal words of all texts are one object, so that a sample takes little memory."""
+    return {shared.setdefault(w, w) for w in _CORE.findall(text.lower())}
 
 
 def learn_lexicon(toxic: list[str], clean: list[str]) -> dict[str, float]:
     """Weights of words (ending in $) and stems, chosen greedily by the toxic rows that they newly explain."""
-    words, in_toxic = _word_counts(toxic)
-    _, in_clean = _word_counts(clean)
+    shared: dict[str, str] = {}
+    words = [_words(t, shared) for t in toxic]
+    in_toxic, in_clean = Counter(), Counter()
+    for w in words:
+        in_toxic.update(w)
+    for t in clean:
+        in_clean.update(_words(t, shared))
 
     def spread(count: Counter) -> Counter:
         out: Counter = Counter()
@@ -324,7 +326,11 @@ def fit(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id", text_col:
     x = Model.inputs(np.array([grammar.matches(r["text"]) for r in seen]))
     importance = np.where(y == 1, counts[1] / y.sum(), counts[0] / (1 - y).sum())
     importance *= len(y) / importance.sum()
-    return Model(lexicon, _logistic(x, y, importance))
+    model = Model(lexicon, _logistic(x, y, importance))
+    del taken, halves, seen, grammar
+    give_back()
+    clear_shuffles(docs.sparkSession)
+    return model
 
 
 def held_out(doc_id):
