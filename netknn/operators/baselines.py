@@ -21,8 +21,9 @@ from netknn.operators import anchors as an
 from netknn.operators import ball as bl
 from netknn.operators import expand as ex
 from netknn.operators import knn as kn
-from netknn.operators.graphkernel import Best, Compact, dense_labels, landmarks, two_sided
+from netknn.operators.graphkernel import Best, Compact, landmarks, two_sided
 from netknn.operators.graphkernel import ball as ball_of
+from netknn.operators.sweeps import Chains, batches
 from netknn.plans import planner
 from netknn.plans.session import cut
 from netknn.schema import AnchorGraph
@@ -56,54 +57,83 @@ def brute_knn(graph: AnchorGraph, pois: DataFrame, queries: DataFrame, *, strate
     return kn.rank_answers(far.unionByName(_same_gap(placed, ends)), placed)
 
 
-def _brute_blocks(graph: AnchorGraph, ends: DataFrame, at: DataFrame, cells: int = 1 << 22) -> DataFrame:
-    """(place, poi_id, dist): of each block of POIs the k nearest to each position, by distances of them all.  ``cells``: distances held at a time."""
+def _brute_blocks(graph: AnchorGraph, ends: DataFrame, at: DataFrame, cells: int = 1 << 25) -> DataFrame:
+    """(place, poi_id, dist): the k nearest POIs to each position, by distances of them all.  ``cells``: distances from anchors held at a time.
+
+    A task takes POIs of one tile after another, to every anchor and on to every position, and keeps the k least of its own for each; these are
+    joined slab by slab of the positions.
+    """
     spark = ends.sparkSession
     g = Compact.of(graph.gaps.drop("gap_id").toPandas())  # of a checked size, as are the positions
     rows = at.toPandas().sort_values("place", kind="stable")
     place, first = np.unique(rows["place"].to_numpy(), return_index=True)
-    node, off = g.index(rows["anchor_id"]), rows["end_dist"].to_numpy()
+    node, off = g.index(rows["anchor_id"]).astype(np.int32), rows["end_dist"].to_numpy().astype(np.int32)
     # One end or two; a single one counts twice.
     last = np.concatenate([first[1:], [len(rows)]]).astype(int) - 1
     most = int(rows["k"].max()) if len(rows) else 0
+    block = max(1, cells // max(len(g.ids), 1))
     shared = spark.sparkContext.broadcast((g, place, node[first], off[first], node[last], off[last]))
-    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    del rows, node, off
 
-    def run(batches: Iterable[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    def run(frames: Iterable[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         g, place, n1, o1, n2, o2 = shared.value
-        held = pd.concat(list(batches) or [pd.DataFrame(columns=["poi_id", "anchor_id", "dist"])])
+        held = pd.concat(list(frames) or [pd.DataFrame(columns=["poi_id", "anchor_id", "dist", "tile"])])
         held = held.assign(node=g.index(held["anchor_id"])).query("node >= 0")
-        ids = np.unique(held["poi_id"].to_numpy().astype(np.int64))
-        limits = np.ones(len(g.to) + 2 * len(g.ids), dtype=np.int64)
-        block, slab = max(1, cells // max(len(g.ids), 1)), 1 << 12
-        best = np.full((len(place), most), FAR, dtype=np.int64)
+        chains = Chains.of(g)
+        none = chains.far - 1  # farther than any distance
+        best = np.full((len(place), most), none, dtype=chains.kind)
         whose = np.full((len(place), most), -1, dtype=np.int64)
-        for lo in range(0, len(ids) if most else 0, block):
-            own = ids[lo : lo + block]
-            mine = held[held["poi_id"].isin(own)]
-            seeds = list(zip(np.searchsorted(own, mine["poi_id"].to_numpy().astype(np.int64)).tolist(), mine["node"].tolist(), mine["dist"].tolist(), [False] * len(mine), strict=True))
-            dist, _ = dense_labels(g, seeds, limits, len(own))
-            dist = np.ascontiguousarray(np.where(dist < 0, FAR, dist).T)
-            for p in range(0, len(place), slab):
-                s = slice(p, p + slab)
-                d = np.minimum(dist[n1[s]] + o1[s, None], dist[n2[s]] + o2[s, None])
-                # POIs come in order of id and earlier blocks stand first, so a stable sort leaves ties to the smaller id.
-                both = np.concatenate([best[s], d], axis=1)
-                who = np.concatenate([whose[s], np.broadcast_to(own, d.shape)], axis=1)
-                cutoff = np.partition(both, most - 1, axis=1)[:, most - 1 : most]
-                r, c = np.nonzero(both <= cutoff)
-                order = np.lexsort((c, both[r, c], r))
-                r, c = r[order], c[order]
-                nth = np.arange(len(r)) - np.searchsorted(r, r)
-                r, c, nth = r[nth < most], c[nth < most], nth[nth < most]
-                kept, names = both[r, c], who[r, c]
-                best[s][r, nth], whose[s][r, nth] = kept, names
-        for p in range(0, len(place), slab):
-            s = slice(p, p + slab)
-            r, c = np.nonzero(best[s] < FAR)
-            yield pd.DataFrame({"place": place[s][r], "poi_id": whose[s][r, c], "dist": best[s][r, c]})
-
-    return ends.select("poi_id", "anchor_id", "dist").repartition(parts, "poi_id").mapInPandas(run, "place long, poi_id long, dist long")
+        for ids, mine in batches(held["poi_id"].to_numpy().astype(np.int64), held["tile"].to_numpy(), block) if most else ():
+            own = held.iloc[mine]
+            dist = chains.batch(np.searchsorted(ids, own["poi_id"].to_numpy().astype(np.int64)), own["node"].to_numpy(), own["dist"].to_numpy(), len(ids)).everywhere()
+            for p in range(0, len(place), SLAB):
+                s = slice(p, p + SLAB)
+                d = dist[n1[s]]
+                d += o1[s, None]
+                other = dist[n2[s]]
+                other += o2[s, None]
+                np.minimum(d, other, out=d)
+                near = d <= np.minimum(best[s, -1:], none - 1)
+                if most <= len(ids) and near.sum() > 4 * len(d) * most:
+                    near &= d <= np.partition(d, most - 1, axis=1)[:, most - 1 : most]
+                r, c = np.nonzero(near)
+                if len(r):
+                    some = np.unique(r)
+                    merged = _k_least(
+                        np.concatenate([np.repeat(some, most), r]), np.concatenate([best[s][some].ravel(), d[r, c]]), np.concatenate([whose[s][some].ravel(), ids[c]]), most
+                    )
+                    best[s][some], whose[s][some] = (x.reshape(-1, most) for x in merged[1:])
+        for p in range(0, len(place) if most else 0, SLAB):
+            s = slice(p, p + SLAB)
+            yield pd.DataFrame({"slab": [p], "best": [best[s].astype(np.int64).tobytes()], "whose": [whose[s].tobytes()]})
+
+    def join(parts: pd.DataFrame) -> pd.DataFrame:
+        at = int(parts["slab"].iloc[0])
+        own = shared.value[1][at : at + SLAB]
+        best, whose = (np.concatenate([np.frombuffer(x, dtype=np.int64) for x in parts[c]]) for c in ("best", "whose"))
+        row = np.tile(np.repeat(np.arange(len(own)), most), len(parts))
+        known = whose >= 0
+        row, best, whose = _k_least(row[known], best[known], whose[known], most)
+        return pd.DataFrame({"place": own[row], "poi_id": whose, "dist": best})
+
+    # As many tasks as run at a time: each hands on k for every position.
+    tasks = spark.sparkContext.defaultParallelism
+    dealt = ends.select("poi_id", "anchor_id", "dist").join(ex.poi_tiles(ends, graph, block), "poi_id").repartition(tasks, "tile")
+    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    found = dealt.mapInPandas(run, "slab long, best binary, whose binary").repartition(parts, "slab")
+    return found.groupBy("slab").applyInPandas(join, "place long, poi_id long, dist long")
+
+
+#: Positions whose distances from a block of POIs are made at a time.
+SLAB = 4096
+
+
+def _k_least(row: np.ndarray, dist: np.ndarray, poi: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Of each row the ``k`` least by distance, ties by id."""
+    order = np.lexsort((poi, dist, row))
+    row, dist, poi = row[order], dist[order], poi[order]
+    first = np.arange(len(row)) - np.searchsorted(row, row) < k
+    return row[first], dist[first], poi[first]
 
 
 def expansion_knn(graph: AnchorGraph, pois: DataFrame, queries: DataFrame, *, visits: bool = False) -> DataFrame:
