@@ -12,7 +12,7 @@ from netknn.operators.expand import directed
 from netknn.operators.graphkernel import Compact
 from netknn.operators.graphkernel import ball as ball_of
 from netknn.plans import planner
-from netknn.plans.session import cut, drop
+from netknn.plans.session import cut, drop, local
 from netknn.schema import AnchorGraph
 
 
@@ -34,7 +34,7 @@ def ball(seeds: DataFrame, graph: AnchorGraph, *, strategy: str | None = None) -
 
 def _replicated(seeds: DataFrame, graph: AnchorGraph) -> DataFrame:
     spark = seeds.sparkSession
-    compact = spark.sparkContext.broadcast(Compact.of(graph.gaps.drop("gap_id").toPandas()))  # of a checked size
+    compact = spark.sparkContext.broadcast(Compact.of(local(graph.gaps.drop("gap_id"))))  # of a checked size
     parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
 
     def run(batches: Iterable[pd.DataFrame]) -> Iterator[pd.DataFrame]:

@@ -25,7 +25,7 @@ from netknn.operators.graphkernel import Best, Compact, landmarks, two_sided
 from netknn.operators.graphkernel import ball as ball_of
 from netknn.operators.sweeps import Chains, batches
 from netknn.plans import planner
-from netknn.plans.session import cut
+from netknn.plans.session import cut, local
 from netknn.schema import AnchorGraph
 
 FAR = 1 << 60  # no bound on the radius
@@ -64,8 +64,8 @@ def _brute_blocks(graph: AnchorGraph, ends: DataFrame, at: DataFrame, cells: int
     joined slab by slab of the positions.
     """
     spark = ends.sparkSession
-    g = Compact.of(graph.gaps.drop("gap_id").toPandas())  # of a checked size, as are the positions
-    rows = at.toPandas().sort_values("place", kind="stable")
+    g = Compact.of(local(graph.gaps.drop("gap_id")))  # of a checked size, as are the positions
+    rows = local(at).sort_values("place", kind="stable")
     place, first = np.unique(rows["place"].to_numpy(), return_index=True)
     node, off = g.index(rows["anchor_id"]).astype(np.int32), rows["end_dist"].to_numpy().astype(np.int32)
     # One end or two; a single one counts twice.
@@ -160,7 +160,7 @@ def bidirectional_distance(graph: AnchorGraph, pois: DataFrame, pairs: DataFrame
     if not planner.fits(graph.gaps):
         raise ValueError("the gap graph is too large for every worker")
     spark = graph.gaps.sparkSession
-    whole = Compact.of(graph.gaps.drop("gap_id").toPandas())  # of a checked size
+    whole = Compact.of(local(graph.gaps.drop("gap_id")))  # of a checked size
     shared = spark.sparkContext.broadcast((whole, landmarks(whole)))
     q = an.ends_of(an.to_gap(pairs, graph).select("query_id", "poi_id", "gap_id", "goff"), graph)
     key = ["query_id", "poi_id", "gap_id", "goff"]
@@ -263,8 +263,8 @@ def region_knn(graph: AnchorGraph, built: dict[str, DataFrame], queries: DataFra
     """Incremental expansion that crosses POI-free regions by their shortcuts."""
     if not planner.fits(graph.gaps) or not planner.fits(built["shortcuts"]):
         raise ValueError("graph or shortcuts are too large for every worker")
-    g = Compact.of(graph.gaps.drop("gap_id").toPandas())
-    tiles, cuts, busy, ends = (built[x].toPandas() for x in ("tiles", "shortcuts", "busy", "ends"))
+    g = Compact.of(local(graph.gaps.drop("gap_id")))
+    tiles, cuts, busy, ends = (local(built[x]) for x in ("tiles", "shortcuts", "busy", "ends"))
     levels = range(int(tiles["level"].max()) + 1)
 
     def nodes(ids) -> list[int]:

@@ -14,7 +14,7 @@ from netknn.operators import ball as bl
 from netknn.operators import expand as ex
 from netknn.operators.graphkernel import Compact, Lists, expand_query, nearest_offers
 from netknn.plans import planner
-from netknn.plans.session import cut, drop
+from netknn.plans.session import cut, drop, local
 from netknn.schema import AnchorGraph, BeaconIndex
 
 ANSWERS = "query_id long, rank int, poi_id long, dist long"
@@ -193,7 +193,7 @@ def _anchor_kernel(graph: AnchorGraph, asked: DataFrame, offers: DataFrame) -> D
     With a column ``category`` in both, POIs are those of the category asked for, and answers have it too.
     """
     spark = asked.sparkSession
-    shared = spark.sparkContext.broadcast(Offers(graph.gaps.drop("gap_id").toPandas(), offers.toPandas()))
+    shared = spark.sparkContext.broadcast(Offers(local(graph.gaps.drop("gap_id")), local(offers)))
     kind = ["category"] if "category" in asked.columns else []
 
     def run(batches: Iterable[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -263,7 +263,7 @@ def search_kernel(graph: AnchorGraph, placed: DataFrame, offers: DataFrame, ends
     spark = placed.sparkSession
     if not planner.fits(graph.gaps) or not planner.fits(offers, each=planner.BYTES_PER_OFFER):
         raise ValueError("graph or index is too large for every worker; use the ball join")
-    shared = spark.sparkContext.broadcast(Offers(graph.gaps.drop("gap_id").toPandas(), offers.select("anchor_id", "poi_id", "dist").toPandas()))
+    shared = spark.sparkContext.broadcast(Offers(local(graph.gaps.drop("gap_id")), local(offers.select("anchor_id", "poi_id", "dist"))))
     distinct = placed.groupBy("place").agg(F.first("gap_id").alias("gap_id"), F.first("goff").alias("goff"), F.max("k").alias("k"), F.max("radius").alias("radius"))
     at = an.ends_of(distinct, graph).groupBy("place", "k", "radius", "gap_id", "goff").agg(F.collect_list(F.struct("anchor_id", "end_dist")).alias("seeds"))
     here = ends.select("gap_id", "poi_id", F.col("goff").alias("poff")).distinct()

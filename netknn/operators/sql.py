@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 from netknn.operators import knn as kn
 from netknn.operators.graphkernel import expand_query
 from netknn.plans import planner
+from netknn.plans.session import local
 from netknn.schema import BeaconIndex
 
 
@@ -28,11 +29,11 @@ def register_knn(spark: SparkSession, index: BeaconIndex, name: str = "knn_looku
     if not planner.fits(index.graph.gaps) or not planner.fits(index.tuples, each=planner.BYTES_PER_OFFER):
         raise ValueError("graph or index is too large for every worker; use knn()")
     offers = index.tuples.select("anchor_id", "poi_id", "dist").unionByName(index.ends.select("anchor_id", "poi_id", "dist"))
-    gaps = index.graph.gaps.toPandas()
-    held = kn.Offers(gaps.drop(columns="gap_id"), offers.toPandas())
+    gaps = local(index.graph.gaps)
+    held = kn.Offers(gaps.drop(columns="gap_id"), local(offers))
     sides = {g: (a, b, n) for g, a, b, n in zip(*(gaps[c].tolist() for c in ("gap_id", "a", "b", "len")), strict=True)}
     direct: dict[int, list[tuple[int, int]]] = {}
-    for g, p, off in index.ends.select("gap_id", "poi_id", "goff").distinct().toPandas().itertuples(index=False):
+    for g, p, off in local(index.ends.select("gap_id", "poi_id", "goff").distinct()).itertuples(index=False):
         direct.setdefault(int(g), []).append((int(p), int(off)))
     shared = spark.sparkContext.broadcast((held, sides, direct))
     radius = max(index.stride_hot, index.stride_cold) * index.graph.spacing

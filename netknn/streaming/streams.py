@@ -20,7 +20,7 @@ from netknn.operators import mixture as mx
 from netknn.operators.graphkernel import expand_query
 from netknn.operators.mixture import Mixture
 from netknn.plans import planner
-from netknn.plans.session import ensure_checkpoint_dir
+from netknn.plans.session import ensure_checkpoint_dir, local
 from netknn.schema import BeaconIndex
 
 
@@ -70,9 +70,9 @@ def knn_stream(queries: DataFrame, index: BeaconIndex) -> DataFrame:
         raise ValueError("graph or index is too large for every worker; use knn_batches")
     spark = index.tuples.sparkSession
     offers = index.tuples.select("anchor_id", "poi_id", "dist").unionByName(index.ends.select("anchor_id", "poi_id", "dist"))
-    held = kn.Offers(index.graph.gaps.drop("gap_id").toPandas(), offers.toPandas())
+    held = kn.Offers(local(index.graph.gaps.drop("gap_id")), local(offers))
     direct: dict[int, list[tuple[int, int]]] = {}
-    for g, p, off in index.ends.select("gap_id", "poi_id", "goff").distinct().toPandas().itertuples(index=False):
+    for g, p, off in local(index.ends.select("gap_id", "poi_id", "goff").distinct()).itertuples(index=False):
         direct.setdefault(int(g), []).append((int(p), int(off)))
     shared = spark.sparkContext.broadcast((held, direct))
     radius = max(index.stride_hot, index.stride_cold) * index.graph.spacing

@@ -38,3 +38,36 @@ def test_batches_have_every_poi_once_and_keep_to_a_tile():
     runs = sorted((ids.tolist(), sorted(poi[rows].tolist())) for ids, rows in batches(poi, tile, 2))
     assert runs == [([0], [0, 0]), ([1, 4], [1, 4, 4]), ([2], [2]), ([3, 5], [3, 5])]
     assert list(batches(poi[:0], tile[:0], 2)) == []
+
+
+def test_looked_up_labels_are_those_of_whole_expansions(spark, monkeypatch):
+    from netknn.operators import anchors as an
+    from netknn.operators import expand as ex
+    from tests.core.test_engine import made, random_case, rows
+
+    net, p, _ = made(spark, *random_case(7))
+    graph = an.deploy(net, 4)
+    ends = ex.poi_ends(p, graph).localCheckpoint()
+    for stride, reach in ((3, None), (1, 9)):
+        labels = ex.expand(ends, graph, stride_hot=stride, stride_cold=stride, reach=reach).drop("parent").localCheckpoint()
+        wanted = labels.select("poi_id", "anchor_id").where("(poi_id + anchor_id) % 3 > 0").unionByName(spark.createDataFrame([(0, 999_999), (77_777, 2)], "poi_id long, anchor_id long"))
+        want = rows(labels.join(wanted, ["poi_id", "anchor_id"], "left_semi"))
+        for together in (96, 1):
+            monkeypatch.setattr(ex, "TOGETHER", together)
+            with monkeypatch.context() as m:
+                m.setattr(ex, "label_search", None)  # no search of each POI on its own
+                assert rows(ex.expand(ends, graph, stride_hot=stride, stride_cold=stride, reach=reach, wanted=wanted)) == want != []
+        one = ex.expand(ends, graph, stride_hot=stride, stride_cold=stride, reach=reach, wanted=wanted, strategy="replicated")
+        assert rows(one) == want
+
+
+def test_the_driver_takes_rows_as_columns(spark, monkeypatch):
+    from netknn.operators import anchors as an
+    from netknn.operators import beacons as bc
+    from netknn.operators import measures as ms
+    from tests.core.test_engine import made, random_case
+
+    monkeypatch.setattr(type(spark.range(1)), "toPandas", lambda df: pytest.fail("rows as objects on the driver"))
+    net, p, _ = made(spark, *random_case(3))
+    index = bc.build_uniform(an.deploy(net, 6), p, stride=3, cap=4, propagation="capped")
+    assert ms.sound_tuples(index, p).first()["mismatches"] == 0
