@@ -155,7 +155,7 @@ def anchor_answers(index: BeaconIndex, sources: DataFrame, *, radius: str = "zon
     lists = index.tuples if first is None else index.tuples.where(F.col("rank") <= first)
     offers = lists.select("anchor_id", "poi_id", "dist").unionByName(index.ends.select("anchor_id", "poi_id", "dist"))
     asked = anchor_radii(index, sources, radius)
-    if strategy is None and planner.fits(graph.gaps) and planner.fits(offers, each=planner.BYTES_PER_OFFER):
+    if strategy is None and _searched_in_arrays(index) and planner.fits(offers, each=planner.BYTES_PER_OFFER):
         return _anchor_kernel(graph, asked, offers)
     seeds = asked.select(F.col("anchor_id").alias("source_id"), "anchor_id", F.lit(0).cast("long").alias("dist"), "radius")
     frontier = strategy == "frontier" or (strategy is None and not planner.fits(graph.gaps))
@@ -187,6 +187,12 @@ def _ball_answers(balls: DataFrame, offers: DataFrame, asked: DataFrame) -> Data
 TOGETHER, WIDE = 512, 4096
 
 
+def _searched_in_arrays(index: BeaconIndex) -> bool:
+    """Whether every worker may hold the graph for the joint searches, or with wide radii for single ones."""
+    wide = max(index.stride_hot, index.stride_cold) * index.graph.spacing > WIDE
+    return planner.fits(index.graph.gaps, each=planner.BYTES_PER_GAP if wide else planner.BYTES_IN_ARRAYS)
+
+
 def _anchor_kernel(graph: AnchorGraph, asked: DataFrame, offers: DataFrame) -> DataFrame:
     """The k nearest of each anchor by a bounded search in workers that hold graph and offers, both of a checked size.
 
@@ -366,7 +372,7 @@ def _shared_by_category(index: BeaconIndex, categories: DataFrame, queries: Data
     ends = index.ends.join(categories.select("poi_id", F.col("category").alias("of")), "poi_id").withColumn("category", F.col("of").cast("int")).where("category is not null")
     offers = cut(index.tuples.select("anchor_id", "poi_id", "dist", "category").unionByName(ends.select("anchor_id", "poi_id", "dist", "category")))
     asked = anchor_radii(index, sources, radius)
-    if planner.fits(graph.gaps) and planner.fits(offers, each=planner.BYTES_PER_OFFER):
+    if _searched_in_arrays(index) and planner.fits(offers, each=planner.BYTES_PER_OFFER):
         answers = _anchor_kernel(graph, asked, offers)
     else:
         seeds = asked.groupBy("anchor_id").agg(F.max("radius").alias("radius")).select(F.col("anchor_id").alias("source_id"), "anchor_id", F.lit(0).cast("long").alias("dist"), "radius")

@@ -41,3 +41,24 @@ def test_balls_together_give_the_answers_of_each(k):
     for a, p, d in zip(ask.tolist(), poi.tolist(), dist.tolist()):
         got.setdefault(a, []).append((d, p))
     assert got == {a: x for a in nodes.tolist() if (x := gk.expand_query(g, [(a, 0)], [], offers, k, int(radius[a]))[0])}
+
+
+def test_a_graph_that_fits_as_arrays_alone_is_searched_in_them(spark, monkeypatch):
+    from netknn.operators import anchors as an
+    from netknn.operators import beacons as bc
+    from netknn.operators import expand as ex
+    from netknn.operators import knn as kn
+    from netknn.plans import planner
+    from tests.core.test_engine import made, plain_knn, random_case, rows
+
+    edges, pois, queries = random_case(5)
+    net, p, q = made(spark, edges, pois, queries)
+    graph = an.deploy(net, 6)
+    limit = planner.BYTES_PER_GAP * (graph.gaps.count() - 1)
+    monkeypatch.setattr(planner.fits, "__defaults__", (limit, planner.BYTES_PER_GAP))
+    monkeypatch.setattr(planner.choose_strategy, "__kwdefaults__", {"hops": None, "limit": limit})
+    assert not planner.fits(graph.gaps) and planner.fits(graph.gaps, each=planner.BYTES_IN_ARRAYS)
+    monkeypatch.setattr(ex, "_tiled", None)
+    monkeypatch.setattr(kn.bl, "rounds", None)
+    index = bc.build_uniform(graph, p, stride=3, cap=20, propagation="capped")
+    assert rows(kn.knn(index, q)) == plain_knn(edges, pois, queries)
