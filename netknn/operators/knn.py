@@ -49,12 +49,18 @@ def radii(index: BeaconIndex, queries: DataFrame, radius: str) -> DataFrame:
 
 
 def check_whole(index: BeaconIndex) -> None:
+    check_stored(index)
     if index.reach is not None:
         raise ValueError(f"the index holds distances up to {index.reach} alone, for range search")
     if index.by_category:
         raise ValueError("the lists of the index are cut by category, for search by category")
 
 
+def check_stored(index: BeaconIndex) -> None:
+    if index.tuples is None:
+        raise ValueError("the index makes entries on demand, for the distances of pairs")
+
+
 def check_k(index: BeaconIndex, queries: DataFrame) -> DataFrame:
     """Queries whose k the index can answer; a larger one is an error when the plan runs."""
     check_whole(index)
@@ -313,17 +319,29 @@ def _early_stop(index: BeaconIndex, queries: DataFrame, radius: str) -> DataFram
 
 
 def poi_distance(index: BeaconIndex, pairs: DataFrame, *, radius: str = "zone") -> DataFrame:
-    """(query_id, poi_id, dist) of given pairs; the index must be uncapped.  Unreachable pairs have no row."""
+    """(query_id, poi_id, dist) of given pairs; the index must be uncapped.  Unreachable pairs have no row.
+
+    Of an index on demand the entries of the asked POIs at the anchors of their queries' balls are made here, by an expansion from every POI.
+    """
     if index.cap is not None:
         raise ValueError("distances of any pair need an uncapped index")
-    check_whole(index)
+    if index.tuples is not None:
+        check_whole(index)
     queries = pairs.select("query_id", "edge_id", "off").distinct().withColumn("k", F.lit(1))
     placed, balls = query_balls(index, queries, radius=radius)
     wanted = cut(pairs.select("query_id", "poi_id").join(placed.select("query_id", "place"), "query_id"))
     asked = wanted.select("place", "poi_id").distinct()
-    lists = index.tuples.select("anchor_id", "poi_id", F.col("dist").alias("more")).unionByName(index.ends.select("anchor_id", "poi_id", F.col("dist").alias("more")))
-    met = balls.join(asked, F.col("source_id") == F.col("place")).select("place", "poi_id", "anchor_id", "dist").join(lists, ["anchor_id", "poi_id"])
-    far = met.select("place", "poi_id", (F.col("dist") + F.col("more")).alias("dist"))
+    near = balls.join(asked, F.col("source_id") == F.col("place")).select("place", "poi_id", "anchor_id", F.col("dist").alias("near"))
+    ends = index.ends.select("anchor_id", "poi_id", F.col("dist").alias("more"))
+    if index.tuples is None:
+        labels = ex.expand(index.ends, index.graph, stride_hot=index.stride_hot, stride_cold=index.stride_cold, wanted=near)
+        few = planner.fits(index.ends, each=planner.BYTES_PER_OFFER)
+        met = labels.withColumn("entry", F.when((F.col("c") == 0) & (F.col("dist") > 0), F.col("dist"))).join(F.broadcast(ends) if few else ends, ["anchor_id", "poi_id"], "left")
+        met = met.withColumn("more", F.least("entry", "more")).where("more is not null")
+    else:
+        lists = index.tuples.select("anchor_id", "poi_id", F.col("dist").alias("more")).unionByName(ends)
+        met = near.join(lists, ["anchor_id", "poi_id"])
+    far = met.select("place", "poi_id", (F.col("near") + F.col("more")).alias("dist"))
     same = same_gap(index, placed).join(asked, ["place", "poi_id"], "left_semi")
     least = far.unionByName(same).groupBy("place", "poi_id").agg(F.min("dist").alias("dist"))
     return wanted.join(least, ["place", "poi_id"]).select("query_id", "poi_id", "dist")
@@ -333,6 +351,7 @@ def within(index: BeaconIndex, queries: DataFrame, distance: int, *, radius: str
     """(query_id, poi_id, dist) of all POIs within a distance; the index must be uncapped."""
     if index.cap is not None:
         raise ValueError("range search needs an uncapped index")
+    check_stored(index)
     if index.reach is not None and distance > index.reach:
         raise ValueError(f"the index holds distances up to {index.reach} alone")
     placed, balls = query_balls(index, queries.withColumn("k", F.lit(1)), radius=radius)

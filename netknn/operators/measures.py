@@ -98,7 +98,7 @@ def sound_tuples(index: BeaconIndex, pois: DataFrame) -> DataFrame:
     Only labels of stored pairs are handed on.  It goes as far as the largest stored distance: a tuple whose true distance is beyond that has no label and differs as well.
     """
     most = index.tuples.agg(F.coalesce(F.max("dist"), F.lit(0))).first()[0]
-    labels = ex.expand(cut(ex.poi_ends(pois, index.graph)), index.graph, stride_hot=1, stride_cold=1, reach=most, wanted=index.tuples)
+    labels = ex.expand(cut(ex.poi_ends(pois, index.graph)), index.graph, stride_hot=1, stride_cold=1, reach=most, wanted=index.tuples.select("poi_id", "anchor_id"))
     both = index.tuples.join(labels.select("anchor_id", "poi_id", F.col("dist").alias("true_dist")), ["anchor_id", "poi_id"], "left")
     return both.agg(F.count(F.when(F.col("dist").eqNullSafe(F.col("true_dist")), None).otherwise(1)).alias("mismatches"), F.count("*").alias("tuples"))
 
