@@ -29,3 +29,20 @@ def test_brute_force_makes_no_row_a_label(spark, monkeypatch):
     assert rows(bs.brute_knn(g, p, q)) == plain_knn(edges, pois, queries)
     monkeypatch.setattr(bs._brute_blocks, "__defaults__", (1,))  # a POI at a time
     assert rows(bs.brute_knn(g, p, q)) == plain_knn(edges, pois, queries)
+
+
+def test_slabs_of_positions_are_joined_and_report_exactness(spark, monkeypatch):
+    from netknn.operators import beacons as bc
+    from netknn.operators import knn as kn
+    from netknn.operators import measures as ms
+
+    edges, pois, queries = random_case(4)
+    net, p, q = made(spark, edges, pois, queries)
+    g = an.deploy(net, 6)
+    monkeypatch.setattr(bs, "SLAB", 3)
+    monkeypatch.setattr(bs._brute_blocks, "__defaults__", (200,))
+    truth = bs.brute_knn(g, p, q)
+    assert rows(truth) == plain_knn(edges, pois, queries)
+    found = kn.knn(bc.build_uniform(g, p, stride=3, cap=20, propagation="capped"), q)
+    assert {(r["recall"], r["max_abs_error"]) for r in ms.exactness(found, truth).collect()} == {(1.0, 0)}
+    assert ms.exactness(found.selectExpr("query_id", "rank", "poi_id", "dist + 1 AS dist"), truth).agg({"recall": "max"}).first()[0] == 0.0
